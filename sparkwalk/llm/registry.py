@@ -4,14 +4,18 @@ from __future__ import annotations
 
 from sparkwalk.llm.decontamination import OP1_SQL, op1_decontamination
 from sparkwalk.llm.exact_dedup import OP7_SQL, op7_exact_dedup
+from sparkwalk.llm.language_id import op5_language_id
 from sparkwalk.llm.mixing import OP3_SQL, op3_mixing
 from sparkwalk.llm.resharding import op6_resharding
 from sparkwalk.llm.token_counts import op8_token_counts
+from sparkwalk.llm.toxicity import op2_toxicity
 from sparkwalk.llm.warc import OP10_SQL, op10_warc
 
 QUERIES = {
     "op1_decontamination": op1_decontamination,
+    "op2_toxicity": op2_toxicity,
     "op3_mixing": op3_mixing,
+    "op5_language_id": op5_language_id,
     "op6_resharding": op6_resharding,
     "op7_exact_dedup": op7_exact_dedup,
     "op8_token_counts": op8_token_counts,

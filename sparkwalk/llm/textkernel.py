@@ -39,7 +39,7 @@ SHINGLE_MULT = _mixed_table(64, 77)
 _pow = np.ones(1, dtype=np.uint64)
 
 
-def _powers(n: int) -> np.ndarray:
+def powers(n: int) -> np.ndarray:
     global _pow
     if len(_pow) < n:
         full = np.full(max(n, 64), BASE, dtype=np.uint64)
@@ -88,7 +88,7 @@ def word_hashes(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.n
     place = np.arange(n, dtype=np.int64) - starts[np.maximum(begin_of, 0)]
     place[~inside] = 0
     place[: starts[0]] = 0
-    values = BYTE_VALUE[data] * _powers(int(place.max()) + 1)[place]
+    values = BYTE_VALUE[data] * powers(int(place.max()) + 1)[place]
     values[~inside] = 0
     hashes = mix64(np.add.reduceat(values, starts))
     return hashes, np.searchsorted(starts, offsets).astype(np.int64)
