@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from sparkwalk.llm.decontamination import OP1_SQL, op1_decontamination
 from sparkwalk.llm.exact_dedup import OP7_SQL, op7_exact_dedup
+from sparkwalk.llm.jaccard_join import op9_jaccard_join
 from sparkwalk.llm.language_id import op5_language_id
 from sparkwalk.llm.mixing import OP3_SQL, op3_mixing
 from sparkwalk.llm.resharding import op6_resharding
@@ -19,6 +20,7 @@ QUERIES = {
     "op6_resharding": op6_resharding,
     "op7_exact_dedup": op7_exact_dedup,
     "op8_token_counts": op8_token_counts,
+    "op9_jaccard_join": op9_jaccard_join,
     "op10_warc": op10_warc,
 }
 
