@@ -12,37 +12,62 @@ from pyspark.sql import functions as F
 from sparkwalk.llm.common import table
 
 BATCH_BYTES = 1 << 20
-PIECE_CHARS = 1 << 16
-#: Before a lone space between two visible characters a byte-level pre-tokenizer always ends a word.
-SAFE_CUT = re.compile(r"(?<=\S) (?=\S)")
-
-
-def safe_pieces(text: str, limit: int = PIECE_CHARS, cut: re.Pattern = SAFE_CUT) -> list[str]:
-    """Pieces whose token counts add up to the text's: cuts only at safe boundaries, the
-    first one past `limit`. A text without one stays whole."""
-    pieces, at = [], 0
-    while len(text) - at > limit and (m := cut.search(text, at + limit)):
-        pieces.append(text[at : m.start()])
-        at = m.start()
-    pieces.append(text[at:])
-    return pieces
-
-
-def piece_batches(texts: list[str], limit: int = BATCH_BYTES, cut: re.Pattern | None = SAFE_CUT) -> Iterator[tuple[list[int], list[str]]]:
-    """Batches of (row, piece) of about equal bytes, whatever the lengths of the rows."""
-    rows: list[int] = []
-    pieces: list[str] = []
+#: Between two visible characters a lone space always begins a word of a byte-level pre-tokenizer.
+SAFE_CUT = re.compile(r"(?<=\S)(?= \S)")
+_UNSAFE_SPACE = re.compile(r"\s | \s|^ | $")
+MOST_HELD = 1_000_000  # pieces whose counts a task remembers
+
+
+def safe_pieces(text: str) -> tuple[str, list[str]]:
+    """The text's first piece and the others without their leading space, cut at every safe
+    boundary: the pieces' token counts add up to the text's."""
+    if _UNSAFE_SPACE.search(text):
+        first, *rest = SAFE_CUT.split(text)
+        return first, [p[1:] for p in rest]
+    first, *rest = text.split(" ")
+    return first, rest
+
+
+def byte_batches(pieces: list[str], limit: int = BATCH_BYTES) -> Iterator[list[str]]:
+    """Batches of about equal size in characters, whatever the lengths of the pieces."""
+    batch: list[str] = []
     held = 0
-    for i, text in enumerate(texts):
-        for piece in safe_pieces(text, cut=cut) if cut else [text]:
-            rows.append(i)
-            pieces.append(piece)
-            held += len(piece)
-            if held >= limit:
-                yield rows, pieces
-                rows, pieces, held = [], [], 0
-    if rows:
-        yield rows, pieces
+    for piece in pieces:
+        batch.append(piece)
+        held += len(piece) + 8
+        if held >= limit:
+            yield batch
+            batch, held = [], 0
+    if batch:
+        yield batch
+
+
+class PieceCounter:
+    """Counts texts by their pieces, encoding each distinct piece once while it is remembered."""
+
+    def __init__(self, encode, pieces: bool = True):
+        self.encode, self.pieces = encode, pieces
+        self.whole: dict[str, int] = {}
+        self.spaced: dict[str, int] = {}
+
+    def _learn(self, held: dict[str, int], wanted: set[str], lead: str) -> None:
+        for batch in byte_batches([p for p in wanted if p not in held]):
+            held.update(zip(batch, self.encode([lead + p for p in batch]), strict=True))
+
+    def count(self, texts: list[str]) -> list[int]:
+        if not self.pieces:
+            return [n for batch in byte_batches(texts) for n in self.encode(batch)]
+        if len(self.spaced) + len(self.whole) > MOST_HELD:
+            self.whole.clear()
+            self.spaced.clear()
+        cut = [safe_pieces(t) for t in texts]
+        self._learn(self.whole, {first for first, _ in cut}, "")
+        self._learn(self.spaced, set().union(*(rest for _, rest in cut)), " ")
+        return [self.whole[first] + sum(map(self.spaced.__getitem__, rest)) for first, rest in cut]
+
+
+def text_groups(texts: list[str], limit: int = 4 * BATCH_BYTES) -> Iterator[list[str]]:
+    return byte_batches(texts, limit)
 
 
 def encoder(name: str, load: str | None = None):
@@ -71,21 +96,18 @@ def encoder(name: str, load: str | None = None):
 def count_tokens(docs: DataFrame, tokenizer: str = "byte_bpe_50k.json", path: str | None = None, limit: int = 512, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
     """`keep`, n_bytes, n_tokens, over_limit of every row; lengths alone leave the workers.
 
-    Null and empty texts have 0 tokens. Long texts are encoded in pieces cut at safe
-    boundaries (byte-level tokenizers only; others encode a text whole). No shuffle; repeated
-    rows are counted one by one; other columns are ignored unless kept.
+    Null and empty texts have 0 tokens. Texts are cut at safe boundaries and their distinct
+    pieces encoded in batches of even bytes (byte-level tokenizers only; others encode a text
+    whole). No shuffle; repeated rows are counted one by one; other columns are ignored
+    unless kept.
     """
-    cut = SAFE_CUT if tokenizer.startswith("byte_bpe") else None
     fields = ", ".join(f"`{k}` {docs.schema[k].dataType.simpleString()}" for k in keep)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encode = encoder(tokenizer, path)
+        counter = PieceCounter(encoder(tokenizer, path), tokenizer.startswith("byte_bpe"))
         for batch in batches:
             texts = [t or "" for t in batch.column("text").to_pylist()]
-            counts = [0] * len(texts)
-            for rows, pieces in piece_batches(texts, cut=cut):
-                for i, n in zip(rows, encode(pieces), strict=True):
-                    counts[i] += n
+            counts = [n for group in text_groups(texts) for n in counter.count(group)]
             n_bytes = [len(t.encode()) for t in texts]
             more = [pa.array(n_bytes, pa.int64()), pa.array(counts, pa.int64()), pa.array([c > limit for c in counts], pa.bool_())]
             yield pa.RecordBatch.from_arrays([*(batch.column(k) for k in keep), *more], [*keep, "n_bytes", "n_tokens", "over_limit"])
