@@ -64,6 +64,12 @@ def stage(df: DataFrame, name: str, **options: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def columns_of(df: DataFrame) -> dict:
+    """A small result on the driver as numpy columns."""
+    got = df.toArrow()
+    return {c: got.column(c).to_numpy() for c in got.column_names}
+
+
 def delete_path(spark: SparkSession, path: str) -> None:
     jvm = spark.sparkContext._jvm
     where = jvm.org.apache.hadoop.fs.Path(path)

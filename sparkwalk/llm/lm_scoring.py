@@ -17,7 +17,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from sparkwalk.llm.common import id_remainder, release, shuffle_partitions, stage, table
+from sparkwalk.llm.common import columns_of, id_remainder, release, shuffle_partitions, stage, table
 from sparkwalk.llm.ngram_trie import NgramTrie
 from sparkwalk.llm.textkernel import mix64, text_chunks, word_hashes
 
@@ -125,13 +125,13 @@ def learn_vocabulary(words: DataFrame, n_shards: int | None = None, frequent: in
         if held + tally[c][0] > frequent:
             break
         held, least = held + tally[c][0], c
-    top = real.filter(F.col("n") >= least).toPandas()
-    h = top["word"].to_numpy(dtype=np.int64).view(np.uint64)
+    top = columns_of(real.filter(F.col("n") >= least))
+    h = top["word"].view(np.uint64)
     order = np.argsort(h)
     rare = [v for c, v in tally.items() if c < least]
     tokens = sum(s for _, s in tally.values()) + ends
     shards = n_shards or max(2 * shuffle_partitions(words.sparkSession), -(-tokens // TOKENS_PER_SHARD))
-    return Vocabulary(h[order], top["n"].to_numpy(dtype=np.int64)[order], int(ends), int(tokens), sum(k for k, _ in tally.values()) + (ends > 0), int(sum(s for _, s in rare)), int(sum(k for k, _ in rare)), int(shards))
+    return Vocabulary(h[order], top["n"][order], int(ends), int(tokens), sum(k for k, _ in tally.values()) + (ends > 0), int(sum(s for _, s in rare)), int(sum(k for k, _ in rare)), int(shards))
 
 
 def _pairs(ids: np.ndarray, word_at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:

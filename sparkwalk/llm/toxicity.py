@@ -16,14 +16,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from sparkwalk.llm.common import id_remainder, release, stage, table
+from sparkwalk.llm.common import columns_of, id_remainder, release, stage, table
 from sparkwalk.llm.textkernel import BYTE_VALUE, mix64, powers, text_chunks
 
 ORDER = 8
 DISCOUNT = 0.75
 TOXIC_SHARE = 0.02  # of the words of a toxic text; the others follow the ordinary model
 SAMPLE = {1: 8000, 0: 16000}  # labelled rows a class that the classifier is fitted on, about
-MOST_ENTRIES = 700_000  # n-grams that a model holds; rarer ones fall back as unseen ones do
+MOST_ENTRIES = 300_000  # n-grams that a model holds; rarer ones fall back as unseen ones do
 LETTERS = 40.0  # the lowest order is uniform over about so many symbols
 FIRST, LAST = 1, 2
 _FOLD = np.array([c + 32 if 65 <= c <= 90 else c if c >= 128 or 97 <= c <= 122 else 0 for c in range(256)], dtype=np.uint8)
@@ -158,12 +158,12 @@ def fit_ratio_model(rows: DataFrame, most: int = MOST_ENTRIES) -> RatioModel:
     counted = grams.withColumn("n", F.col("n1") + F.col("n0"))
     kept = counted.filter(F.col("n") >= _threshold(counted, "n", most)).join(contexts, "context").join(shared, "tail")
     p = lambda k: F.when(F.col(f"m{k}") > 0, F.greatest(F.col(f"n{k}") - d, F.lit(0.0)) / F.col(f"m{k}")).otherwise(F.lit(0.0)) + F.col(f"l{k}") * F.col("shared")
-    g = kept.select("gram", F.log(p(1) / p(0)).cast("float").alias("ratio")).toPandas()
-    c = contexts.filter(F.col("m") >= _threshold(contexts, "m", most)).select("context", F.log(F.col("l1") / F.col("l0")).cast("float").alias("ratio")).toPandas()
+    g = columns_of(kept.select("gram", F.log(p(1) / p(0)).cast("float").alias("ratio")))
+    c = columns_of(contexts.filter(F.col("m") >= _threshold(contexts, "m", most)).select("context", F.log(F.col("l1") / F.col("l0")).cast("float").alias("ratio")))
     release(grams)
-    gk, ck = g["gram"].to_numpy(dtype=np.int64).view(np.uint64), c["context"].to_numpy(dtype=np.int64).view(np.uint64)
+    gk, ck = g["gram"].view(np.uint64), c["context"].view(np.uint64)
     by_g, by_c = np.argsort(gk), np.argsort(ck)
-    return RatioModel(gk[by_g], g["ratio"].to_numpy(dtype=np.float32)[by_g], ck[by_c], c["ratio"].to_numpy(dtype=np.float32)[by_c])
+    return RatioModel(gk[by_g], g["ratio"][by_g], ck[by_c], c["ratio"][by_c])
 
 
 def logistic_fit(x: np.ndarray, y: np.ndarray, weight: np.ndarray, rounds: int = 100) -> tuple[float, float]:
@@ -213,11 +213,11 @@ def learn_toxicity(docs: DataFrame, labels: DataFrame, sample: dict[int, int] |
     chosen = one.filter(draw < F.when(F.col("toxic") == 1, share[1]).otherwise(share[0])).withColumn("fold", F.pmod(F.xxhash64(F.lit(3), F.col("doc_id").cast("string")), F.lit(5)))
     rows = stage(docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id"), "toxic-sample")
     model = fit_ratio_model(rows.filter("fold > 0"), most)
-    held = score_texts(rows.filter("fold = 0"), model, ("toxic", "text")).select("toxic", "ratio").toPandas()
+    held = columns_of(score_texts(rows.filter("fold = 0"), model, ("toxic", "text")).select("toxic", "ratio"))
     release(rows)
-    if held["toxic"].nunique() == 2:
-        y = held["toxic"].to_numpy().astype(float)
-        model.slope, model.offset = logistic_fit(held["ratio"].to_numpy(), y, np.where(y == 1, 1 / share[1], 1 / share[0]))
+    if len(np.unique(held["toxic"])) == 2:
+        y = held["toxic"].astype(float)
+        model.slope, model.offset = logistic_fit(held["ratio"], y, np.where(y == 1, 1 / share[1], 1 / share[0]))
     return model
 
 
