@@ -19,14 +19,16 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from sparkwalk.llm.common import release, shuffle_partitions, stage, table
+from sparkwalk.llm.common import columns_of, release, shuffle_partitions, stage, table
 from sparkwalk.llm.components import connected_components
 from sparkwalk.llm.textkernel import mix64, text_shingle_sets
 
 LARGEST_LIGHT = 24
-FREQUENT_SHARE = 256  # a shingle in 1 / 256 of the sets of a sample block may be frequent
-FREQUENT_BLOCK = 1 << 20  # shingles counted together
+FREQUENT_SHARE = 2048  # a shingle in 1 / 2048 of the sets of a block (4 at least) is frequent
+FREQUENT_BLOCK = 1 << 22  # shingles counted together
 MOST_FREQUENT = 1 << 17  # frequent shingles that are put last in the order
+LONG_LIST, PAIR_LIST = 2048, 128
+PROFILE, PROFILE_MEAN = 64, 16  # counts of a set's shingles by hash: 64 at least, of 16 shingles at most on average
 FILTER_BITS = 25
 BLOCK_SETS, BLOCK_SHINGLES = 512, 1 << 20
 
@@ -38,6 +40,24 @@ def signature(shingles: np.ndarray) -> int:
     return int(mix64(np.array([total], dtype=np.uint64)).view(np.int64)[0])
 
 
+def profile_of(shingles: np.ndarray) -> bytes:
+    """Counts by hash, a byte each; their number is a power of two that grows with the set."""
+    n = PROFILE
+    while n * PROFILE_MEAN < len(shingles):
+        n *= 2
+    return np.minimum(np.bincount(((shingles >> np.uint64(40)) & np.uint64(n - 1)).astype(np.int64), minlength=n), 255).astype(np.uint8).tobytes()
+
+
+def could_link(a: np.ndarray, b: np.ndarray, size_a: np.ndarray, size_b: np.ndarray, num: int, den: int) -> np.ndarray:
+    """False where two sets' profiles (a row each) differ by more than linked sets can: every
+    shingle of one set alone changes the sum of differences by one at most. The longer
+    profiles are folded to the length of the shorter."""
+    n = min(a.shape[1], b.shape[1])
+    x, y = (p.reshape(len(p), -1, n).sum(axis=1, dtype=np.int32) for p in (a, b))
+    apart = np.abs(x - y).sum(axis=1, dtype=np.int64)
+    return (size_a + size_b - apart) * (num + den) >= 2 * num * (size_a + size_b)
+
+
 def overlap_needed(a: int, b: int, num: int, den: int) -> int:
     """Least common size that links sets of sizes a and b."""
     return -(-num * (a + b) // (num + den))
@@ -67,8 +87,8 @@ def light_boundary(histogram: dict[int, int], num: int, den: int, most: int = LA
 
 
 def _named_sets(docs: DataFrame, k: int) -> DataFrame:
-    """One row a document (row_key, doc_id, n_shingles, sig), and rows (shingle, df) of those
-    that are frequent in a block of sets."""
+    """One row a document (row_key, doc_id, n_shingles, sig, profile), and rows (shingle, df) of
+    those that are frequent in a block of sets."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: set[int] = set()
@@ -80,14 +100,16 @@ def _named_sets(docs: DataFrame, k: int) -> DataFrame:
             often = n >= max(4, len(block) // FREQUENT_SHARE)
             m = int(often.sum())
             none = pa.nulls(m, pa.int64())
-            return pa.RecordBatch.from_arrays([none, none, none, none, pa.array(ids[often].view(np.int64)), pa.array(n[often].astype(np.int64))], names)
+            return pa.RecordBatch.from_arrays([none, none, none, none, pa.nulls(m, pa.binary()), pa.array(ids[often].view(np.int64)), pa.array(n[often].astype(np.int64))], names)
 
-        names = ["row_key", "doc_id", "n_shingles", "sig", "shingle", "df"]
+        names = ["row_key", "doc_id", "n_shingles", "sig", "profile", "shingle", "df"]
         for batch in batches:
             sizes, sigs = np.zeros(batch.num_rows, dtype=np.int64), np.zeros(batch.num_rows, dtype=np.int64)
+            profiles = [b""] * batch.num_rows
             for row, own in text_shingle_sets(batch.column("text"), k):
                 sizes[row] = len(own)
                 sigs[row] = signature(own) if len(own) else 0
+                profiles[row] = profile_of(own)
                 if len(own) and int(sigs[row]) not in seen:
                     seen.add(int(sigs[row]))
                     block.append(own)
@@ -96,16 +118,16 @@ def _named_sets(docs: DataFrame, k: int) -> DataFrame:
                         yield frequent()
                         block, held = [], 0
             none = pa.nulls(batch.num_rows, pa.int64())
-            yield pa.RecordBatch.from_arrays([batch.column("row_key"), batch.column("doc_id"), pa.array(sizes), pa.array(sigs), none, none], names)
+            yield pa.RecordBatch.from_arrays([batch.column("row_key"), batch.column("doc_id"), pa.array(sizes), pa.array(sigs), pa.array(profiles, pa.binary()), none, none], names)
         if block:
             yield frequent()
 
-    return docs.mapInArrow(run, "row_key long, doc_id long, n_shingles long, sig long, shingle long, df long")
+    return docs.mapInArrow(run, "row_key long, doc_id long, n_shingles long, sig long, profile binary, shingle long, df long")
 
 
 def _list_rows(docs: DataFrame, k: int, num: int, den: int, largest: int, frequent: np.ndarray) -> DataFrame:
-    """(key, sig, size, need): places of each set in the inverted lists (need 0), and the
-    subsets of light sets (need: their size)."""
+    """(key, sig, size, need, pos): places of each set in the inverted lists (need 0; pos: the
+    shingle's turn in the set's order), and the subsets of light sets (need: their size)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: set[int] = set()
@@ -128,12 +150,99 @@ def _list_rows(docs: DataFrame, k: int, num: int, den: int, largest: int, freque
             lens = [len(x) for x in keys]
             head = np.array(heads, dtype=np.int64).reshape(-1, 3)
             every = np.concatenate(keys).view(np.int64) if keys else np.zeros(0, dtype=np.int64)
+            turns = np.concatenate([np.arange(n, dtype=np.int32) for n in lens]) if lens else np.zeros(0, dtype=np.int32)
             rows = np.repeat(head, lens, axis=0)
             for at in range(0, max(1, len(every)), 1 << 18):
                 part = slice(at, at + (1 << 18))
-                yield pa.RecordBatch.from_arrays([pa.array(every[part]), pa.array(np.ascontiguousarray(rows[part, 0])), pa.array(rows[part, 1].astype(np.int32)), pa.array(rows[part, 2].astype(np.int32))], ["key", "sig", "size", "need"])
+                yield pa.RecordBatch.from_arrays([pa.array(every[part]), pa.array(np.ascontiguousarray(rows[part, 0])), pa.array(rows[part, 1].astype(np.int32)), pa.array(rows[part, 2].astype(np.int32)), pa.array(turns[part])], ["key", "sig", "size", "need", "pos"])
+
+    return docs.select("text").mapInArrow(run, "key long, sig long, size int, need int, pos int")
+
+
+SURE, GROUPED, PAIRED = 0, 1, 2
+
+
+def _group_edges(sig: np.ndarray, size: np.ndarray, pos: np.ndarray, need: int, num: int, den: int) -> tuple[int, np.ndarray, np.ndarray]:
+    """Kind, a, b of the edges within one list or one subset's sets, which are in order of size.
+
+    Sets of a subset link to the smallest one: a larger set that links with any links with it.
+    Of a list, pairs stay whose sizes are near and whose shingles from here on could reach the
+    overlap (true for the first shingle that a linked pair shares). A list of up to PAIR_LIST
+    sets gives these pairs, a longer one a spanning forest of them, and one over LONG_LIST the
+    pairs of neighbours in size, which join more.
+    """
+    if need:
+        ok = (sig != sig[0]) & (num * (size[0] + size) <= need * (num + den))
+        return SURE, np.full(int(ok.sum()), sig[0]), sig[ok]
+    if len(sig) > LONG_LIST:
+        ok = (den * size[:-1] >= num * size[1:]) & (sig[:-1] != sig[1:])
+        return GROUPED, sig[:-1][ok], sig[1:][ok]
+    rest = size - pos
+    common = np.minimum(rest[:, None], rest[None, :])
+    near = (den * np.minimum(size[:, None], size[None, :]) >= num * np.maximum(size[:, None], size[None, :])) & (common * (num + den) >= num * (size[:, None] + size[None, :])) & (sig[:, None] != sig[None, :])
+    if len(sig) <= PAIR_LIST:
+        i, j = np.nonzero(np.triu(near, 1))
+        return PAIRED, np.minimum(sig[i], sig[j]), np.maximum(sig[i], sig[j])
+    edges = np.array(_forest(near, True), dtype=np.int64).reshape(-1, 2)
+    return GROUPED, sig[edges[:, 0]], sig[edges[:, 1]]
+
+
+def _list_edges(listed: DataFrame, n_parts: int, num: int, den: int) -> DataFrame:
+    """(kind, a, b) from all lists and subsets; a list's rows come together, in order of size."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        names = ("key", "need", "sig", "size", "pos")
+        held = None
+
+        def edges(cols: list[np.ndarray], whole: bool) -> tuple[pa.RecordBatch, list[np.ndarray]]:
+            key, need, sig, size, pos = cols
+            cuts = np.flatnonzero(np.concatenate([[True], (key[1:] != key[:-1]) | (need[1:] != need[:-1])]))
+            ends = np.append(cuts[1:], len(key))
+            last = len(cuts) if whole else len(cuts) - 1
+            out: list[tuple] = []
+            for s, e in zip(cuts[:last][ends[:last] - cuts[:last] > 1], ends[:last][ends[:last] - cuts[:last] > 1], strict=True):
+                kind, a, b = _group_edges(sig[s:e], size[s:e], pos[s:e], int(need[s]), num, den)
+                if len(a):
+                    out.append((np.full(len(a), kind, dtype=np.int32), a, b))
+            at = cuts[-1] if not whole else len(key)
+            rest = [c[at:] for c in cols]
+            if len(rest[0]) > 2 * LONG_LIST:  # a list without end goes on from its last set
+                kind, a, b = _group_edges(rest[2], rest[3], rest[4], int(rest[1][0]), num, den)
+                out.append((np.full(len(a), kind, dtype=np.int32), a, b))
+                rest = [c[:1] if rest[1][0] else c[-1:] for c in rest]
+            cells = [np.concatenate([o[i] for o in out]) if out else np.zeros(0, dtype=t) for i, t in enumerate((np.int32, np.int64, np.int64))]
+            return pa.RecordBatch.from_arrays([pa.array(c) for c in cells], ["kind", "a", "b"]), rest
+
+        for batch in batches:
+            cols = [batch.column(c).to_numpy(zero_copy_only=False).astype(np.int64) for c in names]
+            cols = [np.concatenate(x) for x in zip(held, cols, strict=True)] if held else cols
+            if len(cols[0]):
+                found, held = edges(cols, False)
+                yield found
+        if held and len(held[0]):
+            yield edges(held, True)[0]
+
+    dealt = listed.repartition(n_parts, "key").sortWithinPartitions("key", "need", "size", "sig")
+    return dealt.mapInArrow(run, "kind int, a long, b long").distinct()
+
+
+def _possible(pairs: DataFrame, profiles: DataFrame, num: int, den: int) -> DataFrame:
+    """The pairs (a, b) that the two sets' profiles allow to be linked."""
 
-    return docs.select("text").mapInArrow(run, "key long, sig long, size int, need int")
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            xs, ys = batch.column("pa").to_pylist(), batch.column("pb").to_pylist()
+            sa, sb = (batch.column(c).to_numpy(zero_copy_only=False) for c in ("sa", "sb"))
+            shape = np.array([(len(x), len(y)) for x, y in zip(xs, ys, strict=True)]).reshape(-1, 2)
+            ok = np.zeros(batch.num_rows, dtype=bool)
+            for m, n in np.unique(shape, axis=0):
+                for own in np.array_split(at := np.flatnonzero((shape == (m, n)).all(axis=1)), len(at) * max(m, n) // (1 << 22) + 1):
+                    x, y = (np.frombuffer(b"".join(side[i] for i in own), dtype=np.uint8).reshape(-1, k) for side, k in ((xs, m), (ys, n)))
+                    ok[own] = could_link(x, y, sa[own], sb[own], num, den)
+            yield batch.select(["a", "b"]).filter(pa.array(ok))
+
+    of = lambda c: profiles.select(F.col("sig").alias(c), F.col("size").alias(f"s{c}"), F.col("profile").alias(f"p{c}"))
+    return pairs.select("a", "b").join(of("a"), "a").join(of("b"), "b").select("a", "b", "sa", "sb", "pa", "pb").mapInArrow(run, "a long, b long")
 
 
 def _prefix(own: np.ndarray, length: int, frequent: np.ndarray) -> np.ndarray:
@@ -152,9 +261,9 @@ def _prefix(own: np.ndarray, length: int, frequent: np.ndarray) -> np.ndarray:
 def _filter_of(nodes: DataFrame, bits: int = FILTER_BITS) -> np.ndarray:
     """A bit for every node's hash: 4 MB at most, whatever the number of nodes."""
     at = F.pmod(F.col("node"), F.lit(1 << bits))
-    got = nodes.select(at.alias("at")).groupBy(F.expr("at div 64").alias("word")).agg(F.bit_or(F.expr("shiftleft(1L, cast(at % 64 as int))")).alias("mask")).toPandas()
+    got = columns_of(nodes.select(at.alias("at")).groupBy(F.expr("at div 64").alias("word")).agg(F.bit_or(F.expr("shiftleft(1L, cast(at % 64 as int))")).alias("mask")))
     out = np.zeros(1 << (bits - 6), dtype=np.uint64)
-    out[got["word"].to_numpy(dtype=np.int64)] = got["mask"].to_numpy(dtype=np.int64).view(np.uint64)
+    out[got["word"]] = got["mask"].view(np.uint64)
     return out
 
 
@@ -274,7 +383,9 @@ def _verified(tasks: DataFrame, num: int, den: int) -> DataFrame:
                         out_a += a
                         out_b += b
                     key, sides = (blob, i, j), ([], [])
-                sides[0 if block == i else 1].append((sig, np.frombuffer(sets[r].as_py(), dtype=np.uint64)))
+                side = sides[0 if block == i else 1]
+                if not side or side[-1][0] != sig:  # several tasks may have sent a set
+                    side.append((sig, np.frombuffer(sets[r].as_py(), dtype=np.uint64)))
             yield pa.RecordBatch.from_arrays([pa.array(out_a, pa.int64()), pa.array(out_b, pa.int64())], ["a", "b"])
         if key:
             a, b = done()
@@ -297,77 +408,82 @@ def _block_tasks(members: DataFrame, num: int, den: int) -> DataFrame:
     return cut.join(roles, ["blob", "block"]).select("sig", "blob", "i", "j", "block")
 
 
-def jaccard_classes(docs: DataFrame, k: int = 5, num: int = 80, den: int = 100) -> DataFrame:
-    """doc_id, n_shingles, component_id of every row: classes of texts linked through chains of
-    pairs whose shingle sets have Jaccard similarity num / den or more.
+def _row_key():
+    return F.coalesce(F.col("doc_id").cast("long"), F.xxhash64("text"))
 
-    A set is the distinct runs of k words (A-Z lower-cased, white space between words); fewer
-    words make one run; none make the empty set, linked with nothing. Rows of equal sets are
-    one set, so copies are never paired. component_id is the smallest id of the class; null
-    ids are never the smallest unless a class has no other (then it is null). Rows that
-    repeat an id count as often as they come. Sets and shingles are named by 64-bit hashes.
 
-    What is broadcast is bounded: the frequent shingles (2**17) set the order of the lists
-    and nothing else; the filter of sets to verify has 2**25 bits and only saves shuffling.
-    Links are emitted as spanning forests of block pairs, never pair by pair.
-    """
+def _classes(docs: DataFrame, k: int, num: int, den: int) -> DataFrame:
     spark = docs.sparkSession
     n_runs = max(16, shuffle_partitions(spark))
-    keyed = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.xxhash64("text")).alias("row_key"), F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    keyed = docs.select(_row_key().alias("row_key"), F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     named = stage(_named_sets(keyed, k), "sets")
     rows = named.filter("sig is not null").select("row_key", "doc_id", "n_shingles", "sig")
     often = named.filter("df is not null").groupBy("shingle").agg(F.sum("df").alias("df")).orderBy(F.desc("df"), "shingle").limit(MOST_FREQUENT)
-    frequent = np.sort(often.select("shingle").toPandas()["shingle"].to_numpy(dtype=np.int64).view(np.uint64))
+    frequent = np.sort(columns_of(often.select("shingle"))["shingle"].view(np.uint64))
     sized = rows.filter(f"n_shingles between 1 and {4 * LARGEST_LIGHT}").groupBy("n_shingles").agg(F.count(F.lit(1)).alias("n")).collect()
     largest = light_boundary({r["n_shingles"]: r["n"] for r in sized}, num, den)
 
-    # The links to the set before it in its lists (a candidate) or to its subset's smallest set (a link).
-    by_key = Window.partitionBy("key", "need").orderBy("size", "sig")
-    listed = _list_rows(keyed, k, num, den, largest, frequent)
-    near = listed.withColumn("prev", F.lag("sig").over(by_key)).withColumn("prev_size", F.lag("size").over(by_key)).withColumn("least", F.first("sig").over(by_key)).withColumn("least_size", F.first("size").over(by_key))
-    candidate = (F.col("need") == 0) & (F.col("prev") != F.col("sig")) & (F.col("prev_size") * den >= F.col("size") * num)
-    linked = (F.col("need") > 0) & (F.col("least") != F.col("sig")) & ((F.col("least_size") + F.col("size")) * num <= F.col("need") * (num + den))
-    found = near.filter(candidate | linked).select((F.col("need") > 0).alias("sure"), F.when(F.col("need") > 0, F.col("least")).otherwise(F.col("prev")).alias("a"), F.col("sig").alias("b"))
-    pairs = stage(found.distinct(), "pairs")
-    sure = pairs.filter("sure").select("a", "b")
+    pairs = stage(_list_edges(_list_rows(keyed, k, num, den, largest, frequent), shuffle_partitions(spark), num, den), "pairs")
+    links = pairs.filter(F.col("kind") == SURE).select("a", "b")
 
     # Groups within which every heavy link lies, and all overlaps in them.
-    blobs = connected_components(pairs.filter("not sure").select("a", "b")) if not pairs.filter("not sure").isEmpty() else None
-    links = sure
-    if blobs is not None:
-        sizes = rows.groupBy("sig").agg(F.first("n_shingles").alias("size"))
-        members = stage(blobs.select(F.col("node").alias("sig"), F.col("component").alias("blob")).join(sizes, "sig"), "members")
+    profiles = named.filter("n_shingles > 0").groupBy("sig").agg(F.first("n_shingles").alias("size"), F.first("profile").alias("profile"))
+    possible = _possible(pairs.filter(F.col("kind") == PAIRED), profiles, num, den)
+    near = stage(possible.union(pairs.filter(F.col("kind") == GROUPED).select("a", "b")), "near")
+    if not near.isEmpty():
+        blobs = connected_components(near)
+        members = stage(blobs.select(F.col("node").alias("sig"), F.col("component").alias("blob")).join(profiles.select("sig", "size"), "sig"), "members")
         sets = _full_sets(keyed, k, _filter_of(blobs.select("node")))
-        wanted = stage(sets.join(members.select("sig"), "sig", "left_semi").dropDuplicates(["sig"]), "full-sets")
-        tasks = _block_tasks(members, num, den).join(wanted, "sig")
-        ordered = tasks.repartition(shuffle_partitions(spark), "blob", "i", "j").sortWithinPartitions("blob", "i", "j", "block")
+        tasks = sets.join(_block_tasks(members, num, den), "sig")
+        ordered = tasks.repartition(shuffle_partitions(spark), "blob", "i", "j").sortWithinPartitions("blob", "i", "j", "block", "sig")
         verified = stage(_verified(ordered, num, den), "links")
-        links = sure.union(verified)
-        for used in (wanted, members):
-            release(used)
+        links = links.union(verified)
+        release(members)
 
     # Back to documents: a set's rows are spread over runs, so that no class is one key.
     run = F.pmod(F.xxhash64("row_key"), F.lit(n_runs)).cast("int").alias("run")
-    per_run = rows.filter("n_shingles > 0").select("sig", "doc_id", run).groupBy("sig", "run").agg(F.min("doc_id").alias("least"))
+    name = F.struct(F.col("doc_id").isNull().alias("unnamed"), F.col("row_key").alias("key"))
+    per_run = rows.filter("n_shingles > 0").select("sig", name.alias("name"), run).groupBy("sig", "run").agg(F.min("name").alias("least"))
     per_set = per_run.groupBy("sig").agg(F.min("least").alias("least"), F.collect_list("run").alias("in_runs"))
     if links.isEmpty():
-        classed = per_set.withColumn("component_id", F.col("least"))
+        classed = per_set.withColumn("keeper", F.col("least"))
     else:
         comps = connected_components(links)
         grouped = per_set.join(comps.withColumnRenamed("node", "sig"), "sig", "left").withColumn("component", F.coalesce("component", "sig"))
-        least = grouped.groupBy("component").agg(F.min("least").alias("component_id"))
-        classed = grouped.join(least, "component")
-    located = classed.select("sig", "component_id", F.explode("in_runs").alias("run"))
+        keepers = grouped.groupBy("component").agg(F.min("least").alias("keeper"))
+        classed = grouped.join(keepers, "component")
+    located = classed.select("sig", "keeper", F.explode("in_runs").alias("run"))
     out = rows.withColumn("run", F.when(F.col("n_shingles") > 0, F.pmod(F.xxhash64("row_key"), F.lit(n_runs))).cast("int")).join(located, ["sig", "run"], "left")
-    return out.select("doc_id", "n_shingles", F.when(F.col("n_shingles") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
+    keeper = F.when(F.col("n_shingles") > 0, F.col("keeper")).otherwise(name)
+    return out.select("row_key", "doc_id", "n_shingles", F.when(~keeper["unnamed"], keeper["key"]).alias("component_id"), keeper["key"].alias("keeper_key"))
+
+
+def jaccard_classes(docs: DataFrame, k: int = 5, num: int = 80, den: int = 100) -> DataFrame:
+    """doc_id, n_shingles, component_id of every row: classes of texts linked through chains of
+    pairs whose shingle sets have Jaccard similarity num / den or more.
+
+    A set is the distinct runs of k words (A-Z lower-cased, white space between words); fewer
+    words make one run; none make the empty set, linked with nothing. Rows of equal sets are
+    one set, so copies are never paired. component_id is the smallest id of the class; null
+    ids are never the smallest unless a class has no other (then it is null). Rows that
+    repeat an id count as often as they come. An empty table gives an empty result; other
+    columns are ignored. Sets and shingles are named by 64-bit hashes.
+
+    What is broadcast is bounded: the frequent shingles (2**17) set the order of the lists
+    and nothing else; the filter of sets to verify has 2**25 bits and only saves shuffling.
+    Links are emitted as spanning forests of block pairs, never pair by pair.
+    """
+    return _classes(docs, k, num, den).select("doc_id", "n_shingles", "component_id")
 
 
 def one_of_each_class(docs: DataFrame, k: int = 5, num: int = 80, den: int = 100) -> DataFrame:
-    """The documents that stay when one of each class stays: the row whose id is the class's
-    smallest; of rows that repeat it, one; rows without an id stay where their class has none."""
-    classes = jaccard_classes(docs, k, num, den).filter(F.col("doc_id").eqNullSafe(F.col("component_id"))).select("doc_id").distinct()
-    first = F.row_number().over(Window.partitionBy("doc_id", F.when(F.col("doc_id").isNull(), F.xxhash64("text"))).orderBy(F.xxhash64(*docs.columns)))
-    return docs.join(classes.withColumnRenamed("doc_id", "kept_id"), F.col("doc_id").eqNullSafe(F.col("kept_id")), "left_semi").withColumn("turn", first).filter("turn = 1").select(*docs.columns)
+    """The documents that stay when one of each class stays, with all their columns: the row
+    of the smallest id; of rows that repeat it, one. Rows without an id go by a hash of their
+    text and stay where their class has no id. An id is taken to name one text."""
+    stays = _classes(docs, k, num, den).filter("row_key = keeper_key").select(F.col("row_key").alias("stays")).distinct()
+    held = docs.select(F.struct(*docs.columns).alias("held"), _row_key().alias("stays"))
+    first = F.row_number().over(Window.partitionBy("stays").orderBy(F.xxhash64("held")))
+    return held.join(stays, "stays", "left_semi").withColumn("turn", first).filter("turn = 1").select("held.*")
 
 
 def op9_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
