@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame, SparkSession
 from sparkwalk.llm.common import table
 
 WINDOW = 10
-ITEMS_PER_BLOCK = 20_000
+MOST_ITEMS = 20_000
 #: Bytes that end a word: all of ASCII but digits and letters; capitals fold to small letters.
 _FOLD = bytes(c + 32 if 65 <= c <= 90 else c if c >= 128 or 48 <= c <= 57 or 97 <= c <= 122 else 32 for c in range(256))
 SCHEMA = "doc_id long, n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean"
@@ -97,16 +97,16 @@ def items_digest(items) -> str:
     return hashlib.sha256(",".join(sorted(map(str, items))).encode()).hexdigest()
 
 
-def _scanned(blocks_of_items: list[list[tuple[int, str]]], window: int, spans: bool):
+def _scanned(items: list[tuple[int, str]], window: int, spans: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        matchers = [m for block in blocks_of_items for m in build_matchers(block, window)]
+        matchers = build_matchers(items, window)
         for batch in batches:
             out: list[tuple] = []
             for doc_id, cell in zip(batch.column("doc_id").to_pylist(), batch.column("text"), strict=True):
                 words = split_words(cell.as_py())
-                n_hit, items, mask = scan(words, matchers)
+                n_hit, found, mask = scan(words, matchers)
                 edges = np.flatnonzero(np.diff(np.concatenate([[False], mask, [False]]).astype(np.int8))) if spans and mask is not None else []
-                out.append((doc_id, len(words), n_hit, len(items), items_digest(items), n_hit > 0, [int(e) for e in edges]))
+                out.append((doc_id, len(words), n_hit, len(found), items_digest(found), n_hit > 0, [int(e) for e in edges]))
             kinds = [batch.schema.field("doc_id").type, pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.bool_(), pa.list_(pa.int64())]
             names = ["doc_id", "n_words", "n_hit", "n_items", "items_sha256", "contaminated", "edges"]
             n = len(names) - (not spans)
@@ -115,7 +115,14 @@ def _scanned(blocks_of_items: list[list[tuple[int, str]]], window: int, spans: b
     return run
 
 
-def decontaminate(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, spans: bool = False, max_items: int = ITEMS_PER_BLOCK) -> DataFrame:
+def _bounded_items(benchmark: DataFrame, max_items: int) -> list[tuple[int, str]]:
+    rows = benchmark.select("item_id", "text").limit(max_items + 1).collect()
+    if len(rows) > max_items:
+        raise ValueError(f"more than {max_items} items: search the benchmark in parts")
+    return [(r["item_id"], r["text"]) for r in rows]
+
+
+def decontaminate(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, spans: bool = False, max_items: int = MOST_ITEMS) -> DataFrame:
     """One row per document: how many of its words lie in occurrences of benchmark windows,
     and of which items. With `spans`, also `edges`: word offsets begin, end, begin, end, ...
 
@@ -125,12 +132,23 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, s
     without words matches nothing; repeated items count once by id; repeated documents are
     searched one by one.
     """
-    items = benchmark.select("item_id", "text").limit(max_items + 1).collect()
-    if len(items) > max_items:
-        raise ValueError(f"more than {max_items} items: search the benchmark in parts")
+    items = _bounded_items(benchmark, max_items)
     kind = docs.schema["doc_id"].dataType.simpleString()
     schema = SCHEMA.replace("doc_id long", f"doc_id {kind}") + (", edges array<long>" if spans else "")
-    return docs.select("doc_id", "text").mapInArrow(_scanned([[(r["item_id"], r["text"]) for r in items]], window, spans), schema)
+    return docs.select("doc_id", "text").mapInArrow(_scanned(items, window, spans), schema)
+
+
+def clean_documents(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, max_items: int = MOST_ITEMS) -> DataFrame:
+    """The rows of `docs`, with all their columns, that hold no benchmark window."""
+    items = _bounded_items(benchmark, max_items)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        matchers = build_matchers(items, window)
+        for batch in batches:
+            clean = [not any(next(m.find(words), None) for m in matchers) for words in (split_words(c.as_py()) for c in batch.column("text"))]
+            yield batch.filter(pa.array(clean, pa.bool_()))
+
+    return docs.mapInArrow(run, docs.schema)
 
 
 def op1_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -10,7 +10,7 @@ import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from sparkwalk.llm.common import id_remainder, table
+from sparkwalk.llm.common import columns_of, id_remainder, table
 from sparkwalk.llm.textkernel import text_chunks
 
 BUCKETS = 1 << 16
@@ -67,17 +67,17 @@ def learn_profiles(docs: DataFrame, sample: int = SAMPLE_PER_LANGUAGE) -> tuple[
     classifier fitted on a bounded sample. Rows without text or language teach nothing. What
     reaches the driver is bounded by languages x buckets.
     """
-    usable = docs.filter(F.col("lang").isNotNull() & F.col("text").isNotNull())
+    usable = docs.select("doc_id", "lang", "text").filter(F.col("lang").isNotNull() & F.col("text").isNotNull())
     n_of = {r["lang"]: r["n"] for r in usable.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).collect()}
     if not n_of:
         return [], np.zeros((BUCKETS, 0), dtype=np.float32)
     share = docs.sparkSession.createDataFrame([(k, min(1.0, sample / v)) for k, v in n_of.items()], "lang string, share double")
     draw = F.pmod(F.xxhash64(F.coalesce(F.col("doc_id").cast("string"), F.lit("")), F.lit(5)), F.lit(1 << 20)) / F.lit(float(1 << 20))
     chosen = usable.join(F.broadcast(share), "lang").filter(draw < F.col("share"))
-    got = profile_counts(chosen).toPandas()
+    got = columns_of(profile_counts(chosen))
     langs = sorted(n_of)
     counts = np.zeros((BUCKETS, len(langs)))
-    counts[got["bucket"].to_numpy(), [langs.index(x) for x in got["lang"]]] = got["n"].to_numpy()
+    counts[got["bucket"], [langs.index(x) for x in got["lang"]]] = got["n"]
     probs = (counts + SMOOTHING) / (counts.sum(axis=0) + SMOOTHING * BUCKETS)
     return langs, probs.astype(np.float32)
 
@@ -136,53 +136,66 @@ def infer_mixtures(features: list[tuple[np.ndarray, np.ndarray]], probs: np.ndar
     return best, best.max(axis=1) / (1 + np.exp(-gap))
 
 
+def predict(texts: pa.Array, langs: list[str], probs: np.ndarray) -> tuple[list[str], list[float], list[list[str]]]:
+    """Prediction, score and selected set (by falling share) of every text of an Arrow column."""
+    n = len(texts)
+    pred, score, sets = ["und"] * n, [0.0] * n, [[] for _ in range(n)]
+
+    def settle(rows: list[int], feats: list) -> None:
+        best, sure = infer_mixtures(feats, probs)
+        for i, b, s in zip(rows, best, sure, strict=True):
+            pred[i], score[i] = langs[int(b.argmax())], float(min(max(s, 0.0), 1.0))
+            sets[i] = [langs[j] for j in np.argsort(-b, kind="stable") if b[j] > 0]
+
+    rows: list[int] = []
+    feats: list = []
+    held = 0
+    for row, ids, counts in ngram_features(texts) if langs else ():
+        if LETTER.search(texts[row].as_py()):
+            rows.append(row)
+            feats.append((ids, counts))
+            held += len(ids)
+            if held > 300_000:
+                settle(rows, feats)
+                rows, feats, held = [], [], 0
+    if rows:
+        settle(rows, feats)
+    return pred, score, sets
+
+
 def identify(docs: DataFrame, langs: list[str], probs: np.ndarray, keep: tuple[str, ...] = ("doc_id",), shares: bool = False) -> DataFrame:
     """`keep`, lang_pred, score and, if asked, `langs` (the selected set by falling share).
 
     A text that is null or has no letter is `und` with score 0, as is every text when no
-    language was learned. A text with letters but no n-gram (letters outside the byte
-    classes never occur) gets the first language. Ties go to the first language in code point
-    order. No shuffle: the profiles, bounded by languages x 65,536, go with the task.
+    language was learned. Ties go to the first language in code point order. Repeated rows
+    are judged one by one; other columns are ignored unless kept. No shuffle: the profiles,
+    bounded by languages x 65,536, go with the task.
     """
     fields = ", ".join(f"`{k}` {docs.schema[k].dataType.simpleString()}" for k in keep)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            n = batch.num_rows
-            pred, score, sets = ["und"] * n, [0.0] * n, [[] for _ in range(n)]
-            texts = batch.column("text")
-
-            def settle(rows: list[int], feats: list) -> None:
-                best, sure = infer_mixtures(feats, probs)
-                for i, b, s in zip(rows, best, sure, strict=True):
-                    pred[i], score[i] = langs[int(b.argmax())], float(min(max(s, 0.0), 1.0))
-                    sets[i] = [langs[j] for j in np.argsort(-b, kind="stable") if b[j] > 0]
-
-            rows: list[int] = []
-            feats: list = []
-            held = 0
-            if langs:
-                for row, ids, counts in ngram_features(texts):
-                    if LETTER.search(texts[row].as_py()):
-                        rows.append(row)
-                        feats.append((ids, counts))
-                        held += len(ids)
-                        if held > 300_000:
-                            settle(rows, feats)
-                            rows, feats, held = [], [], 0
-                if rows:
-                    settle(rows, feats)
+            pred, score, sets = predict(batch.column("text"), langs, probs)
             cols = [*(batch.column(k) for k in keep), pa.array(pred, pa.string()), pa.array(score, pa.float64())]
-            names = [*keep, "lang_pred", "score"]
             if shares:
                 cols.append(pa.array(sets, pa.list_(pa.string())))
-                names.append("langs")
-            yield pa.RecordBatch.from_arrays(cols, names)
+            yield pa.RecordBatch.from_arrays(cols, [*keep, "lang_pred", "score", "langs"][: len(cols)])
 
     schema = f"{fields}, lang_pred string, score double" + (", langs array<string>" if shares else "")
     return docs.select(*keep, *([] if "text" in keep else ["text"])).mapInArrow(run, schema)
 
 
+def keep_identified(docs: DataFrame, langs: list[str], probs: np.ndarray) -> DataFrame:
+    """The rows of `docs`, with all their columns, whose language can be told."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            pred, _, _ = predict(batch.column("text"), langs, probs)
+            yield batch.filter(pa.array([p != "und" for p in pred], pa.bool_()))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def op5_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     langs, probs = learn_profiles(docs.filter(id_remainder(F.col("doc_id"), 4) != 2))
