@@ -7,7 +7,7 @@ give the same rows.
 from __future__ import annotations
 
 from collections.abc import Iterator
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
@@ -32,6 +32,18 @@ class PackedGraph:
     alt: np.ndarray | None = None
     hi: np.ndarray | None = None
     typed: tuple[np.ndarray, np.ndarray] | None = None
+    shipped: dict = field(default_factory=dict)
+
+    def broadcast(self, context, sampler: str, typed: bool = False):
+        """The arrays of this graph with one sampler's tables, broadcast once a context. Plain
+        arrays, so that workers need no installed package to read them."""
+        key = (context.applicationId, sampler, typed)
+        if key not in self.shipped:
+            self.with_sampler(sampler)
+            if typed:
+                self.by_type()
+            self.shipped[key] = context.broadcast({k: v for k, v in self.__dict__.items() if k != "shipped"})
+        return self.shipped[key]
 
     @classmethod
     def pack(cls, ids: np.ndarray, src: np.ndarray, dst: np.ndarray, w: np.ndarray, etype: np.ndarray) -> PackedGraph:
@@ -41,13 +53,14 @@ class PackedGraph:
         s, d, w, etype = s[order], d[order], w[order].astype(np.int64), etype[order]
         off = np.searchsorted(s, np.arange(len(ids) + 1))
         wsum = np.concatenate([[0], np.cumsum(w)])
-        return cls(ids, off, d, w, etype, wsum[off[1:]] - wsum[off[:-1]], s * np.int64(len(ids)) + d)
+        small = w.astype(np.int32) if w.max(initial=0) < 1 << 31 else w
+        return cls(ids, off, d.astype(np.int32), small, etype.astype(np.int16), wsum[off[1:]] - wsum[off[:-1]], s * np.int64(len(ids)) + d)
 
     def with_sampler(self, sampler: str) -> PackedGraph:
         if sampler == "alias" and self.cut is None:
             self.cut, self.alt = alias_tables(self.off, self.w)
         if sampler == "prefix" and self.hi is None:
-            self.hi = np.cumsum(self.w)
+            self.hi = np.cumsum(self.w, dtype=np.int64)
         return self
 
     def by_type(self) -> tuple[np.ndarray, np.ndarray]:
@@ -67,7 +80,7 @@ class PackedGraph:
 def alias_row(w: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Cuts and partners (slot) of one vertex by prefix sums; the distributed builder's rule."""
     n, total = len(w), int(w.sum())
-    scaled = w * n
+    scaled = w.astype(np.int64) * n
     cut, alt = np.full(n, total, dtype=np.int64), np.arange(n)
     heavy, light = np.flatnonzero(scaled > total), np.flatnonzero(scaled <= total)
     if len(heavy):
@@ -263,7 +276,7 @@ def _scan(g: PackedGraph, plan: Plan, who: np.ndarray, cur, prev, a, s, scheme,
     owner = np.repeat(np.arange(len(who)), deg)
     first = np.concatenate([[0], np.cumsum(deg)])
     edge = np.arange(first[-1]) - first[owner] + g.off[cur[who]][owner]
-    mass = g.w[edge] if plan.weighted else np.ones(len(edge), dtype=np.int64)
+    mass = g.w[edge].astype(np.int64) if plan.weighted else np.ones(len(edge), dtype=np.int64)
     if plan.kind == "typed":
         mass = mass * (g.etype[edge] == _wanted(plan, scheme[who], step[who])[owner])
     elif plan.kind == "second":
@@ -293,7 +306,7 @@ def walk_batches(packed, plan: Plan, keep: tuple[str, ...]):
     'stop' and 'cost'. Walkers go in chunks, so memory is bounded by chunk x length."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        g = packed.value
+        g = PackedGraph(**packed.value)
         for batch in batches:
             for at in range(0, batch.num_rows, 4096):
                 part = batch.slice(at, 4096)

@@ -13,20 +13,21 @@ from pyspark.sql import functions as F
 
 from sparkwalk.functions.counter_rng import APPENDIX, COIN, HEIGHT, MODULUS, SLOT, STOP, with_draws
 from sparkwalk.plans.graph import WalkGraph, alias_slots, prefix_slots, uniform_slots
-from sparkwalk.plans.lineage import written
+from sparkwalk.plans.lineage import bucketed, written
 from sparkwalk.plans.spec import WalkSpec, wanted_type
 
 
 def prepare_slots(g: WalkGraph, spec: WalkSpec) -> DataFrame:
     """The slot table with the degree and weight of each destination, so that a move needs no
-    lookup of its vertex."""
+    lookup of its vertex. It is written in buckets of the key that walkers look up by."""
     build = {"uniform": uniform_slots, "prefix": prefix_slots, "alias": alias_slots}["uniform" if spec.folded else spec.sampler]
     slots = build(g).drop("deg", "wsum")
     far = g.vertices.select(F.col("v").alias("dst"), F.col("deg").alias("dst_deg"), F.col("wsum").alias("dst_wsum"))
     slots = slots.join(far, "dst", "left")
     if "alt_dst" in slots.columns:
         slots = slots.join(far.select(F.col("dst").alias("alt_dst"), F.col("dst_deg").alias("alt_deg"), F.col("dst_wsum").alias("alt_wsum")), "alt_dst", "left")
-    return written(slots, "slots")[0]
+    keys = ("v",) if spec.sampler == "prefix" and not spec.folded else ("v", "slot")
+    return bucketed(slots, "slots", *keys)
 
 
 def stage_candidates(walkers: DataFrame, slots: DataFrame, spec: WalkSpec, seed: int) -> DataFrame:
@@ -38,7 +39,8 @@ def stage_candidates(walkers: DataFrame, slots: DataFrame, spec: WalkSpec, seed:
     if spec.sampler == "prefix" and not spec.folded:
         drawn = drawn.withColumn("t", F.expr(f"(h_slot * wsum) div {MODULUS}"))
         return drawn.join(far, (drawn["cur"] == far["cur"]) & (drawn["t"] >= far["lo"]) & (drawn["t"] < far["hi"])).drop(far["cur"]).drop("t", "lo", "hi", "slot", "h_slot")
-    drawn = drawn.withColumn("slot", F.expr(f"(h_slot * deg) div {MODULUS}").cast("int")).drop("h_slot")
+    # Never null, so the optimizer has no null check to push below the chain of draws.
+    drawn = drawn.withColumn("slot", F.coalesce(F.expr(f"(h_slot * deg) div {MODULUS}").cast("int"), F.lit(-1))).drop("h_slot")
     out = drawn.join(far, ["cur", "slot"]).drop("slot")
     if "h_coin" in out.columns:
         own = F.expr(f"(h_coin * wsum) div {MODULUS}") < F.col("cut")

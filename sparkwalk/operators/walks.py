@@ -84,7 +84,7 @@ def kernel_plan(spec: WalkSpec, seed: int, **more) -> Plan | None:
 
 
 def choose_mode(g: WalkGraph, plan: Plan | None) -> str:
-    return "broadcast" if plan is not None and g.edges.limit(BROADCAST_EDGES + 1).count() <= BROADCAST_EDGES else "shuffle"
+    return "broadcast" if plan is not None and g.edges.count() <= BROADCAST_EDGES else "shuffle"
 
 
 def walk(g: WalkGraph, spec: WalkSpec, starts: DataFrame | None = None, seed: int = 42, mode: str = "auto", keep: tuple[str, ...] = ("move", "stop", "cost"), packed: PackedGraph | None = None, tail_threshold: int = 0, **kernel_options) -> WalkResult:
@@ -98,10 +98,10 @@ def walk(g: WalkGraph, spec: WalkSpec, starts: DataFrame | None = None, seed: in
     mode = choose_mode(g, plan) if mode == "auto" and packed is None else "broadcast" if mode == "auto" else mode
     if mode == "shuffle":
         return WalkResult(supersteps.run(g, spec, starts, seed, tail_threshold=tail_threshold))
-    packed = (packed or pack(g)).with_sampler(plan.sampler)
+    packed = packed or pack(g)
     if spec.folded:
         plan.wmax = int(packed.w.max(initial=1))
-    shipped = spark.sparkContext.broadcast(packed)
+    shipped = packed.broadcast(spark.sparkContext, plan.sampler, plan.kind == "typed")
     cols = ["walker", "start", *(["scheme"] if "scheme" in starts.columns else [])]
     dealt = starts.select(*cols).repartition(spark.sparkContext.defaultParallelism)
     return WalkResult(dealt.mapInArrow(walk_batches(shipped, plan, keep), LOG_SCHEMA))

@@ -35,6 +35,18 @@ def written(df: DataFrame, name: str) -> tuple[DataFrame, str]:
     return spark.read.schema(df.schema).parquet(path), path
 
 
+def bucketed(df: DataFrame, name: str, *keys: str) -> DataFrame:
+    """`df` as a table in buckets by `keys`, as many as there are shuffle partitions: joins on
+    the keys move the other side alone."""
+    spark = df.sparkSession
+    table = f"walk_{uuid.uuid4().hex[:12]}_{name}"
+    path = f"{shared_dir(spark)}/{table}"
+    _made.append((spark, path))
+    n = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    df.repartition(n, *keys).write.bucketBy(n, *keys).sortBy(*keys).option("path", path).saveAsTable(table)
+    return spark.table(table)
+
+
 @atexit.register
 def _clean() -> None:
     for spark, path in _made:

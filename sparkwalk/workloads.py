@@ -13,9 +13,23 @@ from sparkwalk.operators import baselines, cost, theory, uses
 from sparkwalk.operators import walks as W
 from sparkwalk.plans import graph as G
 from sparkwalk.plans import spec as S
-from sparkwalk.sources import catalog as C
+from sparkwalk.sources import catalog
 from sparkwalk.sources.tables import load_table
 
+
+
+class _Kept:
+    """The catalog's graphs, persisted: a query reads its graph several times."""
+
+    def __getattr__(self, name: str):
+        def build(*args, **options):
+            made = getattr(catalog, name)(*args, **options)
+            return made.cached() if isinstance(made, G.WalkGraph) else made
+
+        return build
+
+
+C = _Kept()
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
 T = 8
@@ -111,11 +125,11 @@ def default_starts(spark, sf):
     return W.place(C.retail(spark, sf), walkers=3000)
 
 
-@query("starts_by_distribution", f"""{O.with_("wt AS (SELECT c_custkey AS v, greatest(c_acctbal, 0)::BIGINT AS weight FROM customer)",
+@query("starts_by_distribution", f"""{O.with_("wt AS (SELECT c_custkey AS v, floor(greatest(c_acctbal, 0))::BIGINT AS weight FROM customer)",
     "cm AS (SELECT v, weight, sum(weight) OVER (ORDER BY v) AS hi, sum(weight) OVER () AS al FROM wt WHERE weight > 0)")}
   SELECT i AS walker, v AS start FROM range(500) r(i) JOIN cm ON ({draw_sql(42, 'i', '0', '0', '6')} * al) // {O.M} < hi AND ({draw_sql(42, 'i', '0', '0', '6')} * al) // {O.M} >= hi - weight""")
 def starts_distribution(spark, sf):
-    weights = load_table(spark, sf, "customer").select(F.col("c_custkey").alias("v"), F.round(F.greatest("c_acctbal", F.lit(0.0))).cast("long").alias("weight"))
+    weights = load_table(spark, sf, "customer").select(F.col("c_custkey").alias("v"), F.floor(F.greatest("c_acctbal", F.lit(0.0))).cast("long").alias("weight"))
     return W.starts_by_distribution(G.WalkGraph(weights, weights), weights, 500)
 
 
@@ -287,7 +301,7 @@ def static_split(spark, sf):
     base = C.retail(spark, sf).cached()
     out = []
     for law, m, mode in SPLIT:
-        g = law_weighted(base, law, m)
+        g = law_weighted(base, law, m).cached()
         run = W.return_inout_walk(g, 2.0, 0.5, 4, weighted=True, use_floor=False, sampler="prefix", static_mode=mode, packed=W.pack(g), starts=W.place(g), keep=("cost",))
         out.append(cost.ledger_totals(run.ledger).select(F.lit(law).alias("law"), F.lit(m).alias("max_w"), F.lit(mode).alias("variant"), "moves", "trials"))
     return union(out)
@@ -359,12 +373,12 @@ def ring_sql(n: int, degree: int, hubs: int = 0) -> str:
 
 @query("overhead_by_degree", overhead_sql([(x, ring_sql(1000, x)) for x in (10, 20, 40, 80, 160)], "degree", 3))
 def overhead_by_degree(spark, sf):
-    return overhead([(x, G.WalkGraph.from_edges(C.ring_lattice(spark, 1000, x))) for x in (10, 20, 40, 80, 160)], "degree", 3)
+    return overhead([(x, G.WalkGraph.from_edges(C.ring_lattice(spark, 1000, x)).cached()) for x in (10, 20, 40, 80, 160)], "degree", 3)
 
 
 @query("overhead_by_hotspots", overhead_sql([(x, ring_sql(1000, 20, x)) for x in range(5)], "hubs", 3))
 def overhead_by_hotspots(spark, sf):
-    return overhead([(x, G.WalkGraph.from_edges(C.with_hotspots(C.ring_lattice(spark, 1000, 20), 1000, x))) for x in range(5)], "hubs", 3)
+    return overhead([(x, G.WalkGraph.from_edges(C.with_hotspots(C.ring_lattice(spark, 1000, 20), 1000, x)).cached()) for x in range(5)], "hubs", 3)
 
 
 def truncated_sql(bound: int) -> str:
@@ -712,3 +726,93 @@ def law_exactness(spark, sf):
     return cost.law_distance(rows, theory.second_order_law(g, 0.5, 2.0))
 
 
+
+
+# --- Surface: operators around the methods -----------------------------------------------------
+
+
+@query("udtf_walk", f"{O.with_(O.GRAPHS['turns'], O.VERTICES, 'starts AS (SELECT row_number() OVER (ORDER BY v) - 1 AS walker, v FROM vx)', O.static_walk(6))} {STATIC}")
+def udtf_walk(spark, sf):
+    from sparkwalk.functions.sql_surface import register_functions
+
+    register_functions(spark)
+    C.turns(spark, sf).edges.createOrReplaceTempView("turn_edges")
+    return spark.sql("SELECT walker, CAST(step AS BIGINT) AS step, v FROM random_walk(TABLE(turn_edges), 'fixed', 6, 42)")
+
+
+@query("sql_draw", f"SELECT i AS walker, {draw_sql(42, 'i', '3', '1', '0')} AS h FROM range(200) r(i)")
+def sql_draw(spark, sf):
+    from sparkwalk.functions.sql_surface import register_functions
+
+    register_functions(spark)
+    return spark.sql("SELECT id AS walker, walk_draw(42, id, 3, 1, 0) AS h FROM range(200)")
+
+
+@query("walk_starts_source", "SELECT i AS walker, i % 7 AS start FROM range(100) r(i)")
+def starts_source(spark, sf):
+    from sparkwalk.sources import walk_source
+
+    walk_source.register(spark)
+    return spark.read.format("walk_starts").options(vertices="7", walkers="100").load()
+
+
+@query("json_props", "SELECT (props ->> '$.k')::BIGINT AS k, count(*) AS n FROM events GROUP BY 1")
+def json_props(spark, sf):
+    return load_table(spark, sf, "events").groupBy(F.get_json_object("props", "$.k").cast("long").alias("k")).agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("asof_state", """SELECT e.event_id, p.last_purchase FROM events e LEFT JOIN LATERAL (
+  SELECT max(x.ts) AS last_purchase FROM events x WHERE x.user_id = e.user_id AND x.event_type = 'purchase' AND x.ts <= e.ts) p ON true WHERE e.event_type = 'view'""")
+def asof_state(spark, sf):
+    """The last purchase at or before each view: one sorted pass over a user's events."""
+    ev = load_table(spark, sf, "events").select("event_id", "ts", "user_id", "event_type")
+    w = Window.partitionBy("user_id").orderBy("ts").rangeBetween(Window.unboundedPreceding, Window.currentRow)
+    last = F.max(F.when(F.col("event_type") == "purchase", F.col("ts"))).over(w)
+    return ev.withColumn("last_purchase", last).filter("event_type = 'view'").select("event_id", "last_purchase")
+
+
+@query("walk_set_ops", f"""{O.with_(*FIVE)} SELECT 'both' AS part, count(*) AS n FROM (SELECT DISTINCT cur FROM walk WHERE step = 1 INTERSECT SELECT DISTINCT cur FROM walk WHERE step = 3)
+  UNION ALL SELECT 'first_only', count(*) FROM (SELECT DISTINCT cur FROM walk WHERE step = 1 EXCEPT SELECT DISTINCT cur FROM walk WHERE step = 3)""")
+def walk_set_ops(spark, sf):
+    m = supply_walk(spark, sf)
+    a, b = m.filter("step = 1").select("v"), m.filter("step = 3").select("v")
+    return union([f.agg(F.count(F.lit(1)).alias("n")).select(F.lit(n).alias("part"), "n") for n, f in (("both", a.intersect(b)), ("first_only", a.subtract(b)))])
+
+
+@query("rollup_costs", f"""SELECT coalesce(step, -1) AS step, count(*) AS moves, sum(t)::BIGINT AS trials FROM (SELECT CASE WHEN moved THEN step - 1 ELSE step END AS step, walker, count(*) AS t FROM (
+  {O.with_(RETAIL, *BASE, O.second_order_walk(3, 2, 0.5))} SELECT * FROM walk WHERE step > 0 OR trial > 0) GROUP BY 1, 2) GROUP BY ROLLUP (step)""")
+def rollup_costs(spark, sf):
+    ledger = W.return_inout_walk(C.retail(spark, sf), 2.0, 0.5, 3).ledger
+    return ledger.rollup("step").agg(F.count(F.lit(1)).alias("moves"), F.sum("trials").cast("long").alias("trials")).withColumn("step", F.coalesce(F.col("step").cast("long"), F.lit(-1).cast("long")))
+
+
+@query("pivot_costs", f"SELECT variant, max(evals) FILTER (WHERE p = 2) AS low_p, max(evals) FILTER (WHERE p = 0.5) AS high_p FROM ({ablation_sql([(n, p, q, {'floor': f}) for n, p, q, f in FLOOR])}) GROUP BY variant")
+def pivot_costs(spark, sf):
+    rows = QUERIES["floor_ablation"](spark, sf).withColumn("setting", F.when(F.col("p") == 2, "low_p").when(F.col("p") == 0.5, "high_p"))
+    return rows.groupBy("variant").pivot("setting", ["low_p", "high_p"]).agg(F.max("evals"))
+
+
+@query("tumbling_degrees", "SELECT date_trunc('hour', ts) AS start, user_id, count(*) AS deg FROM events GROUP BY 1, 2")
+def tumbling_degrees(spark, sf):
+    from sparkwalk.streaming.stream import windowed_degrees
+
+    events = load_table(spark, sf, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    return windowed_degrees(events).select(F.col("start").cast("timestamp_ntz").alias("start"), "user_id", "deg")
+
+
+@query("stream_equals_batch", "SELECT 'windows' AS what, 0::BIGINT AS only_left, 0::BIGINT AS only_right")
+def stream_equals_batch(spark, sf):
+    """Windowed counts of a stream read to its end, against the same counts in one batch."""
+    import uuid
+
+    from sparkwalk.plans.lineage import shared_dir
+    from sparkwalk.streaming.stream import event_stream, windowed_degrees
+
+    base, name = f"{shared_dir(spark)}/stream-{uuid.uuid4().hex[:10]}", f"s{uuid.uuid4().hex[:10]}"
+    load_table(spark, sf, "events").orderBy("ts").repartitionByRange(3, "ts").write.parquet(f"{base}/in")
+    counts = windowed_degrees(event_stream(spark, f"{base}/in", 3), late="1000 days")
+    run = counts.writeStream.outputMode("update").format("memory").queryName(name).option("checkpointLocation", f"{base}/state").trigger(availableNow=True).start()
+    run.awaitTermination()
+    final = spark.table(name).groupBy("start", "end", "user_id").agg(F.max("deg").alias("deg"))
+    whole = windowed_degrees(load_table(spark, sf, "events").withColumn("ts", F.col("ts").cast("timestamp")))
+    return difference("windows", final, whole)
