@@ -8,7 +8,7 @@ together, because lookups are keyed by (vertex, slot).
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from sparkwalk.functions.counter_rng import APPENDIX, COIN, HEIGHT, MODULUS, SLOT, STOP, with_draws
@@ -93,12 +93,24 @@ def stage_decide(darts: DataFrame, spec: WalkSpec, wmax: int) -> DataFrame:
     return out.withColumn("dst", F.when(back, to).otherwise(F.col("dst"))).withColumn("w", F.when(back, F.col("prev_w")).otherwise(F.col("w")))
 
 
-def run(g: WalkGraph, spec: WalkSpec, walkers: DataFrame, seed: int = 42, max_rounds: int = 100_000, tail_threshold: int = 0) -> DataFrame:
+def first_accepted(decided: DataFrame) -> DataFrame:
+    """Of a walker's darts of one round the first accepted one, or else the last, with the
+    counts of all darts up to it."""
+    own = Window.partitionBy("walker")
+    hit = F.min(F.when(F.col("accepted"), F.col("trial"))).over(own)
+    thrown = decided.withColumn("kept", F.coalesce(hit, F.max("trial").over(own))).filter("trial <= kept")
+    sums = {"darts": F.count(F.lit(1)), "evals": F.sum("evals"), "preaccepts": F.sum(F.col("early").cast("int")), "in_appendix": F.sum(F.col("appendix").cast("int")), "queries": F.sum(F.col("asked").cast("int"))}
+    return thrown.withColumns({k: f.over(own).cast("int") for k, f in sums.items()}).filter("trial = kept").drop("kept")
+
+
+def run(g: WalkGraph, spec: WalkSpec, walkers: DataFrame, seed: int = 42, max_rounds: int = 100_000, tail_threshold: int = 0, trials_per_round: int = 1) -> DataFrame:
     """The long log of the walk (rows 'move', 'stop', 'cost' as the kernel's).
 
     `walkers`: (walker, start[, scheme]). Each round is written once and read for the next, so
     lineage stays short and lost executors reread. Below `tail_threshold` walkers the round's
-    few walkers are a broadcast side and nothing of the graph is shuffled.
+    few walkers are a broadcast side and nothing of the graph is shuffled. With
+    `trials_per_round` each walker throws so many darts a round and keeps the first that is
+    accepted: trial numbers key the draws, so the walk is the same in fewer rounds.
     """
     slots = prepare_slots(g, spec)
     wmax = (g.vertices.agg(F.max("wmax")).first()[0] or 1) if spec.folded else 1
@@ -110,7 +122,7 @@ def run(g: WalkGraph, spec: WalkSpec, walkers: DataFrame, seed: int = 42, max_ro
     carried = ["walker", *(["scheme"] if "scheme" in state.columns else []), *custom]
     starts = state.select(F.lit("move").alias("what"), "walker", F.lit(0).alias("step"), F.col("cur").alias("v"))
     paths: list[str] = []
-    zero = {c: F.lit(0) for c in ("evals", "preaccepts", "appendix", "queries")}
+    zero = {c: F.lit(0) for c in ("evals", "preaccepts", "appendix", "queries", "darts")}
     if spec.dynamic is not None and spec.params.get("schemes"):
         offered = g.edges.select(F.col("src").alias("cur"), F.col("etype").alias("wanted")).distinct().withColumn("offered", F.lit(True))
     for _ in range(max_rounds):
@@ -132,8 +144,12 @@ def run(g: WalkGraph, spec: WalkSpec, walkers: DataFrame, seed: int = 42, max_ro
         ended = ready.filter(F.col("reason").isNotNull())
         going = ready.filter(F.col("reason").isNull()).drop("reason", "status")
         going = F.broadcast(going) if tail_threshold and going.limit(tail_threshold + 1).count() <= tail_threshold else going
+        if trials_per_round > 1 and spec.dynamic is not None:
+            going = going.withColumn("trial", F.explode(F.sequence(F.col("trial"), F.col("trial") + F.lit(trials_per_round - 1))))
         darts = stage_screen(stage_candidates(going, slots, spec, seed), g, spec, wmax) if spec.dynamic is not None else stage_candidates(going, slots, spec, seed).withColumns({"appendix": F.lit(False), "early": F.lit(False)})
         decided = stage_decide(stage_answers(darts, g, spec), spec, wmax)
+        single = {"darts": F.lit(1), "preaccepts": F.col("early").cast("int"), "in_appendix": F.col("appendix").cast("int"), "queries": F.col("asked").cast("int")}
+        decided = first_accepted(decided) if trials_per_round > 1 and spec.dynamic is not None else decided.withColumns(single)
         to_deg = F.when(F.col("appendix"), F.lit(None).cast("int")).otherwise(F.col("dst_deg"))
         ok = F.col("accepted")
         after = {
@@ -149,7 +165,7 @@ def run(g: WalkGraph, spec: WalkSpec, walkers: DataFrame, seed: int = 42, max_ro
             status = F.when(ok & (F.col("h_stop") * spec.stop[1] < MODULUS * spec.stop[0]), "coin")
         else:
             status = F.lit(None).cast("string")
-        new = out.select(*carried, F.col("next_cur").alias("cur"), F.col("next_deg").alias("deg"), F.col("next_wsum").alias("wsum"), F.col("next_step").alias("step"), F.col("next_trial").alias("trial"), F.col("next_prev").alias("prev"), F.col("next_w").alias("prev_w"), status.alias("status"), F.col("accepted").alias("moved"), "etype", "evals", F.col("early").cast("int").alias("preaccepts"), F.col("appendix").cast("int").alias("appendix"), F.col("asked").cast("int").alias("queries"))
+        new = out.select(*carried, F.col("next_cur").alias("cur"), F.col("next_deg").alias("deg"), F.col("next_wsum").alias("wsum"), F.col("next_step").alias("step"), F.col("next_trial").alias("trial"), F.col("next_prev").alias("prev"), F.col("next_w").alias("prev_w"), status.alias("status"), F.col("accepted").alias("moved"), "etype", "evals", "preaccepts", F.col("in_appendix").alias("appendix"), "queries", "darts")
         if spec.fold_outliers:  # an appendix move took no slot row along: look its vertex up
             new = new.join(info.select(F.col("cur"), F.col("deg").alias("d2"), F.col("wsum").alias("w2")), "cur", "left").withColumn("deg", F.coalesce("deg", "d2")).withColumn("wsum", F.coalesce("wsum", "w2")).drop("d2", "w2")
         over = ended.select(*carried, "cur", "deg", "wsum", "step", "trial", "prev", "prev_w", F.col("reason").alias("status")).withColumns({"moved": F.lit(False), "etype": F.lit(None).cast("int"), **zero})
@@ -169,6 +185,6 @@ def _log(starts: DataFrame, rounds: DataFrame) -> DataFrame:
     moves = rounds.filter("moved").select(F.lit("move").alias("what"), "walker", "step", F.col("cur").alias("v"), "etype", null("string").alias("reason"), *(null("int").alias(c) for c in ("trials", "evals", "preaccepts", "appendix", "queries")))
     stops = rounds.filter("status is not null").select(F.lit("stop").alias("what"), "walker", "step", null("long").alias("v"), null("int").alias("etype"), F.col("status").alias("reason"), *(null("int").alias(c) for c in ("trials", "evals", "preaccepts", "appendix", "queries")))
     dart = rounds.filter("moved or status is null").withColumn("at", F.col("step") - F.col("moved").cast("int"))
-    sums = dart.groupBy("walker", "at").agg(F.count(F.lit(1)).cast("int").alias("trials"), *(F.sum(c).cast("int").alias(c) for c in ("evals", "preaccepts", "appendix", "queries")), F.max("moved").alias("moved")).filter("moved")
+    sums = dart.groupBy("walker", "at").agg(F.sum("darts").cast("int").alias("trials"), *(F.sum(c).cast("int").alias(c) for c in ("evals", "preaccepts", "appendix", "queries")), F.max("moved").alias("moved")).filter("moved")
     costs = sums.select(F.lit("cost").alias("what"), "walker", F.col("at").alias("step"), null("long").alias("v"), null("int").alias("etype"), null("string").alias("reason"), "trials", "evals", "preaccepts", "appendix", "queries")
     return start.unionByName(moves).unionByName(stops).unionByName(costs)

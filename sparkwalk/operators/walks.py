@@ -87,7 +87,7 @@ def choose_mode(g: WalkGraph, plan: Plan | None) -> str:
     return "broadcast" if plan is not None and g.edges.count() <= BROADCAST_EDGES else "shuffle"
 
 
-def walk(g: WalkGraph, spec: WalkSpec, starts: DataFrame | None = None, seed: int = 42, mode: str = "auto", keep: tuple[str, ...] = ("move", "stop", "cost"), packed: PackedGraph | None = None, tail_threshold: int = 0, **kernel_options) -> WalkResult:
+def walk(g: WalkGraph, spec: WalkSpec, starts: DataFrame | None = None, seed: int = 42, mode: str = "auto", keep: tuple[str, ...] = ("move", "stop", "cost"), packed: PackedGraph | None = None, tail_threshold: int = 0, trials_per_round: int = 1, **kernel_options) -> WalkResult:
     """Runs a walk. `starts`: (walker, start[, scheme]). `mode`: 'shuffle' for any size,
     'broadcast' for graphs under BROADCAST_EDGES, 'auto' by the check of that size."""
     spark = g.edges.sparkSession
@@ -97,7 +97,7 @@ def walk(g: WalkGraph, spec: WalkSpec, starts: DataFrame | None = None, seed: in
     plan = kernel_plan(spec, seed, **kernel_options)
     mode = choose_mode(g, plan) if mode == "auto" and packed is None else "broadcast" if mode == "auto" else mode
     if mode == "shuffle":
-        return WalkResult(supersteps.run(g, spec, starts, seed, tail_threshold=tail_threshold))
+        return WalkResult(supersteps.run(g, spec, starts, seed, tail_threshold=tail_threshold, trials_per_round=trials_per_round))
     packed = packed or pack(g)
     if spec.folded:
         plan.wmax = int(packed.w.max(initial=1))

@@ -662,6 +662,49 @@ def tail_mode_equal(spark, sf):
     return difference("tail", *[W.walk(g, spec, mode="shuffle", tail_threshold=t).log for t in (0, 4000)])
 
 
+@query("speculative_trials_equal", "SELECT 'trials' AS what, 0::BIGINT AS only_left, 0::BIGINT AS only_right")
+def speculative_trials_equal(spark, sf):
+    """Four darts a round instead of one: the same log in fewer rounds."""
+    g = C.supply(spark, sf)
+    spec = S.return_inout(0.5, 2.0, 2, weighted=True)
+    return difference("trials", *[W.walk(g, spec, mode="shuffle", trials_per_round=k).log for k in (1, 4)])
+
+
+@query("stop_reasons", f"{O.with_(RETAIL, *BASE, O.static_walk(40, stop=(149, 1000)))} SELECT reason, count(*) AS walkers, max(steps) AS longest FROM (SELECT walker, max(step) AS steps, CASE WHEN max(ended) = 1 THEN 'coin' ELSE 'length' END AS reason FROM walk GROUP BY 1) GROUP BY 1")
+def stop_reasons(spark, sf):
+    stops = W.geometric_walk(C.retail(spark, sf), (149, 1000), cap=40).stops
+    return stops.groupBy("reason").agg(F.count(F.lit(1)).alias("walkers"), F.max("steps").cast("long").alias("longest"))
+
+
+@query("bounded_trials_fallback", f"{O.with_(O.hash_typed('retail'), *BASE)} SELECT count(*) AS walkers FROM starts")
+def bounded_trials(spark, sf):
+    """Two darts, then a scan: every walker still ends, by length or for want of the type."""
+    run = W.walk(C.retyped(C.retail(spark, sf)), S.typed(SCHEMES, 4), max_trials=2)
+    return run.stops.filter("reason in ('length', 'dead_end')").agg(F.countDistinct("walker").alias("walkers"))
+
+
+@query("bfs_recursive_sql", f"{O.with_(O.GRAPHS['turns'], 'b AS (SELECT 0::BIGINT AS v, 0 AS level UNION SELECT e.dst, b.level + 1 FROM b JOIN edges e ON e.src = b.v WHERE b.level < 4)')} SELECT v, min(level) AS level FROM b GROUP BY v")
+def bfs_recursive(spark, sf):
+    """Spark's own recursive query, for graphs of a few edges."""
+    C.turns(spark, sf).edges.createOrReplaceTempView("turn_edges")
+    return spark.sql("WITH RECURSIVE b(v, level) AS (SELECT 0L, 0 UNION ALL SELECT e.dst, b.level + 1 FROM b JOIN turn_edges e ON e.src = b.v WHERE b.level < 4) SELECT v, min(level) AS level FROM b GROUP BY v")
+
+
+ORDER_DAYS = O.undirected("SELECT o_custkey * 2 AS src, o_orderkey * 2 + 1 AS dst, (date_diff('day', DATE '1990-01-01', o_orderdate::DATE) + 1)::BIGINT AS w, 0 AS etype FROM orders")
+IN_TIME = f"""walk AS (SELECT walker, 0::BIGINT AS step, 0::BIGINT AS trial, v AS cur, 0::BIGINT AS day, true AS moved FROM starts UNION ALL
+  SELECT walker, step + ok::INT, CASE WHEN ok THEN 0 ELSE trial + 1 END, CASE WHEN ok THEN dst ELSE cur END, CASE WHEN ok THEN w ELSE day END, ok FROM (
+    SELECT t.walker, t.step, t.trial, t.cur, t.day, s.dst, s.w, {O.d(1)}::DOUBLE < (CASE WHEN s.w >= t.day THEN 1.0 ELSE 0.25 END)::DOUBLE * {O.M} AS ok
+    FROM walk t {O.candidate("uniform")} WHERE t.step < 3))"""
+
+
+@query("time_respecting_walk", f"{O.with_(ORDER_DAYS, *BASE, IN_TIME)} SELECT walker, step, cur AS v FROM walk WHERE moved")
+def time_respecting(spark, sf):
+    """Prefers orders no older than the last one: a dynamic factor over an edge attribute and state."""
+    o = load_table(spark, sf, "orders").select((F.col("o_custkey") * 2).alias("src"), (F.col("o_orderkey") * 2 + 1).alias("dst"), (F.datediff("o_orderdate", F.lit("1990-01-01").cast("date")) + 1).cast("long").alias("w"), F.lit(0).alias("etype"))
+    spec = S.WalkSpec("custom", dynamic=lambda: F.when(F.col("w") >= F.col("day"), 1.0).otherwise(0.25), upper=1.0, length=3, init={"day": lambda: F.lit(0).cast("long")}, update={"day": lambda: F.col("w")})
+    return moves_of(W.custom_walk(G.WalkGraph.from_edges(o).cached(), spec))
+
+
 # --- Walks of the user's own ------------------------------------------------------------------
 
 
