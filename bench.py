@@ -21,8 +21,9 @@ def main() -> None:
         .config("spark.ui.enabled", "false").config("spark.sql.session.timeZone", "UTC").config("spark.ui.showConsoleProgress", "false").getOrCreate()
     )
     spark.sparkContext.setLogLevel("ERROR")
-    from sparkwalk.operators import cost
+    from sparkwalk.operators import baselines, cost
     from sparkwalk.operators import walks as W
+    from sparkwalk.plans import spec as S
     from sparkwalk.plans.spec import cyclic_schemes
     from sparkwalk.sources import catalog as C
 
@@ -71,9 +72,14 @@ def main() -> None:
     run(plain, "full_scan_2_steps", lambda g, **o: W.return_inout_walk(g, 2.0, 0.5, 2, full_scan=True, **o), True)
     run(plain, "fixed_length_shuffle_3_steps", lambda g, keep, mode: W.fixed_length_walk(g, 3, mode=mode), mode="shuffle")
     run(plain, "second_order_shuffle_2_steps", lambda g, keep, mode: W.return_inout_walk(g, 2.0, 0.5, 2, mode=mode), mode="shuffle")
+    began = time.perf_counter()
+    reached = baselines.bfs(plain, plain.vertices.first()[0]).count()
+    seconds["bfs"] = round(time.perf_counter() - began, 3)
+    run(plain, "geometric_shuffle_tail_off", lambda g, keep, mode: W.walk(g, S.geometric((149, 1000), cap=8), mode=mode), mode="shuffle")
+    run(plain, "geometric_shuffle_tail_on", lambda g, keep, mode: W.walk(g, S.geometric((149, 1000), cap=8), mode=mode, tail_threshold=4000), mode="shuffle")
     scan = counted["full_scan_2_steps"]
     extrapolated = seconds["full_scan_2_steps"] * 40
-    summary = {"full_scan_80_steps_extrapolated_s": round(extrapolated, 1), "speedup_over_full_scan": round(extrapolated / seconds["second_order_floor"], 1), "scan_evals_per_step": scan["evals_per_step"]}
+    summary = {"full_scan_80_steps_extrapolated_s": round(extrapolated, 1), "speedup_over_full_scan": round(extrapolated / seconds["second_order_floor"], 1), "scan_evals_per_step": scan["evals_per_step"], "bfs_vertices_per_s": round(reached / seconds["bfs"]), "tail_saving": round(1 - seconds["geometric_shuffle_tail_on"] / seconds["geometric_shuffle_tail_off"], 3)}
     print(json.dumps({"metric": "seconds of all headline walks", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "sf": os.path.basename(sf_dir).removeprefix("sf"), "counts": counted, "summary": summary}))
     sys.stdout.flush()
     spark.stop()

@@ -81,11 +81,10 @@ def mean_distance(moves: DataFrame, levels: DataFrame) -> DataFrame:
 def simrank_mc(g: WalkGraph, pairs: DataFrame, decay: float = 0.6, length: int = 8, rounds: int = 20, seed: int = 42) -> DataFrame:
     """(a, b, score): decay to the power of the first meeting of two coupled reverse walks,
     averaged over rounds. Both walks of a pair follow one draw a vertex and step."""
-    spark = g.edges.sparkSession
     back = WalkGraph.from_edges(g.edges.select(F.col("dst").alias("src"), F.col("src").alias("dst"), "w", "etype"), directed=True) if g.directed else g
     slots = uniform_slots(back).select("v", "slot", "dst", "deg").persist()
     degs = slots.select("v", "deg").distinct()
-    state = pairs.select("a", "b").join(spark.range(rounds).select(F.col("id").alias("round")), F.lit(True)).withColumns({"x": F.col("a"), "y": F.col("b"), "met": F.when(F.col("a") == F.col("b"), 0)})
+    state = pairs.select("a", "b", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(rounds - 1).cast("long"))).alias("round")).withColumns({"x": F.col("a"), "y": F.col("b"), "met": F.when(F.col("a") == F.col("b"), 0)})
     for step in range(1, length + 1):
         for c in ("x", "y"):
             own = state.join(degs.select(F.col("v").alias(c), "deg"), c, "left").withColumn("_s", F.lit(step))

@@ -99,17 +99,21 @@ def sessions(spark: SparkSession, sf: str, buckets: str | None = None) -> WalkGr
     return WalkGraph.from_edges(_edges(moved.groupBy("user_id", "next").agg(F.count(F.lit(1)).alias("w")), "user_id", "next", "w"), directed=True)
 
 
-def similar(spark: SparkSession, sf: str, k: int = 10) -> WalkGraph:
-    """Vector -> its k nearest by cosine (ties by id), directed. All-pairs on a small table: the
-    probe side is split over blocks, each block meets all vectors."""
+def similar(spark: SparkSession, sf: str, k: int = 10, per_block: int = 2048) -> WalkGraph:
+    """Vector -> its k nearest by cosine (ties by id), directed. Exact, so every vector meets
+    every block of vectors; a block's best k are chosen before blocks meet."""
     v = load_table(spark, sf, "embeddings").select("vec_id", F.transform("embedding", lambda x: x.cast("double")).alias("e"))
-    norm = F.sqrt(F.aggregate("e", F.lit(0.0), lambda a, x: a + x * x))
-    v = v.withColumn("norm", norm)
-    a, b = v.select(F.col("vec_id").alias("src"), F.col("e").alias("ea"), F.col("norm").alias("na")), v.select(F.col("vec_id").alias("dst"), F.col("e").alias("eb"), F.col("norm").alias("nb"))
+    v = v.withColumn("norm", F.sqrt(F.aggregate("e", F.lit(0.0), lambda a, x: a + x * x)))
+    blocks = max(1, -(-v.count() // per_block))
+    a = v.select(F.col("vec_id").alias("src"), F.col("e").alias("ea"), F.col("norm").alias("na"), F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).alias("block"))
+    b = v.select(F.col("vec_id").alias("dst"), F.col("e").alias("eb"), F.col("norm").alias("nb"), F.pmod(F.xxhash64("vec_id"), F.lit(blocks)).cast("int").alias("block"))
     dot = F.aggregate(F.zip_with("ea", "eb", lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
-    near = a.join(F.broadcast(b), F.col("src") != F.col("dst")).withColumn("cos", dot / (F.col("na") * F.col("nb")))
-    top = near.withColumn("r", F.row_number().over(Window.partitionBy("src").orderBy(F.desc("cos"), "dst"))).filter(F.col("r") <= k)
-    return WalkGraph.from_edges(_edges(top, "src", "dst"), directed=True)
+    near = a.join(b, "block").filter("src <> dst").select("src", "dst", "block", (dot / (F.col("na") * F.col("nb"))).alias("cos"))
+
+    def best(df: DataFrame, *keys: str) -> DataFrame:
+        return df.withColumn("r", F.row_number().over(Window.partitionBy(*keys).orderBy(F.desc("cos"), "dst"))).filter(F.col("r") <= k)
+
+    return WalkGraph.from_edges(_edges(best(best(near, "src", "block"), "src"), "src", "dst"), directed=True)
 
 
 def hyperlinks(spark: SparkSession, sf: str) -> WalkGraph:
