@@ -68,16 +68,24 @@ def stage_screen(darts: DataFrame, g: WalkGraph, spec: WalkSpec, wmax: int) -> D
     return darts.withColumn("appendix", appendix).withColumn("early", ~F.col("appendix") & early)
 
 
-def stage_answers(darts: DataFrame, g: WalkGraph, spec: WalkSpec) -> DataFrame:
+def prepare_answers(g: WalkGraph, spec: WalkSpec) -> DataFrame | None:
+    """(qa, qb, answer) in buckets of the pair, so that rounds move queries alone. Hot vertices
+    are no hot keys: pairs are."""
+    if spec.query is None:
+        return None
+    answers = spec.query.answers
+    if answers is None:
+        answers = g.edges.select(F.col("src").alias("qa"), F.col("dst").alias("qb"), F.lit(1.0).alias("answer")).dropDuplicates(["qa", "qb"])
+    return bucketed(answers.select("qa", "qb", "answer"), "answers", "qa", "qb")
+
+
+def stage_answers(darts: DataFrame, answers: DataFrame | None, spec: WalkSpec) -> DataFrame:
     """Adds `answer` and `asked`. Only undecided darts with a previous vertex query; the state
     travels with the query, so there is no second message back."""
     if spec.query is None:
         return darts.withColumn("answer", F.lit(0.0)).withColumn("asked", F.lit(False))
     asked = ~F.col("appendix") & ~F.col("early") & (F.col("prev") >= 0) & (F.col("dst") != F.col("prev"))
     keyed = darts.withColumn("asked", asked).withColumn("qa", F.when(F.col("asked"), spec.query.left())).withColumn("qb", F.when(F.col("asked"), spec.query.right()))
-    answers = spec.query.answers
-    if answers is None:
-        answers = g.edges.select(F.col("src").alias("qa"), F.col("dst").alias("qb"), F.lit(1.0).alias("answer")).dropDuplicates(["qa", "qb"])
     return keyed.join(answers, ["qa", "qb"], "left").withColumn("answer", F.coalesce("answer", F.lit(spec.query.default))).drop("qa", "qb")
 
 
@@ -112,7 +120,7 @@ def run(g: WalkGraph, spec: WalkSpec, walkers: DataFrame, seed: int = 42, max_ro
     `trials_per_round` each walker throws so many darts a round and keeps the first that is
     accepted: trial numbers key the draws, so the walk is the same in fewer rounds.
     """
-    slots = prepare_slots(g, spec)
+    slots, answers = prepare_slots(g, spec), prepare_answers(g, spec)
     wmax = (g.vertices.agg(F.max("wmax")).first()[0] or 1) if spec.folded else 1
     info = g.vertices.select(F.col("v").alias("cur"), "deg", "wsum")
     state = walkers.withColumnRenamed("start", "cur").join(info, "cur", "left").withColumns({"deg": F.coalesce("deg", F.lit(0)), "wsum": F.coalesce("wsum", F.lit(0).cast("long")), "step": F.lit(0), "trial": F.lit(0), "prev": F.lit(-1).cast("long"), "prev_w": F.lit(0).cast("long")})
@@ -147,7 +155,7 @@ def run(g: WalkGraph, spec: WalkSpec, walkers: DataFrame, seed: int = 42, max_ro
         if trials_per_round > 1 and spec.dynamic is not None:
             going = going.withColumn("trial", F.explode(F.sequence(F.col("trial"), F.col("trial") + F.lit(trials_per_round - 1))))
         darts = stage_screen(stage_candidates(going, slots, spec, seed), g, spec, wmax) if spec.dynamic is not None else stage_candidates(going, slots, spec, seed).withColumns({"appendix": F.lit(False), "early": F.lit(False)})
-        decided = stage_decide(stage_answers(darts, g, spec), spec, wmax)
+        decided = stage_decide(stage_answers(darts, answers, spec), spec, wmax)
         single = {"darts": F.lit(1), "preaccepts": F.col("early").cast("int"), "in_appendix": F.col("appendix").cast("int"), "queries": F.col("asked").cast("int")}
         decided = first_accepted(decided) if trials_per_round > 1 and spec.dynamic is not None else decided.withColumns(single)
         to_deg = F.when(F.col("appendix"), F.lit(None).cast("int")).otherwise(F.col("dst_deg"))

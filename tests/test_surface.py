@@ -101,5 +101,5 @@ def test_no_cross_products_in_supersteps(spark):
     slots = supersteps.prepare_slots(g, spec)
     state = W.place(g).withColumnRenamed("start", "cur").join(g.vertices.select(F.col("v").alias("cur"), "deg", "wsum"), "cur").withColumns({"step": F.lit(0), "trial": F.lit(0), "prev": F.lit(-1).cast("long"), "prev_w": F.lit(0).cast("long")})
     darts = supersteps.stage_screen(supersteps.stage_candidates(state, slots, spec, 42), g, spec, 1)
-    plan = supersteps.stage_answers(darts, g, spec)._jdf.queryExecution().executedPlan().toString()
+    plan = supersteps.stage_answers(darts, supersteps.prepare_answers(g, spec), spec)._jdf.queryExecution().executedPlan().toString()
     assert "CartesianProduct" not in plan and "BroadcastNestedLoopJoin" not in plan
