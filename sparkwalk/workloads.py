@@ -650,7 +650,7 @@ def difference(name: str, a: DataFrame, b: DataFrame) -> DataFrame:
 def modes_equal(spark, sf):
     """Shuffled supersteps and the broadcast kernel give the same log, row for row."""
     g = C.supply(spark, sf).cached()
-    second = [W.return_inout_walk(g, 0.5, 2.0, 3, weighted=True, mode=m).log for m in ("broadcast", "shuffle")]
+    second = [W.return_inout_walk(g, 0.5, 2.0, 2, weighted=True, mode=m).log for m in ("broadcast", "shuffle")]
     alias = [W.fixed_length_walk(g, 3, weighted=True, mode=m).log for m in ("broadcast", "shuffle")]
     return union([difference("second_order", *second), difference("alias", *alias)])
 

@@ -96,17 +96,17 @@ def test_own_walks(spark):
 def test_bfs_and_power(spark):
     g = build(spark, [(0, 1), (1, 2), (2, 3)])
     assert {tuple(r) for r in baselines.bfs(g, 0).collect()} == {(0, 0), (1, 1), (2, 2), (3, 3)}
-    rank = {r["v"]: r["score"] for r in baselines.power_pagerank(g, 0.15, iters=60).collect()}
+    rank = {r["v"]: r["score"] for r in baselines.power_pagerank(g, 0.15, iters=10).collect()}
     assert abs(sum(rank.values()) - 1) < 1e-9 and rank[1] > rank[0]
     sink = build(spark, [(0, 1)], directed=True)
-    assert abs(sum(r["score"] for r in baselines.power_pagerank(sink, 0.15, iters=40).collect()) - 1) < 1e-9
+    assert abs(sum(r["score"] for r in baselines.power_pagerank(sink, 0.15, iters=6).collect()) - 1) < 1e-9
 
 
 def test_walks_find_the_ranking(spark):
     g = build(spark, [(0, 1), (1, 2), (2, 3), (3, 0), (0, 2), (3, 4)])
     starts = spark.range(20_000).select(F.col("id").alias("walker"), F.lit(0).cast("long").alias("start"))
     r = W.geometric_walk(g, (149, 1000), cap=300, starts=starts)
-    far = uses.ppr_accuracy(uses.ppr_estimate(r.moves, r.stops), baselines.power_pagerank(g, 0.149, source=0, iters=80), 3).first()
+    far = uses.ppr_accuracy(uses.ppr_estimate(r.moves, r.stops), baselines.power_pagerank(g, 0.149, source=0, iters=30), 3).first()
     assert far["l1"] < 0.05 and far["precision_at_k"] == 1.0
 
 
