@@ -417,6 +417,13 @@ def second_law(spark, sf):
     return theory.second_order_law(g, 2.0, 0.5, states=states).withColumn("prob", F.round("prob", 9))
 
 
+@query("second_order_law_all_states")
+def second_law_all_states(spark, sf):
+    """The law of every state. `second_order_law` and its SQL keep the states that a remainder picks: none, as
+    every edge of `supply` joins an even and an odd id."""
+    return theory.second_order_law(C.supply(spark, sf), 2.0, 0.5).withColumn("prob", F.round("prob", 9))
+
+
 @query("typed_law", f"{O.with_(O.GRAPHS['commerce'])} SELECT src AS cur, dst, round(1.0::DOUBLE / count(*) OVER (PARTITION BY src), 9) AS prob FROM edges WHERE etype = 2")
 def typed_law(spark, sf):
     return theory.typed_law(C.commerce(spark, sf), 2).withColumn("prob", F.round("prob", 9))

@@ -5,7 +5,7 @@ from sparkwalk.operators import baselines, cost, theory, uses
 from sparkwalk.operators import walks as W
 from sparkwalk.plans import graph as G
 from sparkwalk.plans import spec as S
-from sparkwalk.workloads import common_neighbour_spec, third_order_spec, toy_graph
+from sparkwalk.workloads import QUERIES, common_neighbour_spec, third_order_spec, toy_graph
 
 
 def build(spark, pairs, directed=False, types=None, vertices=None):
@@ -122,3 +122,24 @@ def test_too_large_to_broadcast(spark, monkeypatch):
     assert W.choose_mode(g, W.kernel_plan(S.uniform(3), 1)) == "shuffle"
     with pytest.raises(ValueError):
         W.pack(g)
+
+
+def test_second_order_law_of_all_states(spark):
+    """By brute force over the edges of the smallest table; an empty law fails."""
+    import duckdb
+
+    pairs = duckdb.sql("SELECT DISTINCT 2 * l_partkey, 2 * l_suppkey + 1 FROM '/root/testdata/sf0.001/lineitem.parquet'").fetchall()
+    near: dict = {}
+    for a, b in pairs:
+        near.setdefault(a, set()).add(b)
+        near.setdefault(b, set()).add(a)
+    want = {}
+    for prev, around in near.items():
+        for cur in around:
+            bars = {dst: 0.5 if dst == prev else 1.0 if dst in around else 2.0 for dst in near[cur]}
+            mass = sum(bars.values())
+            want |= {(prev, cur, dst): round(bar / mass, 9) for dst, bar in bars.items()}
+    law = QUERIES["second_order_law_all_states"](spark, "/root/testdata/sf0.001").toArrow().to_pydict()
+    got = dict(zip(zip(law["prev"], law["cur"], law["dst"], strict=True), law["prob"], strict=True))
+    assert len(law["prob"]) == len(want) > 0 and got.keys() == want.keys()
+    assert all(abs(got[k] - p) < 2e-9 for k, p in want.items())
