@@ -30,6 +30,9 @@ WORDNET = r"""SELECT least(x.id, y.id) AS src, greatest(x.id, y.id) AS dst, coun
 WORDNET_PARTS = r"""ws AS (SELECT doc_id, unnest(wl) AS word, generate_subscripts(wl, 1) AS pos FROM (
     SELECT doc_id, regexp_extract_all(lower(text), '[a-z]+') AS wl FROM documents WHERE n_chars < 4000)),
   rk AS (SELECT word, row_number() OVER (ORDER BY word) - 1 AS id FROM (SELECT DISTINCT word FROM ws)), """
+WORDNET_PARTS_WHOLE = r"""ws AS (SELECT doc_id, unnest(wl) AS word, generate_subscripts(wl, 1) AS pos FROM (
+    SELECT doc_id, regexp_extract_all(lower(text), '[a-z]+') AS wl FROM documents)),
+  rk AS (SELECT word, row_number() OVER (ORDER BY word) - 1 AS id FROM (SELECT DISTINCT word FROM ws)), """
 
 GRAPHS = {
     "supply": undirected(SUPPLY.format(w="sum(l_quantity)::BIGINT")),
@@ -37,6 +40,7 @@ GRAPHS = {
     "retail": undirected(COPURCHASE + " UNION ALL " + SUPPLY.format(w="count(*)::BIGINT")),
     "commerce": undirected(COMMERCE),
     "wordnet": WORDNET_PARTS + undirected(WORDNET),
+    "wordnet_whole": WORDNET_PARTS_WHOLE + undirected(WORDNET),
     "sessions": """edges AS (SELECT user_id AS src, nxt AS dst, count(*)::BIGINT AS w, 0 AS etype FROM (
         SELECT user_id, lead(user_id) OVER (ORDER BY ts, event_id) AS nxt FROM events) WHERE nxt IS NOT NULL AND nxt <> user_id GROUP BY 1, 2)""",
     "hyperlinks": """lk AS (SELECT page_id, unnest(regexp_extract_all(html, 'href="([^"]*)"', 1)) AS href FROM pages),

@@ -61,7 +61,8 @@ def moves_of(result: W.WalkResult) -> DataFrame:
 
 # --- Graphs, slots, samplers ---------------------------------------------------------------
 
-BUILDERS = {"supply": C.supply, "copurchase": C.copurchase, "retail": C.retail, "commerce": C.commerce, "wordnet": C.wordnet, "sessions": C.sessions, "hyperlinks": C.hyperlinks, "turns": C.turns}
+SHORT = 4000  # characters; the SQL of graph_stats_wordnet and overhead_by_truncation leaves out longer documents
+BUILDERS = {"supply": C.supply, "copurchase": C.copurchase, "retail": C.retail, "commerce": C.commerce, "wordnet": lambda s, d: C.wordnet(s, d, below=SHORT), "wordnet_whole": C.wordnet, "sessions": C.sessions, "hyperlinks": C.hyperlinks, "turns": C.turns}
 for _name, _build in BUILDERS.items():
     query(f"graph_stats_{_name}", O.degree_stats_sql(_name))(lambda s, d, b=_build: G.degree_stats(b(s, d)))
 query("graph_stats_similar")(lambda s, d: G.degree_stats(C.similar(s, d)))
@@ -393,7 +394,16 @@ BOUNDS = (25, 100, 400)
 
 @query("overhead_by_truncation", overhead_sql([(b, truncated_sql(b)) for b in BOUNDS], "bound", 2))
 def overhead_by_truncation(spark, sf):
-    return overhead([(b, C.wordnet(spark, sf, b)) for b in BOUNDS], "bound", 2)
+    return overhead([(b, C.wordnet(spark, sf, b, below=SHORT)) for b in BOUNDS], "bound", 2)
+
+
+WHOLE_BOUNDS = (25, 100, 400, 1600, 6400)
+
+
+@query("overhead_by_truncation_whole")
+def overhead_by_truncation_whole(spark, sf):
+    """The whole sweep over the words of all documents."""
+    return overhead([(b, C.wordnet(spark, sf, b)) for b in WHOLE_BOUNDS], "bound", 2)
 
 
 # --- Laws -----------------------------------------------------------------------------------
