@@ -1,9 +1,10 @@
 """Scoring texts with an n-gram model whose trie is cut in shards that no machine holds whole.
 
-A closed vocabulary of the most frequent words has ids; every other word is of one class,
-RARE, and within it has its own exact count. Word pairs, counted over all training texts, make
-the tries: absolute discounting over the unigrams. Texts send their pairs to the shards (with
-counts already packed by block of texts) and get sums back.
+Every word of the training texts is itself, as context and as continuation: the most frequent
+go by a code of 16 bits, the others by their hash. Codes save bytes and decide nothing. Word
+pairs, counted over all training texts, make the tries: absolute discounting over the unigrams.
+Texts send their pairs to the shards of the contexts; what there is for a rare next word goes on
+to the shard that has its count, and sums by block of texts come back.
 """
 
 from __future__ import annotations
@@ -22,8 +23,8 @@ from sparkwalk.llm.ngram_trie import NgramTrie
 from sparkwalk.llm.textkernel import mix64, text_chunks, word_hashes
 
 FREQUENT = 65_532
-RARE, START, END = FREQUENT, FREQUENT + 1, FREQUENT + 2
-WIDTH = 1 << 16
+RARE, START, END = FREQUENT, FREQUENT + 1, FREQUENT + 2  # RARE: the code of a word that goes by its hash
+WIDTH = 1 << 16  # names below are codes, all others hashes
 DISCOUNT = 0.75
 HOT_BACKOFF = 0.05
 TOKENS_PER_SHARD = 32_000_000
@@ -41,51 +42,45 @@ class Vocabulary:
     ends: int
     tokens: int
     types: int
-    rare_tokens: int
-    rare_types: int
     n_shards: int
 
-    def ids(self, words: np.ndarray) -> np.ndarray:
+    def names(self, words: np.ndarray) -> np.ndarray:
+        """The code of a frequent word, the hash of any other."""
         if not len(self.hashes):
-            return np.full(len(words), RARE, dtype=np.int64)
+            return words
         at = np.minimum(np.searchsorted(self.hashes, words), len(self.hashes) - 1)
-        return np.where(self.hashes[at] == words, at, RARE)
+        return np.where(self.hashes[at] == words, at.astype(np.uint64), words)
 
-    def unigram_log10(self) -> np.ndarray:
-        """By id; half a count more for each id, so that none is impossible."""
-        counts = np.zeros(WIDTH)
+    def unigram(self, counts: np.ndarray) -> np.ndarray:
+        """P(word) by training count; half a count more for each type and for the one unknown word."""
+        return (counts + 0.5) / (self.tokens + 0.5 * (self.types + 1))
+
+    def code_counts(self) -> np.ndarray:
+        counts = np.zeros(WIDTH, dtype=np.int64)
         counts[: len(self.counts)] = self.counts
-        counts[[RARE, END]] = self.rare_tokens, self.ends
-        valid = np.zeros(WIDTH, dtype=bool)
-        valid[: len(self.counts)] = valid[[RARE, END]] = True
-        total = counts.sum() + 0.5 * valid.sum()
-        return np.where(valid, np.log10((counts + 0.5) / total), 0.0)
+        counts[END] = self.ends
+        return counts
 
     def context_counts(self) -> np.ndarray:
-        """How often each id precedes a token: as often as it occurs, the start once a text."""
+        """How often each code precedes a token: as often as it occurs, the start once a text."""
         counts = np.zeros(WIDTH, dtype=np.int64)
         counts[: len(self.counts)] = self.counts
-        counts[[RARE, START]] = self.rare_tokens, self.ends
+        counts[START] = self.ends
         return counts
 
     def hot(self) -> np.ndarray:
         """Contexts with over a quarter of a shard's share: they are spread by the next word."""
         return self.context_counts() > self.tokens / (4 * self.n_shards)
 
-    def shards(self, pairs: np.ndarray) -> np.ndarray:
-        first = pairs >> np.uint32(16)
-        key = np.where(self.hot()[first], pairs, first).astype(np.uint64)
-        return (mix64(key + np.uint64(1)) % np.uint64(self.n_shards)).astype(np.int64)
+    def shards(self, first: np.ndarray, second: np.ndarray) -> np.ndarray:
+        code = np.minimum(first, np.uint64(WIDTH - 1)).astype(np.int64)
+        spread = self.hot()[code] & (first < WIDTH)
+        key = first.copy()
+        key[spread] = mix64(first[spread] + np.uint64(1)) ^ second[spread]
+        return self.word_shards(key + np.uint64(1))
 
     def word_shards(self, words: np.ndarray) -> np.ndarray:
-        return (mix64(words) % np.uint64(self.n_shards)).astype(np.int64)
-
-    def rare_log10(self, counts: np.ndarray) -> np.ndarray:
-        """log10 P(word | RARE) by training count; count 0 is the one unknown word."""
-        if not self.rare_tokens:
-            return np.zeros(len(counts))
-        known = np.log10(np.maximum(counts - DISCOUNT, 1e-9) / self.rare_tokens)
-        return np.where(counts > 0, known, np.log10(DISCOUNT * self.rare_types / self.rare_tokens))
+        return (mix64(words) % np.uint64(self.n_shards)).astype(np.uint16 if self.n_shards <= 1 << 16 else np.int64)
 
 
 def count_words(train: DataFrame) -> DataFrame:
@@ -128,108 +123,148 @@ def learn_vocabulary(words: DataFrame, n_shards: int | None = None, frequent: in
     top = columns_of(real.filter(F.col("n") >= least))
     h = top["word"].view(np.uint64)
     order = np.argsort(h)
-    rare = [v for c, v in tally.items() if c < least]
     tokens = sum(s for _, s in tally.values()) + ends
     shards = n_shards or max(2 * shuffle_partitions(words.sparkSession), -(-tokens // TOKENS_PER_SHARD))
-    return Vocabulary(h[order], top["n"][order], int(ends), int(tokens), sum(k for k, _ in tally.values()) + (ends > 0), int(sum(s for _, s in rare)), int(sum(k for k, _ in rare)), int(shards))
+    return Vocabulary(h[order], top["n"][order], int(ends), int(tokens), int(sum(k for k, _ in tally.values()) + (ends > 0)), int(shards))
 
 
-def _pairs(ids: np.ndarray, word_at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Packed (before, token) of every token of the texts, each with its end, and the text of each."""
+def _pairs(names: np.ndarray, word_at: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The name before and the name of every token of the texts, each with its end, and its text."""
     n = np.diff(word_at)
     out_at = word_at + np.arange(len(word_at))  # one more token a text
-    tokens = np.full(len(ids) + len(n), END, dtype=np.uint32)
+    tokens = np.full(len(names) + len(n), END, dtype=np.uint64)
     text = np.repeat(np.arange(len(n)), n + 1)
-    tokens[np.arange(len(ids)) + np.repeat(np.arange(len(n)), n)] = ids
+    tokens[np.arange(len(names)) + np.repeat(np.arange(len(n)), n)] = names
     before = np.empty_like(tokens)
     before[1:] = tokens[:-1]
     before[out_at[:-1]] = START
-    return (before << np.uint32(16)) | tokens, text
+    return before, tokens, text
+
+
+def _numbered(names: np.ndarray, rare: np.ndarray) -> np.ndarray:
+    """Codes as they are, hashes by their place in `rare`; those it lacks by the number after all."""
+    out, big = names.astype(np.int64), names >= WIDTH
+    if big.any():
+        own = names[big]
+        at = np.searchsorted(rare, own)
+        held = rare[np.minimum(at, len(rare) - 1)] == own if len(rare) else np.zeros(len(own), dtype=bool)
+        out[big] = WIDTH + np.where(held, at, len(rare))
+    return out
+
+
+def _named(numbers: np.ndarray, rare: np.ndarray) -> np.ndarray:
+    out, big = numbers.astype(np.uint64), numbers >= WIDTH
+    out[big] = rare[numbers[big] - WIDTH]
+    return out
+
+
+def _summed(pieces: list[tuple[np.ndarray, np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(first, second, count) pieces as the rare words among them, sorted packed pairs of numbers, counts."""
+    first, second, counts = (np.concatenate([x[i] for x in pieces]) for i in range(3))
+    rare = np.unique(np.concatenate([x[x >= WIDTH] for x in (first, second)]))
+    packed = (_numbered(first, rare) << 32) | _numbered(second, rare)
+    order = np.argsort(packed, kind="stable")
+    packed, counts = packed[order], counts[order].astype(np.int64)
+    at = np.flatnonzero(np.concatenate([[True], packed[1:] != packed[:-1]]))
+    return rare, packed[at], np.add.reduceat(counts, at)
+
+
+def _unpacked(rare: np.ndarray, packed: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    return _named(packed >> 32, rare), _named(packed & 0xFFFFFFFF, rare)
+
+
+def _cells(first: np.ndarray, second: np.ndarray, cuts: np.ndarray) -> Iterator[tuple[int, slice, bytes, bytes]]:
+    """For each stretch between `cuts` that has pairs: codes of both words, then the hashes of rare ones."""
+    rare1, rare2 = first >= WIDTH, second >= WIDTH
+    code1, code2 = (np.where(r, RARE, x).astype(np.uint16) for r, x in ((rare1, first), (rare2, second)))
+    at1, at2 = (np.concatenate([[0], np.cumsum(r)])[cuts] for r in (rare1, rare2))
+    hash1, hash2 = first[rare1], second[rare2]
+    for s in np.flatnonzero(np.diff(cuts)).tolist():
+        own = slice(int(cuts[s]), int(cuts[s + 1]))
+        yield s, own, code1[own].tobytes() + code2[own].tobytes(), hash1[at1[s] : at1[s + 1]].tobytes() + hash2[at2[s] : at2[s + 1]].tobytes()
+
+
+def _pairs_of(codes: bytes, hashes: bytes) -> tuple[np.ndarray, np.ndarray]:
+    both = np.frombuffer(codes, dtype=np.uint16)
+    names = both.astype(np.uint64)
+    names[both == RARE] = np.frombuffer(hashes, dtype=np.uint64)
+    return names[: len(names) // 2], names[len(names) // 2 :]
 
 
 def count_pairs(train: DataFrame, vocab: Vocabulary) -> DataFrame:
-    """(shard, pairs, counts): sorted packed pairs of a block of texts with their counts."""
+    """(shard, codes, hashes, counts): distinct pairs of a block of texts with their counts."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[np.ndarray] = []
+        held: list[tuple] = []
         size = 0
 
         def dealt() -> pa.RecordBatch:
-            pairs, n = np.unique(np.concatenate(held), return_counts=True)
-            shard = vocab.shards(pairs)
+            rare, packed, n = _summed(held)
+            first, second = _unpacked(rare, packed)
+            shard = vocab.shards(first, second)
             order = np.argsort(shard, kind="stable")
             cuts = np.searchsorted(shard[order], np.arange(vocab.n_shards + 1))
-            pairs, n = pairs[order], np.minimum(n[order], (1 << 32) - 1).astype(np.uint32)
-            used = np.flatnonzero(np.diff(cuts))
-            cells = [[x[cuts[s] : cuts[s + 1]].tobytes() for s in used] for x in (pairs, n)]
-            return pa.RecordBatch.from_arrays([pa.array(used, pa.int32()), *(pa.array(c, pa.binary()) for c in cells)], ["shard", "pairs", "counts"])
+            n = np.minimum(n[order], (1 << 32) - 1).astype(np.uint32)
+            rows = [(s, codes, hashes, n[own].tobytes()) for s, own, codes, hashes in _cells(first[order], second[order], cuts)]
+            return pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], t) for i, t in enumerate((pa.int32(), *[pa.binary()] * 3))], ["shard", "codes", "hashes", "counts"])
 
         for batch in batches:
             for _, _, data, offsets in text_chunks(batch.column("text")):
                 words, word_at = word_hashes(data, offsets)
-                pairs, _ = _pairs(vocab.ids(words), word_at)
-                held.append(pairs)
-                size += len(pairs)
+                first, second, _ = _pairs(vocab.names(words), word_at)
+                held.append((first, second, np.ones(len(first), dtype=np.uint8)))
+                size += len(first)
                 if size > BLOCK_TOKENS:
                     yield dealt()
                     held, size = [], 0
         if held:
             yield dealt()
 
-    return train.select("text").mapInArrow(run, "shard int, pairs binary, counts binary")
-
-
-def _summed(pairs: list[np.ndarray], counts: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
-    p, c = np.concatenate(pairs), np.concatenate(counts).astype(np.int64)
-    order = np.argsort(p, kind="stable")
-    p, c = p[order], c[order]
-    first = np.flatnonzero(np.concatenate([[True], p[1:] != p[:-1]]))
-    return p[first], np.add.reduceat(c, first)
+    return train.select("text").mapInArrow(run, "shard int, codes binary, hashes binary, counts binary")
 
 
-def shard_trie(pairs: np.ndarray, counts: np.ndarray, vocab: Vocabulary) -> bytes:
-    """The trie of one shard: contexts with their backoff, pairs with P(word | context). A
-    context's own counts are discounted, unless it is spread over shards: it then keeps a
-    fixed share for the unigrams."""
-    first = (pairs >> np.uint32(16)).astype(np.int64)
-    second = (pairs & np.uint32(0xFFFF)).astype(np.int64)
+def shard_trie(rare: np.ndarray, pairs: np.ndarray, counts: np.ndarray, vocab: Vocabulary) -> bytes:
+    """The trie of one shard over the codes and its own rare words: contexts with the share they
+    leave to the unigrams, pairs with their discounted share. A context that is spread over
+    shards keeps a fixed share for the unigrams."""
+    first, second = pairs >> 32, pairs & 0xFFFFFFFF
     contexts, at, kinds = np.unique(first, return_index=True, return_counts=True)
     which = np.repeat(np.arange(len(contexts)), kinds)
     total = np.add.reduceat(counts, at).astype(np.float64)
-    hot = vocab.hot()[contexts]
-    total = np.where(hot, vocab.context_counts()[contexts], total)
+    code = np.minimum(contexts, WIDTH - 1)
+    hot = vocab.hot()[code]
+    total = np.where(hot, vocab.context_counts()[code], total)
     spare = np.where(hot, HOT_BACKOFF, DISCOUNT * kinds / total)
     own = np.where(hot[which], (1 - HOT_BACKOFF) * counts, counts - DISCOUNT) / total[which]
-    prob = own + spare[which] * 10.0 ** vocab.unigram_log10()[second]
-    none = np.zeros(len(contexts))
-    return NgramTrie.build([(contexts, none, np.log10(spare)), (which * WIDTH + second, np.log10(prob), np.zeros(len(pairs)))], WIDTH)
+    none, width = np.zeros(len(contexts)), WIDTH + len(rare)
+    return NgramTrie.build([(contexts, none, np.log10(spare)), (which * width + second, np.log10(own), np.zeros(len(pairs)))], width)
 
 
 def build_tries(counted: DataFrame, vocab: Vocabulary) -> DataFrame:
-    """(shard, trie): rows of a shard come together and are summed in turn."""
+    """(shard, trie, words): rows of a shard come together and are summed in turn."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        shard, pairs, counts, held = None, [], [], 0
+        shard, pieces, held = None, [], 0
 
         def built() -> pa.RecordBatch:
-            return pa.RecordBatch.from_arrays([pa.array([shard], pa.int32()), pa.array([shard_trie(*_summed(pairs, counts), vocab)], pa.binary())], ["shard", "trie"])
+            rare, pairs, counts = _summed(pieces)
+            return pa.RecordBatch.from_arrays([pa.array([shard], pa.int32()), *(pa.array([x], pa.binary()) for x in (shard_trie(rare, pairs, counts, vocab), rare.tobytes()))], ["shard", "trie", "words"])
 
         for batch in batches:
-            for s, p, c in zip(*(batch.column(k).to_pylist() for k in ("shard", "pairs", "counts")), strict=True):
+            for s, codes, hashes, n in zip(*(batch.column(k).to_pylist() for k in ("shard", "codes", "hashes", "counts")), strict=True):
                 if s != shard:
                     if shard is not None:
                         yield built()
-                    shard, pairs, counts, held = s, [], [], 0
-                pairs.append(np.frombuffer(p, dtype=np.uint32))
-                counts.append(np.frombuffer(c, dtype=np.uint32))
-                held += len(pairs[-1])
-                if held > SWEEP and len(pairs) > 1:
-                    p1, c1 = _summed(pairs, counts)
-                    pairs, counts, held = [p1], [c1], 0
+                    shard, pieces, held = s, [], 0
+                pieces.append((*_pairs_of(codes, hashes), np.frombuffer(n, dtype=np.uint32)))
+                held += len(pieces[-1][0])
+                if held > SWEEP and len(pieces) > 1:
+                    rare, pairs, counts = _summed(pieces)
+                    pieces, held = [(*_unpacked(rare, pairs), counts)], 0
         if shard is not None:
             yield built()
 
-    return counted.repartition(vocab.n_shards, "shard").sortWithinPartitions("shard").mapInArrow(run, "shard int, trie binary")
+    return counted.repartition(vocab.n_shards, "shard").sortWithinPartitions("shard").mapInArrow(run, "shard int, trie binary, words binary")
 
 
 def rare_tables(words: DataFrame, vocab: Vocabulary) -> DataFrame:
@@ -251,7 +286,7 @@ def rare_tables(words: DataFrame, vocab: Vocabulary) -> DataFrame:
 
 
 REQUEST = "shard int, kind int, block long, a binary, b binary, c binary, d binary"
-TRIE, RARE_WORDS, ASKED, LOCAL = 0, 1, 2, 3
+TRIE, RARE_WORDS, ASKED, SCORED, LOCAL = 0, 1, 2, 3, 4
 
 
 def _rows(rows: list[tuple]) -> pa.RecordBatch:
@@ -260,8 +295,8 @@ def _rows(rows: list[tuple]) -> pa.RecordBatch:
 
 
 def requests(docs: DataFrame, vocab: Vocabulary) -> DataFrame:
-    """For each block of texts: pairs and rare words by shard with the text of each, and the
-    block's own sums (kind LOCAL)."""
+    """For each block of texts: pairs by shard with the text of each, and the block's own sums
+    (kind LOCAL)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         task, block = TaskContext.get().partitionId(), 0
@@ -271,22 +306,12 @@ def requests(docs: DataFrame, vocab: Vocabulary) -> DataFrame:
 
         def sent() -> Iterator[pa.RecordBatch]:
             name = (task << 32) | block
-            pairs, pair_text, rare, rare_text, local = (np.concatenate([h[i] for h in held]) for i in range(5))
-            shard = vocab.shards(pairs)
-            order = np.lexsort((pairs, shard))
+            first, second, text, local = (np.concatenate([h[i] for h in held]) for i in range(4))
+            shard = vocab.shards(first, second)
+            order = np.argsort(shard, kind="stable")
             cuts = np.searchsorted(shard[order], np.arange(vocab.n_shards + 1))
-            pairs, pair_text = pairs[order], pair_text[order].astype(np.uint32)
-            rare_shard = vocab.word_shards(rare)
-            order = np.lexsort((rare, rare_shard))
-            rare_cuts = np.searchsorted(rare_shard[order], np.arange(vocab.n_shards + 1))
-            rare, rare_text = rare[order], rare_text[order].astype(np.uint32)
-            small = np.uint16 if texts <= 1 << 16 else np.uint32
-            pair_text, rare_text = pair_text.astype(small), rare_text.astype(small)
-            rows = []
-            for s in range(vocab.n_shards):
-                p, r = slice(cuts[s], cuts[s + 1]), slice(rare_cuts[s], rare_cuts[s + 1])
-                if p.stop > p.start or r.stop > r.start:
-                    rows.append((s, ASKED, name, pairs[p].tobytes(), pair_text[p].tobytes(), rare[r].tobytes(), rare_text[r].tobytes()))
+            text = text[order].astype(np.uint16 if texts <= 1 << 16 else np.uint32)
+            rows = [(s, ASKED, name, codes, text[own].tobytes(), hashes, b"") for s, own, codes, hashes in _cells(first[order], second[order], cuts)]
             rows.append((int(name % vocab.n_shards), LOCAL, name, local.tobytes(), b"", b"", b""))
             yield _rows(rows)
 
@@ -298,20 +323,20 @@ def requests(docs: DataFrame, vocab: Vocabulary) -> DataFrame:
             for at, end, data, offsets in text_chunks(batch.column("text")):
                 words, word_at = word_hashes(data, offsets)
                 n = np.diff(word_at)
-                found = vocab.ids(words)
-                pairs, text = _pairs(found, word_at)
+                names = vocab.names(words)
+                first, second, text = _pairs(names, word_at)
                 own = np.repeat(np.arange(end - at), n)
-                known = found != RARE
+                known = names < WIDTH
                 local = np.zeros(end - at, dtype=LOCAL_TYPE)
                 local["doc"], local["null"], local["out"] = doc[at:end], null[at:end], out[at:end]
                 local["tokens"] = n + 1
                 local["known"] = np.bincount(own[known], minlength=end - at) + (vocab.ends > 0)
                 if len(vocab.hashes):
-                    local["base"] = np.bincount(own[known], weights=log_c[found[known]], minlength=end - at)
+                    local["base"] = np.bincount(own[known], weights=log_c[names[known].astype(np.int64)], minlength=end - at)
                 local["base"] += np.log10(vocab.ends + 1.0)
-                held.append((pairs, text + texts, words[~known], own[~known] + texts, local))
+                held.append((first, second, text + texts, local))
                 texts += end - at
-                tokens += len(pairs)
+                tokens += len(first)
                 if tokens > BLOCK_TOKENS:
                     yield from sent()
                     block, held, texts, tokens = block + 1, [], 0, 0
@@ -322,53 +347,112 @@ def requests(docs: DataFrame, vocab: Vocabulary) -> DataFrame:
 
 
 LOCAL_TYPE = np.dtype([("doc", "<i8"), ("null", "?"), ("out", "?"), ("tokens", "<i8"), ("known", "<i8"), ("base", "<f8")])
+SCORE_TYPE = np.dtype([("text", "<u4"), ("score", "<f4")])
 REPLY_TYPE = np.dtype([("text", "<u4"), ("known", "<u4"), ("base", "<f8"), ("score", "<f4")])
 
 
+def _shares(trie: NgramTrie | None, first: np.ndarray, second: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
+    """For sorted pairs of numbers: the pair's own share, and what its context leaves to the unigrams."""
+    if trie is None:
+        return np.zeros(len(first)), np.ones(len(first))
+    log, held, backoff = trie.pair_logs(first, second)
+    return np.where(held & (second < width), 10.0**log, 0.0), 10.0**backoff
+
+
 def _answered(vocab: Vocabulary):
-    """Answers the requests of a shard, which follow its tables; block sums pass through."""
+    """Answers the requests of a shard, which follow its trie. Tokens that are frequent words
+    are scored; those that are not go on, with both shares, to the shard of the word."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        uni = vocab.unigram_log10()
-        shard, trie, words, counts = None, None, [], []
+        uni = vocab.unigram(vocab.code_counts())
+        shard, trie, rare = None, None, np.zeros(0, dtype=np.uint64)
         waiting: list[tuple] = []
         held = 0
 
         def replies() -> Iterator[pa.RecordBatch]:
-            pairs = np.concatenate([w[1] for w in waiting])
-            order = np.argsort(pairs, kind="stable")
-            distinct, which = np.unique(pairs[order], return_inverse=True)
-            first, second = (distinct >> np.uint32(16)).astype(np.int64), (distinct & np.uint32(0xFFFF)).astype(np.int64)
-            if trie is None:
-                log = uni[second]
-            else:
-                log, has, backoff = trie.pair_logs(first, second)
-                log = np.where(has, log, backoff + uni[second])
-            scores = np.empty(len(pairs))
-            scores[order] = log[which]
-            rare = np.concatenate([w[3] for w in waiting])
-            n = np.zeros(len(rare), dtype=np.int64)
-            if words:
-                table_ = np.concatenate(words)
-                sort = np.argsort(table_)
-                table_ = table_[sort]
-                at = np.minimum(np.searchsorted(table_, rare), len(table_) - 1)
-                n = np.where(table_[at] == rare, np.concatenate(counts)[sort][at], 0)
-            rare_log, base = vocab.rare_log10(n), np.log10(n + 1.0)
-            p = r = 0
-            rows = []
-            for name, own, text, own_rare, rare_text in waiting:
-                size = int(max(text.max(initial=0), rare_text.max(initial=0))) + 1
-                sums = np.zeros(size, dtype=REPLY_TYPE)
-                ps, rs = slice(p, p + len(own)), slice(r, r + len(own_rare))
-                p, r = ps.stop, rs.stop
-                sums["text"] = np.arange(size)
-                sums["score"] = np.bincount(text, weights=scores[ps], minlength=size) + np.bincount(rare_text, weights=rare_log[rs], minlength=size)
-                sums["base"] = np.bincount(rare_text, weights=base[rs], minlength=size)
-                sums["known"] = np.bincount(rare_text[n[rs] > 0], minlength=size)
-                touched = (np.bincount(text, minlength=size) + np.bincount(rare_text, minlength=size)) > 0
-                rows.append((name, 0, sums[touched].tobytes()))
-            yield _packed(rows)
+            first, second, text = (np.concatenate([w[i] for w in waiting]) for i in (1, 2, 3))
+            block = np.repeat(np.array([w[0] for w in waiting], dtype=np.int64), [len(w[1]) for w in waiting])
+            distinct, which = np.unique((_numbered(first, rare) << 32) | _numbered(second, rare), return_inverse=True)
+            own, spare = _shares(trie, distinct >> 32, distinct & 0xFFFFFFFF, WIDTH + len(rare))
+            code = np.minimum(distinct & 0xFFFFFFFF, WIDTH - 1)
+            scores = np.log10(own + spare * uni[code])[which]
+            far = second >= WIDTH
+            scores[far] = 0.0
+            rows, at = [], 0
+            for name, _, mine, own_text in waiting:
+                part = slice(at, at + len(mine))
+                at = part.stop
+                near = ~far[part]
+                texts = own_text[near]
+                sums = np.bincount(texts, weights=scores[part][near])
+                sums = np.rec.fromarrays([np.arange(len(sums)), sums], dtype=SCORE_TYPE)[np.bincount(texts) > 0]
+                rows.append((int(name % vocab.n_shards), SCORED, name, sums.tobytes(), b"", b"", b""))
+            words, block, text = second[far], block[far], text[far].astype(np.uint32)
+            own, spare = own[which[far]].astype(np.float32), spare[which[far]].astype(np.float32)
+            to = vocab.word_shards(words)
+            order = np.argsort(to, kind="stable")
+            cuts = np.searchsorted(to[order], np.arange(vocab.n_shards + 1))
+            words, block, text, own, spare = (x[order] for x in (words, block, text, own, spare))
+            for s in np.flatnonzero(np.diff(cuts)).tolist():
+                x = slice(int(cuts[s]), int(cuts[s + 1]))
+                rows.append((s, ASKED, -1, words[x].tobytes(), block[x].tobytes(), text[x].tobytes(), own[x].tobytes() + spare[x].tobytes()))
+            yield _rows(rows)
+
+        for batch in batches:
+            cols = [batch.column(c).to_pylist() for c in ("shard", "kind", "block", "a", "b", "c")]
+            passed = []
+            for s, kind, name, a, b, c in zip(*cols, strict=True):
+                if s != shard:
+                    if waiting:
+                        yield from replies()
+                    shard, trie, rare, waiting, held = s, None, np.zeros(0, dtype=np.uint64), [], 0
+                if kind == TRIE:
+                    trie, rare = NgramTrie.mapped(a), np.frombuffer(b, dtype=np.uint64)
+                elif kind == LOCAL:
+                    passed.append((s, LOCAL, name, a, b"", b"", b""))
+                else:
+                    first, second = _pairs_of(a, c)
+                    waiting.append((name, first, second, np.frombuffer(b, dtype=np.uint32 if len(b) == 4 * len(first) else np.uint16)))
+                    held += len(first)
+                    if held > SWEEP:
+                        yield from replies()
+                        waiting, held = [], 0
+            if passed:
+                yield _rows(passed)
+        if waiting:
+            yield from replies()
+
+    return run
+
+
+def _weighed(vocab: Vocabulary):
+    """Scores the rare words of a shard by their counts, which come first; all else passes through."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        shard, table_ = None, None
+        words, counts, waiting = [], [], []
+        held = 0
+
+        def replies() -> Iterator[pa.RecordBatch]:
+            nonlocal table_
+            if table_ is None and words:
+                own = np.concatenate(words)
+                order = np.argsort(own)
+                table_ = own[order], np.concatenate(counts)[order]
+            asked, block, text, own, spare = (np.concatenate([w[i] for w in waiting]) for i in range(5))
+            n = np.zeros(len(asked), dtype=np.int64)
+            if table_ is not None:
+                at = np.minimum(np.searchsorted(table_[0], asked), len(table_[0]) - 1)
+                n = np.where(table_[0][at] == asked, table_[1][at], 0)
+            names, which = np.unique(block, return_inverse=True)
+            keys, of = np.unique((which.astype(np.int64) << 32) | text, return_inverse=True)
+            sums = np.zeros(len(keys), dtype=REPLY_TYPE)
+            sums["text"] = keys & 0xFFFFFFFF
+            sums["known"] = np.bincount(of, weights=n > 0)
+            sums["base"] = np.bincount(of, weights=np.log10(n + 1.0))
+            sums["score"] = np.bincount(of, weights=np.log10(own + spare * vocab.unigram(n)))
+            cuts = np.searchsorted(keys >> 32, np.arange(len(names) + 1))
+            yield _packed([(int(b), 1, sums[cuts[i] : cuts[i + 1]].tobytes()) for i, b in enumerate(names)])
 
         for batch in batches:
             cols = [batch.column(c).to_pylist() for c in ("shard", "kind", "block", "a", "b", "c", "d")]
@@ -377,23 +461,19 @@ def _answered(vocab: Vocabulary):
                 if s != shard:
                     if waiting:
                         yield from replies()
-                    shard, trie, words, counts, waiting, held = s, None, [], [], [], 0
-                if kind == TRIE:
-                    trie = NgramTrie.mapped(a)
-                elif kind == RARE_WORDS:
+                    shard, table_, words, counts, waiting, held = s, None, [], [], [], 0
+                if kind == RARE_WORDS:
                     words.append(np.frombuffer(a, dtype=np.uint64))
                     counts.append(np.frombuffer(b, dtype=np.int64))
-                elif kind == LOCAL:
-                    passed.append((name, 1, a))
-                else:
-                    own, own_rare = np.frombuffer(a, dtype=np.uint32), np.frombuffer(c, dtype=np.uint64)
-                    wide = len(b) == 4 * len(own) if len(own) else len(d) == 4 * len(own_rare)
-                    kind_ = np.uint32 if wide else np.uint16
-                    waiting.append((name, own, np.frombuffer(b, dtype=kind_), own_rare, np.frombuffer(d, dtype=kind_)))
-                    held += len(own) + len(own_rare)
+                elif kind == ASKED:
+                    shares = np.frombuffer(d, dtype=np.float32).astype(np.float64)
+                    waiting.append((np.frombuffer(a, dtype=np.uint64), np.frombuffer(b, dtype=np.int64), np.frombuffer(c, dtype=np.uint32), shares[: len(shares) // 2], shares[len(shares) // 2 :]))
+                    held += len(waiting[-1][0])
                     if held > SWEEP:
                         yield from replies()
                         waiting, held = [], 0
+                else:
+                    passed.append((name, 2 if kind == LOCAL else 0, a))
             if passed:
                 yield _packed(passed)
         if waiting:
@@ -420,15 +500,16 @@ def _finished(vocab: Vocabulary):
 
         for batch in batches:
             for block, own, sums in zip(*(batch.column(c).to_pylist() for c in ("block", "own", "sums")), strict=True):
-                if own:
+                if own == 2:
                     if name is not None:
                         yield unpacked()
                     name, local = block, np.frombuffer(sums, dtype=LOCAL_TYPE).copy()
                     score = np.zeros(len(local))
                 else:
-                    got = np.frombuffer(sums, dtype=REPLY_TYPE)
-                    local["known"][got["text"]] += got["known"]
-                    local["base"][got["text"]] += got["base"]
+                    got = np.frombuffer(sums, dtype=REPLY_TYPE if own else SCORE_TYPE)
+                    if own:
+                        local["known"][got["text"]] += got["known"]
+                        local["base"][got["text"]] += got["base"]
                     score[got["text"]] += got["score"]
         if name is not None:
             yield unpacked()
@@ -449,7 +530,7 @@ def train_lm(train: DataFrame, n_shards: int | None = None, frequent: int = FREQ
     words = stage(count_words(train), "words")
     vocab = learn_vocabulary(words, n_shards, frequent)
     none = F.lit(None).cast("binary")
-    tries = build_tries(count_pairs(train, vocab), vocab).select("shard", F.lit(TRIE).alias("kind"), F.lit(-1).cast("long").alias("block"), F.col("trie").alias("a"), none.alias("b"), none.alias("c"), none.alias("d"))
+    tries = build_tries(count_pairs(train, vocab), vocab).select("shard", F.lit(TRIE).alias("kind"), F.lit(-1).cast("long").alias("block"), F.col("trie").alias("a"), F.col("words").alias("b"), none.alias("c"), none.alias("d"))
     rare = rare_tables(words, vocab).select("shard", F.lit(RARE_WORDS).alias("kind"), F.lit(-1).cast("long").alias("block"), F.col("words").alias("a"), F.col("counts").alias("b"), none.alias("c"), none.alias("d"))
     tables = stage(tries.union(rare), "lm")
     release(words)
@@ -466,8 +547,10 @@ def score_lm(docs: DataFrame, model: NgramModel) -> DataFrame:
     """
     vocab = model.vocab
     asked = requests(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "held_out", F.col("text").cast("string").alias("text")), vocab)
-    dealt = model.tables.union(asked).repartition(vocab.n_shards, "shard").sortWithinPartitions("shard", "kind", "block")
-    replies = dealt.mapInArrow(_answered(vocab), "block long, own int, sums binary")
+    dealt = model.tables.filter(F.col("kind") == TRIE).union(asked).repartition(vocab.n_shards, "shard").sortWithinPartitions("shard", "kind", "block")
+    answers = dealt.mapInArrow(_answered(vocab), REQUEST)
+    weighed = model.tables.filter(F.col("kind") == RARE_WORDS).union(answers).repartition(vocab.n_shards, "shard").sortWithinPartitions("shard", "kind", "block")
+    replies = weighed.mapInArrow(_weighed(vocab), "block long, own int, sums binary")
     back = replies.repartition(shuffle_partitions(docs.sparkSession), "block").sortWithinPartitions("block", F.desc("own"))
     return back.mapInArrow(_finished(vocab), "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
 

@@ -7,6 +7,7 @@ import zlib
 from collections import Counter, defaultdict
 
 import duckdb
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -73,6 +74,50 @@ def test_op4_base_is_exact_and_model_is_better(spark):
     assert sum(r["score"] for r in out) > sum(r["base_score"] for r in out)
 
 
+def lm_texts():
+    import random
+
+    rng = random.Random(4)
+    texts = [" ".join(f"w{min(int(rng.paretovariate(0.6)), 400)}" for _ in range(rng.randrange(30))) for _ in range(150)]
+    return [(i, t, i % 7 == 2) for i, t in enumerate(texts)]
+
+
+def pair_scores(rows) -> dict:
+    """Absolute discounting of all pairs over the unigrams, shares rounded as the tries hold them."""
+    from sparkwalk.llm.lm_scoring import DISCOUNT
+    from sparkwalk.llm.ngram_trie import quantise, restore
+
+    held = lambda x: float(10.0 ** restore(quantise(np.array([math.log10(x)])))[0])
+    line = lambda t: ["<s>", *words(t), "</s>"]
+    train = [line(t) for _, t, out in rows if not out]
+    one = Counter(w for x in train for w in x[1:])
+    two = Counter(p for x in train for p in zip(x, x[1:], strict=False))
+    total, kinds = Counter(), Counter()
+    for (a, _), n in two.items():
+        total[a] += n
+        kinds[a] += 1
+    uni = lambda w: (one[w] + 0.5) / (sum(one.values()) + 0.5 * (len(one) + 1))
+
+    def share(a, b):
+        own = held((two[a, b] - DISCOUNT) / total[a]) if two[a, b] else 0.0
+        return own + (held(DISCOUNT * kinds[a] / total[a]) if total[a] else 1.0) * uni(b)
+
+    return {i: sum(math.log10(share(*p)) for p in zip(line(t), line(t)[1:], strict=False)) for i, t, _ in rows}
+
+
+@pytest.mark.parametrize("frequent", [0])
+def test_op4_counts_pairs_of_all_words(spark, frequent):
+    """However few words have codes, every pair is counted as itself. One shard: no context is spread."""
+    from sparkwalk.llm import lm_scoring
+
+    rows = lm_texts()
+    docs = spark.createDataFrame(rows, "doc_id long, text string, held_out boolean").repartition(3)
+    model = lm_scoring.train_lm(docs.filter("not held_out"), n_shards=1, frequent=frequent)
+    got = {r["doc_id"]: r["score"] for r in lm_scoring.score_lm(docs, model).collect()}
+    want = pair_scores(rows)
+    assert got.keys() == want.keys() and all(abs(got[i] - want[i]) < 1e-4 * (1 + abs(want[i])) for i in want)
+
+
 def test_op5_held_out_accuracy(spark):
     lang = {i: x for i, _, x, _ in documents()}
     out = [r for r in QUERIES["op5_language_id"](spark, SF).collect() if r["held_out"]]
