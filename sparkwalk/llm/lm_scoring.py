@@ -10,7 +10,7 @@ to the shard that has its count, and sums by block of texts come back.
 from __future__ import annotations
 
 from collections.abc import Iterator
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
@@ -19,14 +19,13 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from sparkwalk.llm.common import columns_of, id_remainder, release, shuffle_partitions, stage, table
-from sparkwalk.llm.ngram_trie import NgramTrie
+from sparkwalk.llm.ngram_trie import NgramTrie, quantise, restore
 from sparkwalk.llm.textkernel import mix64, text_chunks, word_hashes
 
 FREQUENT = 65_532
 RARE, START, END = FREQUENT, FREQUENT + 1, FREQUENT + 2  # RARE: the code of a word that goes by its hash
 WIDTH = 1 << 16  # names below are codes, all others hashes
 DISCOUNT = 0.75
-HOT_BACKOFF = 0.05
 TOKENS_PER_SHARD = 32_000_000
 BLOCK_TOKENS = 2_000_000
 SWEEP = 4_000_000
@@ -43,6 +42,7 @@ class Vocabulary:
     tokens: int
     types: int
     n_shards: int
+    kinds: dict[int, int] = field(default_factory=dict)  # distinct next words of each spread context
 
     def names(self, words: np.ndarray) -> np.ndarray:
         """The code of a frequent word, the hash of any other."""
@@ -72,6 +72,14 @@ class Vocabulary:
         """Contexts with over a quarter of a shard's share: they are spread by the next word."""
         return self.context_counts() > self.tokens / (4 * self.n_shards)
 
+    def spread_spares(self) -> tuple[np.ndarray, np.ndarray]:
+        """By code: whether the context is spread, and what it leaves to the unigrams, rounded as in a trie."""
+        spare = np.ones(WIDTH)
+        code = np.array(sorted(self.kinds), dtype=np.int64)
+        kinds = np.array([self.kinds[c] for c in code.tolist()], dtype=np.float64)
+        spare[code] = 10.0 ** restore(quantise(np.log10(DISCOUNT * kinds / self.context_counts()[code])))
+        return self.hot(), spare
+
     def shards(self, first: np.ndarray, second: np.ndarray) -> np.ndarray:
         code = np.minimum(first, np.uint64(WIDTH - 1)).astype(np.int64)
         spread = self.hot()[code] & (first < WIDTH)
@@ -223,32 +231,33 @@ def count_pairs(train: DataFrame, vocab: Vocabulary) -> DataFrame:
     return train.select("text").mapInArrow(run, "shard int, codes binary, hashes binary, counts binary")
 
 
-def shard_trie(rare: np.ndarray, pairs: np.ndarray, counts: np.ndarray, vocab: Vocabulary) -> bytes:
+def shard_trie(rare: np.ndarray, pairs: np.ndarray, counts: np.ndarray, vocab: Vocabulary) -> tuple[bytes, np.ndarray, np.ndarray]:
     """The trie of one shard over the codes and its own rare words: contexts with the share they
-    leave to the unigrams, pairs with their discounted share. A context that is spread over
-    shards keeps a fixed share for the unigrams."""
+    leave to the unigrams, pairs with their discounted share. Also the contexts that are spread
+    over shards with their distinct next words here; their sums over all shards say what those
+    contexts leave, not the trie."""
     first, second = pairs >> 32, pairs & 0xFFFFFFFF
     contexts, at, kinds = np.unique(first, return_index=True, return_counts=True)
     which = np.repeat(np.arange(len(contexts)), kinds)
-    total = np.add.reduceat(counts, at).astype(np.float64)
     code = np.minimum(contexts, WIDTH - 1)
     hot = vocab.hot()[code]
-    total = np.where(hot, vocab.context_counts()[code], total)
-    spare = np.where(hot, HOT_BACKOFF, DISCOUNT * kinds / total)
-    own = np.where(hot[which], (1 - HOT_BACKOFF) * counts, counts - DISCOUNT) / total[which]
+    total = np.where(hot, vocab.context_counts()[code], np.add.reduceat(counts, at)).astype(np.float64)
     none, width = np.zeros(len(contexts)), WIDTH + len(rare)
-    return NgramTrie.build([(contexts, none, np.log10(spare)), (which * width + second, np.log10(own), np.zeros(len(pairs)))], width)
+    trie = NgramTrie.build([(contexts, none, np.log10(DISCOUNT * kinds / total)), (which * width + second, np.log10((counts - DISCOUNT) / total[which]), np.zeros(len(pairs)))], width)
+    return trie, contexts[hot], kinds[hot]
 
 
 def build_tries(counted: DataFrame, vocab: Vocabulary) -> DataFrame:
-    """(shard, trie, words): rows of a shard come together and are summed in turn."""
+    """(shard, trie, words, spread, kinds): rows of a shard come together and are summed in turn."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shard, pieces, held = None, [], 0
 
         def built() -> pa.RecordBatch:
             rare, pairs, counts = _summed(pieces)
-            return pa.RecordBatch.from_arrays([pa.array([shard], pa.int32()), *(pa.array([x], pa.binary()) for x in (shard_trie(rare, pairs, counts, vocab), rare.tobytes()))], ["shard", "trie", "words"])
+            trie, spread, kinds = shard_trie(rare, pairs, counts, vocab)
+            cells = trie, *(x.tobytes() for x in (rare, spread.astype(np.int64), kinds.astype(np.int64)))
+            return pa.RecordBatch.from_arrays([pa.array([shard], pa.int32()), *(pa.array([x], pa.binary()) for x in cells)], ["shard", "trie", "words", "spread", "kinds"])
 
         for batch in batches:
             for s, codes, hashes, n in zip(*(batch.column(k).to_pylist() for k in ("shard", "codes", "hashes", "counts")), strict=True):
@@ -264,7 +273,20 @@ def build_tries(counted: DataFrame, vocab: Vocabulary) -> DataFrame:
         if shard is not None:
             yield built()
 
-    return counted.repartition(vocab.n_shards, "shard").sortWithinPartitions("shard").mapInArrow(run, "shard int, trie binary, words binary")
+    return counted.repartition(vocab.n_shards, "shard").sortWithinPartitions("shard").mapInArrow(run, "shard int, trie binary, words binary, spread binary, kinds binary")
+
+
+def spread_kinds(tables: DataFrame) -> dict[int, int]:
+    """Distinct next words of each spread context over all shards; at most four contexts a shard."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            cells = [np.concatenate([np.frombuffer(x, dtype=np.int64) for x in batch.column(c).to_pylist()]) for c in ("c", "d")] if batch.num_rows else [np.zeros(0, dtype=np.int64)] * 2
+            yield pa.RecordBatch.from_arrays([pa.array(x) for x in cells], ["code", "kinds"])
+
+    parts = tables.filter(F.col("kind") == TRIE).select("c", "d").mapInArrow(run, "code long, kinds long")
+    got = columns_of(parts.groupBy("code").agg(F.sum("kinds").alias("kinds")))
+    return dict(zip(got["code"].tolist(), got["kinds"].tolist(), strict=True))
 
 
 def rare_tables(words: DataFrame, vocab: Vocabulary) -> DataFrame:
@@ -365,6 +387,7 @@ def _answered(vocab: Vocabulary):
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         uni = vocab.unigram(vocab.code_counts())
+        spread, spares = vocab.spread_spares()
         shard, trie, rare = None, None, np.zeros(0, dtype=np.uint64)
         waiting: list[tuple] = []
         held = 0
@@ -374,7 +397,8 @@ def _answered(vocab: Vocabulary):
             block = np.repeat(np.array([w[0] for w in waiting], dtype=np.int64), [len(w[1]) for w in waiting])
             distinct, which = np.unique((_numbered(first, rare) << 32) | _numbered(second, rare), return_inverse=True)
             own, spare = _shares(trie, distinct >> 32, distinct & 0xFFFFFFFF, WIDTH + len(rare))
-            code = np.minimum(distinct & 0xFFFFFFFF, WIDTH - 1)
+            context, code = (np.minimum(x, WIDTH - 1) for x in (distinct >> 32, distinct & 0xFFFFFFFF))
+            spare = np.where(spread[context], spares[context], spare)
             scores = np.log10(own + spare * uni[code])[which]
             far = second >= WIDTH
             scores[far] = 0.0
@@ -530,10 +554,11 @@ def train_lm(train: DataFrame, n_shards: int | None = None, frequent: int = FREQ
     words = stage(count_words(train), "words")
     vocab = learn_vocabulary(words, n_shards, frequent)
     none = F.lit(None).cast("binary")
-    tries = build_tries(count_pairs(train, vocab), vocab).select("shard", F.lit(TRIE).alias("kind"), F.lit(-1).cast("long").alias("block"), F.col("trie").alias("a"), F.col("words").alias("b"), none.alias("c"), none.alias("d"))
+    tries = build_tries(count_pairs(train, vocab), vocab).select("shard", F.lit(TRIE).alias("kind"), F.lit(-1).cast("long").alias("block"), F.col("trie").alias("a"), F.col("words").alias("b"), F.col("spread").alias("c"), F.col("kinds").alias("d"))
     rare = rare_tables(words, vocab).select("shard", F.lit(RARE_WORDS).alias("kind"), F.lit(-1).cast("long").alias("block"), F.col("words").alias("a"), F.col("counts").alias("b"), none.alias("c"), none.alias("d"))
     tables = stage(tries.union(rare), "lm")
     release(words)
+    vocab.kinds = spread_kinds(tables)
     return NgramModel(vocab, tables)
 
 

@@ -118,6 +118,20 @@ def test_op4_counts_pairs_of_all_words(spark, frequent):
     assert got.keys() == want.keys() and all(abs(got[i] - want[i]) < 1e-4 * (1 + abs(want[i])) for i in want)
 
 
+@pytest.mark.parametrize("n_shards,frequent", [(1, 5), (6, 0), (6, 65_532), (40, 65_532)])
+def test_op4_smooths_spread_contexts_alike(spark, n_shards, frequent):
+    """The number of shards decides which contexts are spread, and no score."""
+    from sparkwalk.llm import lm_scoring
+
+    rows = lm_texts()
+    docs = spark.createDataFrame(rows, "doc_id long, text string, held_out boolean").repartition(3)
+    model = lm_scoring.train_lm(docs.filter("not held_out"), n_shards=n_shards, frequent=frequent)
+    assert model.vocab.hot().any()
+    got = {r["doc_id"]: r["score"] for r in lm_scoring.score_lm(docs, model).collect()}
+    want = pair_scores(rows)
+    assert all(abs(got[i] - want[i]) < 1e-4 * (1 + abs(want[i])) for i in want)
+
+
 def test_op5_held_out_accuracy(spark):
     lang = {i: x for i, _, x, _ in documents()}
     out = [r for r in QUERIES["op5_language_id"](spark, SF).collect() if r["held_out"]]
