@@ -23,7 +23,6 @@ ORDER = 8
 DISCOUNT = 0.75
 TOXIC_SHARE = 0.02  # of the words of a toxic text; the others follow the ordinary model
 SAMPLE = {1: 8000, 0: 16000}  # labelled rows a class that the classifier is fitted on, about
-MOST_ENTRIES = 300_000  # n-grams that a model holds; rarer ones fall back as unseen ones do
 LETTERS = 40.0  # the lowest order is uniform over about so many symbols
 FIRST, LAST = 1, 2
 _FOLD = np.array([c + 32 if 65 <= c <= 90 else c if c >= 128 or 97 <= c <= 122 else 0 for c in range(256)], dtype=np.uint8)
@@ -131,35 +130,23 @@ def gram_counts(rows: DataFrame) -> DataFrame:
     return counted.groupBy("gram").agg(F.sum("n1").alias("n1"), F.sum("n0").alias("n0"))
 
 
-def _threshold(df: DataFrame, count: str, most: int) -> int:
-    """The least count from which at most `most` rows reach it."""
-    tally = {r["c"]: r["k"] for r in df.groupBy(F.least(F.col(count), F.lit(4096)).alias("c")).agg(F.count(F.lit(1)).alias("k")).collect()}
-    total, least = 0, 4097
-    for c in sorted(tally, reverse=True):
-        total += tally[c]
-        if total > most:
-            break
-        least = c
-    return least
-
-
-def fit_ratio_model(rows: DataFrame, most: int = MOST_ENTRIES) -> RatioModel:
+def fit_ratio_model(rows: DataFrame) -> RatioModel:
     """Interpolated Kneser-Ney for each class over one shared lower order. The ratio of an
-    unseen letter is that of the two classes' spare masses, whatever the lower order says."""
+    unseen letter is that of the two classes' spare masses, whatever the lower order says. All n-grams of `rows` are
+    held: what bounds the model is the sample."""
     grams = stage(gram_counts(rows), "toxic-grams").withColumn("context", F.shiftrightunsigned("gram", 8)).withColumn("tail", F.col("gram").bitwiseAND(F.lit((1 << 56) - 1)))
     d = F.lit(DISCOUNT)
     seen = lambda k: F.sum((F.col(f"n{k}") > 0).cast("long"))
     spare = lambda k: F.when(F.col(f"m{k}") > 0, d * F.col(f"u{k}") / F.col(f"m{k}")).otherwise(F.lit(1.0))
     contexts = grams.groupBy("context").agg(F.sum("n1").alias("m1"), F.sum("n0").alias("m0"), seen(1).alias("u1"), seen(0).alias("u0"))
-    contexts = contexts.select("context", "m1", "m0", (F.col("m1") + F.col("m0")).alias("m"), spare(1).alias("l1"), spare(0).alias("l0"))
+    contexts = contexts.select("context", "m1", "m0", spare(1).alias("l1"), spare(0).alias("l0"))
     tails = grams.groupBy("tail").agg(F.count(F.lit(1)).alias("joins")).withColumn("stem", F.shiftrightunsigned("tail", 8))
     stems = tails.groupBy("stem").agg(F.sum("joins").alias("all_joins"), F.count(F.lit(1)).alias("kinds"))
     shared = tails.join(stems, "stem").select("tail", ((F.greatest(F.col("joins") - d, F.lit(0.0)) + d * F.col("kinds") / LETTERS) / F.col("all_joins")).alias("shared"))
-    counted = grams.withColumn("n", F.col("n1") + F.col("n0"))
-    kept = counted.filter(F.col("n") >= _threshold(counted, "n", most)).join(contexts, "context").join(shared, "tail")
+    kept = grams.join(contexts, "context").join(shared, "tail")
     p = lambda k: F.when(F.col(f"m{k}") > 0, F.greatest(F.col(f"n{k}") - d, F.lit(0.0)) / F.col(f"m{k}")).otherwise(F.lit(0.0)) + F.col(f"l{k}") * F.col("shared")
     g = columns_of(kept.select("gram", F.log(p(1) / p(0)).cast("float").alias("ratio")))
-    c = columns_of(contexts.filter(F.col("m") >= _threshold(contexts, "m", most)).select("context", F.log(F.col("l1") / F.col("l0")).cast("float").alias("ratio")))
+    c = columns_of(contexts.select("context", F.log(F.col("l1") / F.col("l0")).cast("float").alias("ratio")))
     release(grams)
     gk, ck = g["gram"].view(np.uint64), c["context"].view(np.uint64)
     by_g, by_c = np.argsort(gk), np.argsort(ck)
@@ -188,7 +175,7 @@ def logistic_fit(x: np.ndarray, y: np.ndarray, weight: np.ndarray, rounds: int =
 def score_texts(docs: DataFrame, model: RatioModel, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
     """`keep`, ratio, score of every row: the mean log ratio through the fitted logistic.
     Null, empty and letterless texts have ratio 0, so the score of a text that says nothing.
-    No shuffle; the model is bounded by its number of entries."""
+    No shuffle; the model is bounded by the sample it was fitted on."""
     fields = ", ".join(f"`{k}` {docs.schema[k].dataType.simpleString()}" for k in keep)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -200,7 +187,7 @@ def score_texts(docs: DataFrame, model: RatioModel, keep: tuple[str, ...] = ("do
     return docs.select(*keep, *([] if "text" in keep else ["text"])).mapInArrow(run, f"{fields}, ratio double, score double")
 
 
-def learn_toxicity(docs: DataFrame, labels: DataFrame, sample: dict[int, int] | None = None, most: int = MOST_ENTRIES) -> RatioModel:
+def learn_toxicity(docs: DataFrame, labels: DataFrame, sample: dict[int, int] | None = None) -> RatioModel:
     """Fits the model on a bounded sample of the labelled rows given (about `sample` rows a
     class, chosen by a hash of the id): four fifths teach the counts, one fifth the logistic,
     weighted back to the classes' own frequencies. A document labelled twice is toxic if
@@ -212,7 +199,7 @@ def learn_toxicity(docs: DataFrame, labels: DataFrame, sample: dict[int, int] |
     draw = F.pmod(F.xxhash64(F.col("doc_id").cast("string"), F.lit(9)), F.lit(1 << 20)) / F.lit(float(1 << 20))
     chosen = one.filter(draw < F.when(F.col("toxic") == 1, share[1]).otherwise(share[0])).withColumn("fold", F.pmod(F.xxhash64(F.lit(3), F.col("doc_id").cast("string")), F.lit(5)))
     rows = stage(docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id"), "toxic-sample")
-    model = fit_ratio_model(rows.filter("fold > 0"), most)
+    model = fit_ratio_model(rows.filter("fold > 0"))
     held = columns_of(score_texts(rows.filter("fold = 0"), model, ("toxic", "text")).select("toxic", "ratio"))
     release(rows)
     if len(np.unique(held["toxic"])) == 2:
