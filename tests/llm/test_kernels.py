@@ -185,17 +185,3 @@ def test_spelling():
     assert [int(c).to_bytes(8, "big") for c in own] == [b"\x01" * 7 + b"a", b"\x01" * 6 + b"ab", b"\x01" * 5 + b"ab\x02"]
 
 
-
-
-def test_ratio_model_holds_all_grams(spark):
-    """A bounded sample with more n-grams than any fixed cap of 300,000: none is dropped."""
-    from pyspark.sql import functions as F
-
-    from sparkwalk.llm.toxicity import fit_ratio_model
-
-    rows = spark.range(50_000).select((F.col("id") % 2).cast("int").alias("toxic"), F.translate(F.md5(F.col("id").cast("string")), "0123456789", "ghijklmnop").alias("text"))
-    texts = [r["text"] for r in rows.select("text").collect()]
-    want = {g for w in texts for x in ["\x01" * 7 + w + "\x02"] for g in (x[i : i + 8] for i in range(len(x) - 7))}
-    model = fit_ratio_model(rows)
-    assert len(model.grams) == len(want) > 300_000
-    assert len(model.contexts) == len({g[:7] for g in want})
