@@ -8,7 +8,7 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
-CHUNK_BYTES = 2 << 20
+CHUNK_BYTES = 256 << 10  # of text whose work arrays (8 bytes a byte, several of them) are held together
 _MASK = (1 << 64) - 1
 
 
@@ -50,7 +50,8 @@ def powers(n: int) -> np.ndarray:
 
 def text_chunks(column: pa.Array, limit: int = CHUNK_BYTES) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
     """(first row, end row, bytes, offsets from 0) over runs of rows of about `limit` bytes.
-    Null counts as empty text. A text is never split."""
+    Null counts as empty text. A text is never parted here; what works byte by byte goes over a
+    long one in `stretches`."""
     if isinstance(column, pa.ChunkedArray):
         column = column.combine_chunks()
     column = pc.fill_null(column, "")
@@ -69,28 +70,54 @@ def text_chunks(column: pa.Array, limit: int = CHUNK_BYTES) -> Iterator[tuple[in
         at = end
 
 
+def stretches(data: np.ndarray, inside: np.ndarray, limit: int = CHUNK_BYTES) -> Iterator[tuple[int, int]]:
+    """Begin and end of parts of about `limit` bytes that are cut where `inside` is false, so
+    between words. A word of any length stays whole."""
+    n, at = len(data), 0
+    while at < n:
+        end = min(n, at + limit)
+        while end < n:
+            gaps = np.flatnonzero(~inside[end : end + limit])
+            if len(gaps):
+                end += int(gaps[0])
+                break
+            end = min(n, end + limit)
+        yield at, end
+        at = end
+
+
+def _begins(inside: np.ndarray, firsts: np.ndarray) -> np.ndarray:
+    """Where a word begins: inside one and not so just before, or at the first byte of a text."""
+    before = np.empty(len(inside), dtype=bool)
+    before[:1] = False
+    before[1:] = inside[:-1]
+    before[firsts[firsts < len(inside)]] = False
+    return inside & ~before
+
+
+def hashed_runs(data: np.ndarray, inside: np.ndarray, begins: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Hash and first byte of every run of bytes from one of `begins` on while `inside` holds."""
+    hashes, firsts = [np.zeros(0, dtype=np.uint64)], [np.zeros(0, dtype=np.int64)]
+    for a, b in stretches(data, inside):
+        starts = np.flatnonzero(begins[a:b])
+        if not len(starts):
+            continue
+        own = inside[a:b]
+        place = np.arange(b - a, dtype=np.int32) - np.repeat(np.append(0, starts), np.diff(np.concatenate([[0], starts, [b - a]]))).astype(np.int32)
+        place[~own] = 0
+        values = BYTE_VALUE[data[a:b]]
+        values *= powers(int(place.max()) + 1)[place]
+        values[~own] = 0
+        hashes.append(mix64(np.add.reduceat(values, starts)))
+        firsts.append(starts + a)
+    return np.concatenate(hashes), np.concatenate(firsts)
+
+
 def word_hashes(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Hashes of the words (runs without white space, A-Z lower-cased) of all texts in
     order, and where each text's words begin: word_at[i]:word_at[i + 1]."""
-    n = len(data)
-    if not n:
-        return np.zeros(0, dtype=np.uint64), np.zeros(len(offsets), dtype=np.int64)
     inside = ~SPACE[data]
-    before = np.empty(n, dtype=bool)
-    before[0] = False
-    before[1:] = inside[:-1]
-    firsts = offsets[:-1]
-    before[firsts[firsts < n]] = False
-    starts = np.flatnonzero(inside & ~before)
-    if not len(starts):
-        return np.zeros(0, dtype=np.uint64), np.zeros(len(offsets), dtype=np.int64)
-    begin_of = np.cumsum(inside & ~before) - 1
-    place = np.arange(n, dtype=np.int64) - starts[np.maximum(begin_of, 0)]
-    place[~inside] = 0
-    place[: starts[0]] = 0
-    values = BYTE_VALUE[data] * powers(int(place.max()) + 1)[place]
-    values[~inside] = 0
-    hashes = mix64(np.add.reduceat(values, starts))
+    hashes, starts = hashed_runs(data, inside, _begins(inside, offsets[:-1]))
     return hashes, np.searchsorted(starts, offsets).astype(np.int64)
 
 

@@ -14,8 +14,9 @@ from sparkwalk.llm.common import table
 BATCH_BYTES = 1 << 20
 #: Between two visible characters a lone space always begins a word of a byte-level pre-tokenizer.
 SAFE_CUT = re.compile(r"(?<=\S)(?= \S)")
+PIECE_COST = 100  # of a remembered piece besides its characters
 _UNSAFE_SPACE = re.compile(r"\s | \s|^ | $")
-MOST_HELD = 1_000_000  # pieces whose counts a task remembers
+MOST_HELD = 64 << 20  # characters of pieces whose counts a task remembers
 
 
 def safe_pieces(text: str) -> tuple[str, list[str]]:
@@ -49,17 +50,20 @@ class PieceCounter:
         self.encode, self.pieces = encode, pieces
         self.whole: dict[str, int] = {}
         self.spaced: dict[str, int] = {}
+        self.size = 0
 
     def _learn(self, held: dict[str, int], wanted: set[str], lead: str) -> None:
         for batch in byte_batches([p for p in wanted if p not in held]):
             held.update(zip(batch, self.encode([lead + p for p in batch]), strict=True))
+            self.size += sum(map(len, batch)) + PIECE_COST * len(batch)
 
     def count(self, texts: list[str]) -> list[int]:
         if not self.pieces:
             return [n for batch in byte_batches(texts) for n in self.encode(batch)]
-        if len(self.spaced) + len(self.whole) > MOST_HELD:
+        if self.size > MOST_HELD:
             self.whole.clear()
             self.spaced.clear()
+            self.size = 0
         cut = [safe_pieces(t) for t in texts]
         self._learn(self.whole, {first for first, _ in cut}, "")
         self._learn(self.spaced, set().union(*(rest for _, rest in cut)), " ")
@@ -96,7 +100,8 @@ def encoder(name: str, load: str | None = None):
 def count_tokens(docs: DataFrame, tokenizer: str = "byte_bpe_50k.json", path: str | None = None, limit: int = 512, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
     """`keep`, n_bytes, n_tokens, over_limit of every row; lengths alone leave the workers.
 
-    Null and empty texts have 0 tokens. Texts are cut at safe boundaries and their distinct
+    Null and empty texts have 0 tokens, an empty table gives no row, and a column that is called
+    like a result may be in `docs` but not in `keep`. Texts are cut at safe boundaries and their distinct
     pieces encoded in batches of even bytes (byte-level tokenizers only; others encode a text
     whole). No shuffle; repeated rows are counted one by one; other columns are ignored
     unless kept.

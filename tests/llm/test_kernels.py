@@ -185,3 +185,37 @@ def test_spelling():
     assert [int(c).to_bytes(8, "big") for c in own] == [b"\x01" * 7 + b"a", b"\x01" * 6 + b"ab", b"\x01" * 5 + b"ab\x02"]
 
 
+
+
+@pytest.mark.parametrize("rows", [100, 3000, 5000])
+def test_a_long_list_stays_a_chain_over_pieces(rows):
+    """20,000 sets under one key, cut into pieces anywhere: one group, whatever their turns."""
+    from sparkwalk.llm.jaccard_join import listed_edges
+
+    n = 20_000
+    rng = np.random.default_rng(2)
+    cols = [np.concatenate([x, np.array(y)]) for x, y in ((np.full(n, 5), [9, 9]), (np.zeros(n, dtype=np.int64), [0, 0]), (rng.permutation(n) + 1, [n + 1, n + 2]), (np.full(n, 50), [50, 50]), (rng.integers(0, 50, n), [0, 0]))]
+    found = list(listed_edges(([c[at : at + rows] for c in cols] for at in range(0, n + 2, rows)), 85, 100))
+    a, b = (np.concatenate([f[i] for f in found]) for i in (1, 2))
+    root = np.arange(n + 3)
+
+    def top(x):
+        while root[x] != x:
+            root[x] = root[root[x]]
+            x = root[x]
+        return x
+
+    for x, y in zip(a.tolist(), b.tolist(), strict=True):
+        root[top(x)] = top(y)
+    assert len({top(x) for x in range(1, n + 1)}) == 1 and top(n + 1) == top(n + 2) != top(1)
+
+
+def test_long_texts_in_stretches():
+    from sparkwalk.llm.textkernel import SPACE, stretches
+
+    text = "word " * 200_000 + "x" * 700_000 + " tail"
+    ((_, _, data, offsets),) = list(text_chunks(pa.array([text])))
+    cuts = list(stretches(data, ~SPACE[data]))
+    assert cuts[0][0] == 0 and cuts[-1][1] == len(data) and all(a[1] == b[0] for a, b in zip(cuts, cuts[1:], strict=False))
+    hashes, word_at = word_hashes(data, offsets)
+    assert len(hashes) == 200_002 and len(set(hashes.tolist())) == 3 and word_at.tolist() == [0, 200_002]

@@ -266,3 +266,40 @@ def test_run_is_its_stages(spark):
     out = corpus_pipeline.run(spark, SF)
     assert out.filter(F.col("slot") < 0).isEmpty() and out.count() > 0
     assert out.select("shard").distinct().count() == 16
+
+
+def test_op9_large_groups_of_near_copies(spark, monkeypatch):
+    """Groups of several blocks, with and without a link to a representative, and names that clash."""
+    import random
+
+    from sparkwalk.llm import jaccard_join
+
+    monkeypatch.setattr(jaccard_join, "BLOCK_SETS", 12)
+    monkeypatch.setattr(jaccard_join, "PAIR_LIST", 6)
+    rng = random.Random(9)
+    texts = {}
+    for g in range(3):
+        base = [f"w{rng.randrange(400)}" for _ in range(40)]
+        for i in range(90):
+            w = base.copy()
+            for _ in range(rng.randrange(0, 4)):
+                w[rng.randrange(40)] = f"e{rng.randrange(60)}"
+            texts[len(texts)] = " ".join(w)
+    want = shingle_classes(texts, 2, 80)
+    docs = spark.createDataFrame(list(texts.items()), "doc_id long, text string").repartition(5)
+    got = {r["doc_id"]: (r["component_id"], r["n_shingles"]) for r in jaccard_join.jaccard_classes(docs, 2, 80, 100).collect()}
+    assert got == want
+    real = jaccard_join.signature
+    monkeypatch.setattr(jaccard_join, "signature", lambda s: (real(s)[0] % 3 + 10, real(s)[1]))
+    named = jaccard_join._named_sets(docs.select(F.col("doc_id").alias("row_key"), "doc_id", F.lit(0).cast("long").alias("text_hash"), "text"), 2).persist()
+    assert jaccard_join._shared_names(named) == {10, 11, 12}
+    assert jaccard_join.set_name(np.array([1, 2], dtype=np.uint64), frozenset({10, 11, 12})) not in (10, 11, 12)
+
+
+def test_one_of_each_class_keeps_different_texts_of_one_id(spark):
+    from sparkwalk.llm.jaccard_join import one_of_each_class
+
+    a, b = " ".join(f"a{i}" for i in range(30)), " ".join(f"b{i}" for i in range(30))
+    rows = [(1, a, "x"), (1, b, "x"), (1, b, "x"), (2, a + " tail", "y"), (3, b, "z"), (None, a, "n"), (None, "c d e f g h", "n"), (4, None, "q"), (4, "", "q")]
+    kept = one_of_each_class(spark.createDataFrame(rows, "doc_id long, text string, source string"), 5, 80, 100).collect()
+    assert sorted((r["doc_id"] or 0, r["text"] or "") for r in kept) == sorted([(1, a), (1, b), (0, "c d e f g h"), (4, ""), (4, "")])
