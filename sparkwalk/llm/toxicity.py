@@ -2,56 +2,60 @@
 
 The models spell words: order 8 over the bytes of a word with its ends, so inflected and
 compounded forms of an expression count with it. A class has its own counts at the highest
-order; below it both share continuation counts, so letters that neither has seen in a
-context speak for neither class.
+order; below it both share continuation counts, order by order down to single letters, so a
+rare expression is smoothed by what both classes have of its ends, and letters that neither
+has seen in a context speak for neither class. A toxic text is ordinary but for a few words:
+its likelihood mixes the two models word by word, with a share that labelled texts choose.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from sparkwalk.llm.common import columns_of, id_remainder, release, stage, table
-from sparkwalk.llm.textkernel import BYTE_VALUE, mix64, powers, text_chunks
+from sparkwalk.llm.common import columns_of, id_remainder, table
+from sparkwalk.llm.textkernel import _begins, hashed_runs, text_chunks
 
 ORDER = 8
 DISCOUNT = 0.75
-TOXIC_SHARE = 0.02  # of the words of a toxic text; the others follow the ordinary model
+TOXIC_SHARES = (0.001, 0.002, 0.005, 0.01, 0.02, 0.05, 0.1)  # of a toxic text's words, to choose from
 SAMPLE = {1: 8000, 0: 16000}  # labelled rows a class that the classifier is fitted on, about
-MOST_ENTRIES = 300_000  # n-grams that a model holds; rarer ones fall back as unseen ones do
-LETTERS = 40.0  # the lowest order is uniform over about so many symbols
+LETTERS = 256.0  # the lowest order is uniform over so many symbols
 FIRST, LAST = 1, 2
+CHUNK = 1 << 20
+GRAMS_HELD = 1 << 20  # n-grams that a counting task holds before it sends them on
+WORDS_HELD = 1 << 19  # words whose ratios a scoring task remembers
+MOST_RATIO = 30.0
 _FOLD = np.array([c + 32 if 65 <= c <= 90 else c if c >= 128 or 97 <= c <= 122 else 0 for c in range(256)], dtype=np.uint8)
 
 
-def distinct_words(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Letter runs of all texts: folded bytes, begin and end of each distinct word, the
-    distinct word of every word, and where each text's words begin."""
+@dataclass
+class Words:
+    """The letter runs of some texts: folded bytes; hash, begin and end of each distinct word; the
+    distinct word of every word; where each text's words begin."""
+
+    folded: np.ndarray
+    names: np.ndarray
+    begins: np.ndarray
+    ends: np.ndarray
+    which: np.ndarray
+    word_at: np.ndarray
+
+
+def distinct_words(data: np.ndarray, offsets: np.ndarray) -> Words:
     folded = _FOLD[data]
     inside = folded > 0
-    before = np.zeros(len(data), dtype=bool)
-    before[1:] = inside[:-1]
-    firsts = offsets[:-1]
-    before[firsts[firsts < len(data)]] = False
-    begins = inside & ~before
-    starts = np.flatnonzero(begins)
-    if not len(starts):
-        none = np.zeros(0, dtype=np.int64)
-        return folded, none, none, none, np.zeros(len(offsets), dtype=np.int64)
-    after = np.zeros(len(data), dtype=bool)
-    after[:-1] = inside[1:] & ~begins[1:]
-    ends = np.flatnonzero(inside & ~after) + 1
-    place = np.arange(len(data)) - starts[np.maximum(np.cumsum(begins) - 1, 0)]
-    place[~inside] = 0
-    values = BYTE_VALUE[folded] * powers(int(place.max()) + 1)[place]
-    values[~inside] = 0
-    _, first, which = np.unique(mix64(np.add.reduceat(values, starts)), return_index=True, return_inverse=True)
-    return folded, starts[first], ends[first], which, np.searchsorted(starts, offsets)
+    begins = _begins(inside, offsets[:-1])
+    hashes, starts = hashed_runs(folded, inside, begins)
+    last = inside.copy()
+    last[:-1] &= ~inside[1:] | begins[1:]
+    names, first, which = np.unique(hashes, return_index=True, return_inverse=True)
+    return Words(folded, names, starts[first], np.flatnonzero(last)[first] + 1, which, np.searchsorted(starts, offsets))
 
 
 def spelled(folded: np.ndarray, begins: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -72,98 +76,149 @@ def spelled(folded: np.ndarray, begins: np.ndarray, ends: np.ndarray) -> tuple[n
     return code[np.repeat(at[:-1] - firsts, n) + np.arange(n.sum())], firsts
 
 
+def _found(keys: np.ndarray, wanted: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Where the `wanted` are in sorted keys, and whether they are there."""
+    if not len(keys):
+        return np.zeros(len(wanted), dtype=np.int64), np.zeros(len(wanted), dtype=bool)
+    at = np.minimum(np.searchsorted(keys, wanted), len(keys) - 1)
+    return at, keys[at] == wanted
+
+
 @dataclass
 class RatioModel:
-    """log P(toxic) - log P(ordinary) of each held n-gram, and of whatever else follows a context."""
+    """log P(toxic) - log P(ordinary) of each n-gram, and of whatever else follows a context."""
 
     grams: np.ndarray
     gram_ratio: np.ndarray
     contexts: np.ndarray
     context_ratio: np.ndarray
+    share: float = TOXIC_SHARES[0]
     slope: float = 1.0
     offset: float = 0.0
+    known: tuple[np.ndarray, np.ndarray] = field(default_factory=lambda: (np.zeros(0, dtype=np.uint64), np.zeros(0)))
 
-    @staticmethod
-    def _at(keys: np.ndarray, values: np.ndarray, wanted: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        if not len(keys):
-            return np.zeros(len(wanted), dtype=np.float32), np.zeros(len(wanted), dtype=bool)
-        at = np.minimum(np.searchsorted(keys, wanted), len(keys) - 1)
-        return values[at], keys[at] == wanted
-
-    def word_ratios(self, folded: np.ndarray, begins: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    def spelled_ratios(self, folded: np.ndarray, begins: np.ndarray, ends: np.ndarray) -> np.ndarray:
+        """Log-likelihood ratio of each word as spelled."""
         codes, firsts = spelled(folded, begins, ends)
-        ratio, known = self._at(self.grams, self.gram_ratio, codes)
-        back, seen = self._at(self.contexts, self.context_ratio, codes >> np.uint64(8))
-        return np.add.reduceat(np.where(known, ratio, np.where(seen, back, 0)).astype(np.float64), firsts)
-
-    def mean_ratios(self, column: pa.Array) -> np.ndarray:
-        """Length-normalised log-likelihood ratio of every text; 0 where there is no word."""
-        out = np.zeros(len(column))
-        for at, end, data, offsets in text_chunks(column):
-            folded, begins, ends, which, word_at = distinct_words(data, offsets)
-            n = np.diff(word_at)
+        at, held = _found(self.grams, codes)
+        ratio = self.gram_ratio[at] if len(self.grams) else np.zeros(len(codes), dtype=np.float32)
+        if not held.all():
+            rest = np.flatnonzero(~held)
+            at, seen = _found(self.contexts, codes[rest] >> np.uint64(8))
+            ratio = ratio.copy()
+            ratio[rest] = np.where(seen, self.context_ratio[at] if len(self.contexts) else 0, 0)
+        return np.minimum(np.add.reduceat(ratio.astype(np.float64), firsts), MOST_RATIO)
+
+    def word_ratios(self, words: Words) -> np.ndarray:
+        """The ratio of each distinct word; those of earlier texts are remembered, in bounds."""
+        names, ratios = self.known
+        at, held = _found(names, words.names)
+        out = np.where(held, ratios[at] if len(ratios) else 0.0, 0.0)
+        new = np.flatnonzero(~held)
+        if len(new):
+            out[new] = self.spelled_ratios(words.folded, words.begins[new], words.ends[new])
+            if len(names) + len(new) > WORDS_HELD:
+                names, ratios = names[:0], ratios[:0]
+            place = np.searchsorted(names, words.names[new])
+            self.known = np.insert(names, place, words.names[new]), np.insert(ratios, place, out[new])
+        return out
+
+    def mean_ratios(self, column: pa.Array, shares: tuple[float, ...] | None = None) -> np.ndarray:
+        """Length-normalised log-likelihood ratio of every text (a column for each of `shares`, by
+        default the model's own): the toxic likelihood of a word is `share` parts of the toxic
+        model and the rest of the ordinary one. 0 where there is no word."""
+        shares = shares or (self.share,)
+        out = np.zeros((len(column), len(shares)))
+        for at, _, data, offsets in text_chunks(column, CHUNK):
+            words = distinct_words(data, offsets)
+            n = np.diff(words.word_at)
             full = np.flatnonzero(n)
             if len(full):
-                ratio = np.minimum(self.word_ratios(folded, begins, ends), 30)
-                mixed = np.log1p(TOXIC_SHARE * np.expm1(ratio))
-                out[at + full] = np.add.reduceat(mixed[which], word_at[:-1][full]) / n[full]
+                grown = np.expm1(self.word_ratios(words))
+                for j, share in enumerate(shares):
+                    out[at + full, j] = np.add.reduceat(np.log1p(share * grown)[words.which], words.word_at[:-1][full]) / n[full]
         return out
 
 
+def summed_grams(pieces: list[tuple[np.ndarray, ...]]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Pieces (gram, n1, n0) as one, in order of gram."""
+    grams, of = np.unique(np.concatenate([p[0] for p in pieces]), return_inverse=True)
+    return grams, *(np.bincount(of, weights=np.concatenate([p[i] for p in pieces]), minlength=len(grams)).astype(np.int64) for i in (1, 2))
+
+
 def gram_counts(rows: DataFrame) -> DataFrame:
     """(gram, n1, n0): packed n-grams of all words with their counts in toxic and ordinary texts."""
 
+    def counted(words: Words, label: np.ndarray) -> tuple[np.ndarray, ...]:
+        codes, _ = spelled(words.folded, words.begins, words.ends)
+        n = words.ends - words.begins + 1
+        return codes, *(np.repeat(np.bincount(words.which[label == k], minlength=len(n)), n) for k in (1, 0))
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        pieces: list[tuple[np.ndarray, ...]] = []
+
+        def sent() -> pa.RecordBatch:
+            grams, n1, n0 = pieces[0]
+            return pa.RecordBatch.from_arrays([pa.array(grams.view(np.int64)), pa.array(n1), pa.array(n0)], ["gram", "n1", "n0"])
+
         for batch in batches:
-            toxic = np.array(batch.column("toxic").to_pylist(), dtype=np.int64)
-            for at, end, data, offsets in text_chunks(batch.column("text")):
-                folded, begins, ends, which, word_at = distinct_words(data, offsets)
-                if not len(begins):
-                    continue
-                label = np.repeat(toxic[at:end], np.diff(word_at))
-                codes, firsts = spelled(folded, begins, ends)
-                n = ends - begins + 1
-                grams, of = np.unique(codes, return_inverse=True)
-                sums = [np.bincount(of, weights=np.repeat(np.bincount(which[label == k], minlength=len(begins)), n), minlength=len(grams)).astype(np.int64) for k in (1, 0)]
-                yield pa.RecordBatch.from_arrays([pa.array(grams.view(np.int64)), *map(pa.array, sums)], ["gram", "n1", "n0"])
-
-    counted = rows.select("toxic", "text").mapInArrow(run, "gram long, n1 long, n0 long")
-    return counted.groupBy("gram").agg(F.sum("n1").alias("n1"), F.sum("n0").alias("n0"))
-
-
-def _threshold(df: DataFrame, count: str, most: int) -> int:
-    """The least count from which at most `most` rows reach it."""
-    tally = {r["c"]: r["k"] for r in df.groupBy(F.least(F.col(count), F.lit(4096)).alias("c")).agg(F.count(F.lit(1)).alias("k")).collect()}
-    total, least = 0, 4097
-    for c in sorted(tally, reverse=True):
-        total += tally[c]
-        if total > most:
-            break
-        least = c
-    return least
-
-
-def fit_ratio_model(rows: DataFrame, most: int = MOST_ENTRIES) -> RatioModel:
-    """Interpolated Kneser-Ney for each class over one shared lower order. The ratio of an
-    unseen letter is that of the two classes' spare masses, whatever the lower order says."""
-    grams = stage(gram_counts(rows), "toxic-grams").withColumn("context", F.shiftrightunsigned("gram", 8)).withColumn("tail", F.col("gram").bitwiseAND(F.lit((1 << 56) - 1)))
-    d = F.lit(DISCOUNT)
-    seen = lambda k: F.sum((F.col(f"n{k}") > 0).cast("long"))
-    spare = lambda k: F.when(F.col(f"m{k}") > 0, d * F.col(f"u{k}") / F.col(f"m{k}")).otherwise(F.lit(1.0))
-    contexts = grams.groupBy("context").agg(F.sum("n1").alias("m1"), F.sum("n0").alias("m0"), seen(1).alias("u1"), seen(0).alias("u0"))
-    contexts = contexts.select("context", "m1", "m0", (F.col("m1") + F.col("m0")).alias("m"), spare(1).alias("l1"), spare(0).alias("l0"))
-    tails = grams.groupBy("tail").agg(F.count(F.lit(1)).alias("joins")).withColumn("stem", F.shiftrightunsigned("tail", 8))
-    stems = tails.groupBy("stem").agg(F.sum("joins").alias("all_joins"), F.count(F.lit(1)).alias("kinds"))
-    shared = tails.join(stems, "stem").select("tail", ((F.greatest(F.col("joins") - d, F.lit(0.0)) + d * F.col("kinds") / LETTERS) / F.col("all_joins")).alias("shared"))
-    counted = grams.withColumn("n", F.col("n1") + F.col("n0"))
-    kept = counted.filter(F.col("n") >= _threshold(counted, "n", most)).join(contexts, "context").join(shared, "tail")
-    p = lambda k: F.when(F.col(f"m{k}") > 0, F.greatest(F.col(f"n{k}") - d, F.lit(0.0)) / F.col(f"m{k}")).otherwise(F.lit(0.0)) + F.col(f"l{k}") * F.col("shared")
-    g = columns_of(kept.select("gram", F.log(p(1) / p(0)).cast("float").alias("ratio")))
-    c = columns_of(contexts.filter(F.col("m") >= _threshold(contexts, "m", most)).select("context", F.log(F.col("l1") / F.col("l0")).cast("float").alias("ratio")))
-    release(grams)
-    gk, ck = g["gram"].view(np.uint64), c["context"].view(np.uint64)
-    by_g, by_c = np.argsort(gk), np.argsort(ck)
-    return RatioModel(gk[by_g], g["ratio"][by_g], ck[by_c], c["ratio"][by_c])
+            toxic = batch.column("toxic").to_numpy(zero_copy_only=False)
+            for at, end, data, offsets in text_chunks(batch.column("text"), CHUNK):
+                words = distinct_words(data, offsets)
+                if len(words.names):
+                    pieces = [summed_grams([*pieces, counted(words, np.repeat(toxic[at:end], np.diff(words.word_at)))])]
+                    if len(pieces[0][0]) > GRAMS_HELD:
+                        yield sent()
+                        pieces = []
+        if pieces:
+            yield sent()
+
+    rows = rows.select("toxic", "text").mapInArrow(run, "gram long, n1 long, n0 long")
+    return rows.groupBy("gram").agg(F.sum("n1").alias("n1"), F.sum("n0").alias("n0"))
+
+
+def shared_backoff(grams: np.ndarray, discount: float = DISCOUNT) -> np.ndarray:
+    """P(last byte | the ORDER - 2 before it) of each n-gram, by Kneser-Ney: below the highest
+    order an n-gram counts once for each byte that comes before it, in either class, and every
+    order leaves a discounted share to the next, the last to a uniform one."""
+    levels, current = [], grams
+    for m in range(ORDER - 1, 0, -1):
+        tails, of, joins = np.unique(current & np.uint64((1 << 8 * m) - 1), return_inverse=True, return_counts=True)
+        levels.append((tails, of, joins))
+        current = tails
+    prob = None
+    for depth in range(len(levels) - 1, -1, -1):
+        tails, _, joins = levels[depth]
+        _, stem = np.unique(tails >> np.uint64(8), return_inverse=True)
+        total, kinds = np.bincount(stem, weights=joins), np.bincount(stem)
+        lower = 1 / LETTERS if prob is None else prob[levels[depth + 1][1]]
+        prob = (joins - discount + discount * kinds[stem] * lower) / total[stem]
+    return prob[levels[0][1]]
+
+
+def ratio_model(grams: np.ndarray, n1: np.ndarray, n0: np.ndarray) -> RatioModel:
+    """Interpolated Kneser-Ney for each class over the shared lower orders. The ratio of an
+    unseen letter is that of the two classes' spare masses, as the lower order is the same."""
+    if not len(grams):
+        none = np.zeros(0, dtype=np.float32)
+        return RatioModel(grams, none, grams, none)
+    contexts, of = np.unique(grams >> np.uint64(8), return_inverse=True)
+    shared = shared_backoff(grams)
+    spare, probs = [], []
+    for n in (n1, n0):
+        total, kinds = np.bincount(of, weights=n), np.bincount(of, weights=n > 0)
+        spare.append(np.where(total > 0, DISCOUNT * kinds / np.maximum(total, 1), 1.0))
+        probs.append(np.maximum(n - DISCOUNT, 0) / np.maximum(total, 1)[of] + spare[-1][of] * shared)
+    return RatioModel(grams, np.log(probs[0] / probs[1]).astype(np.float32), contexts, np.log(spare[0] / spare[1]).astype(np.float32))
+
+
+def fit_ratio_model(rows: DataFrame) -> RatioModel:
+    """The model of all n-grams of `rows` (toxic, text), a bounded sample of labelled texts: their
+    distinct n-grams come to the driver."""
+    got = columns_of(gram_counts(rows))
+    grams = got["gram"].view(np.uint64)
+    order = np.argsort(grams)
+    return ratio_model(grams[order], got["n1"][order], got["n0"][order])
 
 
 def logistic_fit(x: np.ndarray, y: np.ndarray, weight: np.ndarray, rounds: int = 100) -> tuple[float, float]:
@@ -185,39 +240,60 @@ def logistic_fit(x: np.ndarray, y: np.ndarray, weight: np.ndarray, rounds: int =
     return float(a / scale), float(b - a * mid / scale)
 
 
-def score_texts(docs: DataFrame, model: RatioModel, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
-    """`keep`, ratio, score of every row: the mean log ratio through the fitted logistic.
+def logistic_loss(x: np.ndarray, y: np.ndarray, weight: np.ndarray, slope: float, offset: float) -> float:
+    z = slope * x + offset
+    return float((weight * (np.logaddexp(0, z) - y * z)).sum() / weight.sum())
+
+
+def score_texts(docs: DataFrame, model: RatioModel, keep: tuple[str, ...] = ("doc_id",), shares: tuple[float, ...] | None = None) -> DataFrame:
+    """`keep`, ratio, score of every row: the mean log ratio through the fitted logistic. With
+    `shares`, ratio has one value for each and there is no score.
+
     Null, empty and letterless texts have ratio 0, so the score of a text that says nothing.
-    No shuffle; the model is bounded by its number of entries."""
+    Repeated rows are scored one by one, texts of any length whole; an empty table gives no
+    row; columns named like a result may be in `docs` but not in `keep`. No shuffle; the model
+    is bounded by the sample it was fitted on.
+    """
     fields = ", ".join(f"`{k}` {docs.schema[k].dataType.simpleString()}" for k in keep)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            ratio = model.mean_ratios(batch.column("text"))
-            score = 1 / (1 + np.exp(-np.clip(model.slope * ratio + model.offset, -40, 40)))
-            yield pa.RecordBatch.from_arrays([*(batch.column(k) for k in keep), pa.array(ratio), pa.array(score)], [*keep, "ratio", "score"])
+            ratio = model.mean_ratios(batch.column("text"), shares)
+            own = [batch.column(k) for k in keep]
+            if shares:
+                yield pa.RecordBatch.from_arrays([*own, pa.array(ratio.tolist(), pa.list_(pa.float64()))], [*keep, "ratio"])
+                continue
+            score = 1 / (1 + np.exp(-np.clip(model.slope * ratio[:, 0] + model.offset, -40, 40)))
+            yield pa.RecordBatch.from_arrays([*own, pa.array(ratio[:, 0]), pa.array(score)], [*keep, "ratio", "score"])
 
-    return docs.select(*keep, *([] if "text" in keep else ["text"])).mapInArrow(run, f"{fields}, ratio double, score double")
+    more = "ratio array<double>" if shares else "ratio double, score double"
+    return docs.select(*keep, *([] if "text" in keep else ["text"])).mapInArrow(run, f"{fields}, {more}")
 
 
-def learn_toxicity(docs: DataFrame, labels: DataFrame, sample: dict[int, int] | None = None, most: int = MOST_ENTRIES) -> RatioModel:
+def learn_toxicity(docs: DataFrame, labels: DataFrame, sample: dict[int, int] | None = None) -> RatioModel:
     """Fits the model on a bounded sample of the labelled rows given (about `sample` rows a
-    class, chosen by a hash of the id): four fifths teach the counts, one fifth the logistic,
-    weighted back to the classes' own frequencies. A document labelled twice is toxic if
-    either says so; labels other than 0 and 1, unlabelled and unknown documents teach nothing."""
+    class, chosen by a hash of the id): four fifths teach the counts, one fifth the share and the
+    logistic, weighted back to the classes' own frequencies. A document labelled twice is
+    toxic if either says so, an id that comes with several texts teaches them all; labels other
+    than 0 and 1, unlabelled and unknown documents teach nothing, and without labels of both
+    classes every text scores alike or by the counts alone."""
     sample = sample or SAMPLE
     one = labels.filter(F.col("toxic").isin(0, 1) & F.col("doc_id").isNotNull()).groupBy("doc_id").agg(F.max("toxic").cast("int").alias("toxic"))
     n_of = {r["toxic"]: r["n"] for r in one.groupBy("toxic").agg(F.count(F.lit(1)).alias("n")).collect()}
     share = {k: min(1.0, sample[k] / max(1, n_of.get(k, 0))) for k in (0, 1)}
     draw = F.pmod(F.xxhash64(F.col("doc_id").cast("string"), F.lit(9)), F.lit(1 << 20)) / F.lit(float(1 << 20))
     chosen = one.filter(draw < F.when(F.col("toxic") == 1, share[1]).otherwise(share[0])).withColumn("fold", F.pmod(F.xxhash64(F.lit(3), F.col("doc_id").cast("string")), F.lit(5)))
-    rows = stage(docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id"), "toxic-sample")
-    model = fit_ratio_model(rows.filter("fold > 0"), most)
-    held = columns_of(score_texts(rows.filter("fold = 0"), model, ("toxic", "text")).select("toxic", "ratio"))
-    release(rows)
-    if len(np.unique(held["toxic"])) == 2:
-        y = held["toxic"].astype(float)
-        model.slope, model.offset = logistic_fit(held["ratio"], y, np.where(y == 1, 1 / share[1], 1 / share[0]))
+    rows = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id")
+    model = fit_ratio_model(rows.filter("fold > 0"))
+    held = score_texts(rows.filter("fold = 0"), model, ("toxic", "text"), TOXIC_SHARES).select("toxic", "ratio").toArrow()
+    y = held.column("toxic").to_numpy().astype(float)
+    if len(np.unique(y)) == 2:
+        weight = np.where(y == 1, 1 / share[1], 1 / share[0])
+        fits = []
+        for value, x in zip(TOXIC_SHARES, np.array(held.column("ratio").to_pylist()).T, strict=True):
+            slope, offset = logistic_fit(x, y, weight)
+            fits.append((logistic_loss(x, y, weight, slope, offset), value, slope, offset))
+        _, model.share, model.slope, model.offset = min(fits)
     return model
 
 

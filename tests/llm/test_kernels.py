@@ -176,11 +176,11 @@ def test_profiles_never_part_a_linked_pair():
 def test_spelling():
     column = pa.array(["Ab ab ÀB", None, "x9y"])
     ((at, end, data, offsets),) = list(text_chunks(column))
-    folded, begins, ends, which, word_at = distinct_words(data, offsets)
-    assert word_at.tolist() == [0, 3, 3, 5] and which[0] == which[1] != which[2]
-    codes, firsts = spelled(folded, begins, ends)
-    assert len(codes) == int((ends - begins + 1).sum()) and len(firsts) == len(begins)
-    w = int(which[0])
+    words = distinct_words(data, offsets)
+    assert words.word_at.tolist() == [0, 3, 3, 5] and words.which[0] == words.which[1] != words.which[2]
+    codes, firsts = spelled(words.folded, words.begins, words.ends)
+    assert len(codes) == int((words.ends - words.begins + 1).sum()) and len(firsts) == len(words.begins)
+    w = int(words.which[0])
     own = codes[firsts[w] : firsts[w] + 3]
     assert [int(c).to_bytes(8, "big") for c in own] == [b"\x01" * 7 + b"a", b"\x01" * 6 + b"ab", b"\x01" * 5 + b"ab\x02"]
 

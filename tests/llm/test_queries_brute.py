@@ -303,3 +303,51 @@ def test_one_of_each_class_keeps_different_texts_of_one_id(spark):
     rows = [(1, a, "x"), (1, b, "x"), (1, b, "x"), (2, a + " tail", "y"), (3, b, "z"), (None, a, "n"), (None, "c d e f g h", "n"), (4, None, "q"), (4, "", "q")]
     kept = one_of_each_class(spark.createDataFrame(rows, "doc_id long, text string, source string"), 5, 80, 100).collect()
     assert sorted((r["doc_id"] or 0, r["text"] or "") for r in kept) == sorted([(1, a), (1, b), (0, "c d e f g h"), (4, ""), (4, "")])
+
+
+def spelled_out(texts):
+    """n-grams of all words by plain Python: the eight last symbols at each letter and at the end."""
+    for text in texts:
+        for word in re.findall(rb"[a-z\x80-\xff]+", text.encode().lower()):
+            line = b"\x01" * 7 + word + b"\x02"
+            yield word, [line[i : i + 8] for i in range(len(line) - 7)]
+
+
+def test_op2_scores_by_hand(spark):
+    """Every score from the counts: Kneser-Ney down to single letters, and the mixture by words."""
+    import random
+
+    from sparkwalk.llm.toxicity import DISCOUNT, MOST_RATIO, fit_ratio_model, score_texts
+
+    rng = random.Random(8)
+    texts = [(int(i % 3 == 0), " ".join(rng.choice(["alpha", "beta", "betas", "Gamma", "vile", "viler", "viles"][: 4 + 3 * (i % 3 == 0)]) for _ in range(rng.randrange(1, 9)))) for i in range(40)]
+    model = fit_ratio_model(spark.createDataFrame(texts, "toxic int, text string").repartition(3))
+    model.share, model.slope, model.offset = 0.02, 3.0, -1.0
+    n = {k: Counter(g for t, x in texts if t == k for _, gs in spelled_out([x]) for g in gs) for k in (0, 1)}
+    assert len(model.grams) == len(set(n[0]) | set(n[1]))
+    current, joins = set(n[0]) | set(n[1]), {}
+    for m in range(7, 0, -1):
+        joins[m] = Counter(g[-m:] for g in current)
+        current = set(joins[m])
+
+    def shared(tail):
+        if not tail:
+            return 1 / 256
+        own = {t: c for t, c in joins[len(tail)].items() if t[:-1] == tail[:-1]}
+        if not own:
+            return shared(tail[1:])
+        return (max(own.get(tail, 0) - DISCOUNT, 0) + DISCOUNT * len(own) * shared(tail[1:])) / sum(own.values())
+
+    def prob(k, gram):
+        own = {g: c for g, c in n[k].items() if g[:7] == gram[:7]}
+        if not own:
+            return shared(gram[1:])
+        return (max(own.get(gram, 0) - DISCOUNT, 0) + DISCOUNT * len(own) * shared(gram[1:])) / sum(own.values())
+
+    asked = [x for _, x in texts] + ["betamax vileness", "zzz", "", None, "42 !", "vile " * 300_000]
+    docs = spark.createDataFrame(list(enumerate(asked)), "doc_id long, text string")
+    ratio = {w: min(sum(math.log(prob(1, g) / prob(0, g)) for g in gs), MOST_RATIO) for w, gs in spelled_out({t for t in asked if t and len(t) < 1000})}
+    for r in score_texts(docs, model).collect():
+        words_ = [w for w, _ in spelled_out([asked[r["doc_id"]] or ""])]
+        want = sum(math.log1p(0.02 * math.expm1(ratio[w])) for w in words_) / len(words_) if words_ else 0.0
+        assert abs(r["ratio"] - want) < 1e-4 and abs(r["score"] - 1 / (1 + math.exp(1 - 3 * want))) < 1e-4
