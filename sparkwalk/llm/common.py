@@ -10,6 +10,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
+FILTER_WORDS = 1 << 18  # of 64 bits, for the filters of all runs
 SPACE_WORD = r"[^\x20\x09-\x0D]+"
 
 _own_dirs: dict[str, str] = {}
@@ -64,6 +65,28 @@ def stage(df: DataFrame, name: str, **options: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def _filter_bits(n_runs: int) -> tuple[Column, Column]:
+    """Word and bit of a digest in the filter of its run."""
+    words = max(16, FILTER_WORDS // n_runs)
+    return F.pmod(F.xxhash64("digest"), F.lit(words)).cast("int"), F.pmod(F.xxhash64(F.lit(1), "digest"), F.lit(64)).cast("int")
+
+
+def run_filters(entries: DataFrame, n_runs: int) -> DataFrame:
+    """(run, word, mask): the filter of each run over the digests of `entries` (run, digest). All
+    filters together have FILTER_WORDS words (16 a run at least), however many digests there are."""
+    word, bit = _filter_bits(n_runs)
+    one = entries.select("run", word.alias("word"), bit.alias("bit")).groupBy("run", "word", "bit").agg(F.count(F.lit(1)).alias("n"))
+    return one.groupBy("run", "word").agg(F.bit_or(F.expr("shiftleft(1L, bit)")).alias("mask"))
+
+
+def probed(rows: DataFrame, filters: DataFrame, n_runs: int) -> DataFrame:
+    """Adds `maybe`: false where the filter of the row's run has no such digest. The filters are
+    broadcast; their size has a fixed bound."""
+    word, bit = _filter_bits(n_runs)
+    asked = rows.withColumns({"word": word, "bit": bit}).join(F.broadcast(filters), ["run", "word"], "left")
+    return asked.withColumn("maybe", F.coalesce(F.expr("mask & shiftleft(1L, bit)"), F.lit(0).cast("long")) != 0).drop("word", "bit", "mask")
+
+
 def columns_of(df: DataFrame) -> dict:
     """A small result on the driver as numpy columns."""
     got = df.toArrow()

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from sparkwalk.llm.common import ascii_lower, shuffle_partitions, stage, table
+from sparkwalk.llm.common import ascii_lower, probed, run_filters, shuffle_partitions, stage, table
 
 
 def normal_text(text: Column) -> Column:
@@ -24,8 +24,7 @@ def _keyed(docs: DataFrame, key: Column, n_runs: int, *more: Column) -> DataFram
 
 
 def flush_runs(rows: DataFrame, n_runs: int, keep: str) -> DataFrame:
-    """One memtable a run: a digest's best id and count, flushed as a sorted Parquet run with
-    a Bloom filter on the digest."""
+    """One memtable a run: a digest's best id and count, flushed as a sorted Parquet run."""
     best = F.max if keep == "largest" else F.min
     runs = rows.repartition(n_runs, "run").groupBy("run", "digest").agg(best("row_id").alias("head"), F.count(F.lit(1)).alias("n")).sortWithinPartitions("run", "digest")
     return stage(runs, "runs", **{"parquet.bloom.filter.enabled#digest": "true", "parquet.bloom.filter.max.bytes": str(1 << 20)})
@@ -40,10 +39,12 @@ def compact(runs: DataFrame, keep: str) -> DataFrame:
 
 
 def collisions(docs: DataFrame, located: DataFrame, n_runs: int, digest) -> DataFrame:
-    """Digests whose rows differ in bytes. Hits are compared run by run, then the runs'
-    extremes with each other: no group meets in one task, and no text is paired."""
-    texts = _keyed(docs, digest(F.col("norm")), n_runs, F.col("norm"))
-    hits = texts.join(located.filter("group_size > 1").select("run", "digest"), ["run", "digest"], "left_semi")
+    """Digests whose rows differ in bytes. The filters of the runs say which rows can be hits, and
+    of the others no text moves. Hits are compared run by run, then the runs' extremes with
+    each other: no group meets in one task, and no text is paired."""
+    several = located.filter("group_size > 1").select("run", "digest")
+    texts = probed(_keyed(docs, digest(F.col("norm")), n_runs, F.col("norm")), stage(run_filters(several, n_runs), "filters"), n_runs).filter("maybe").drop("maybe")
+    hits = texts.join(several, ["run", "digest"], "left_semi")
     by_run = hits.groupBy("run", "digest").agg(F.min("norm").alias("lo"), F.max("norm").alias("hi"))
     return by_run.groupBy("digest").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi")).filter("lo <> hi").select("digest")
 
@@ -55,8 +56,8 @@ def exact_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     with the smallest (or largest) id stays; of rows that repeat that id one stays. Null ids
     are neither smallest nor largest unless the group has no other id: then keep_id is null
     and one row stays. Digest hits are verified by bytes; rows whose digest collides are
-    indexed again by the text itself. An empty table gives an empty result; other columns
-    are ignored.
+    indexed again by the text itself. Texts of any length are hashed whole. An empty table
+    gives an empty result; other columns are ignored, whatever their names.
     """
     if keep not in ("smallest", "largest"):
         raise ValueError(keep)
@@ -64,7 +65,7 @@ def exact_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     base = docs.select(F.col(id_col).alias("row_id"), normal_text(F.col(text_col)).alias("norm"))
 
     def resolve(part: DataFrame, key) -> tuple[DataFrame, DataFrame]:
-        rows = _keyed(part, key(F.col("norm")), n_runs, F.sha2(F.col("norm").cast("binary"), 256).alias("text_sha256"))
+        rows = stage(_keyed(part, key(F.col("norm")), n_runs, F.sha2(F.col("norm").cast("binary"), 256).alias("text_sha256")), "keys")
         located = compact(flush_runs(rows.select("row_id", "digest", "run"), n_runs, keep), keep)
         first = F.row_number().over(Window.partitionBy("run", "digest", "row_id").orderBy("row_id"))
         joined = rows.join(located, ["run", "digest"]).withColumn("first", first)
