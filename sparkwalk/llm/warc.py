@@ -9,32 +9,39 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from sparkwalk.llm.common import shuffle_partitions, stage_path, table
+from sparkwalk.llm.common import probed, run_filters, shuffle_partitions, stage, stage_path, table
 
 CRLF = "\r\n"
+ARCHIVE_BYTES = 16 << 20  # from which on an archive file is closed
 REVISIT_PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
 READ_SCHEMA = "page_id long, payload_bytes long, payload_digest string, record_type string, refers_to long, url string, payload string"
 
 
 def resolve_revisits(pages: DataFrame, min_bytes: int = 1000, n_runs: int | None = None) -> DataFrame:
-    """Headers of all pages with record_type and refers_to.
+    """Pages with their headers, record_type and refers_to.
 
     Headers alone are shuffled by payload digest: first within runs (a hash of the id), so a
-    payload of a third of all pages is spread, then one entry a run and digest. Joined back on
-    (run, digest), each record meets its original response. Rows that repeat the largest id
-    are all responses; null ids never are the original unless all ids of a payload are null.
+    payload of a third of all pages is spread, then one entry a run and digest. Filters of
+    the runs tell which pages can have a payload that occurs again: only those are joined
+    with the original response, on (run, digest); all others are responses where they lie,
+    and their payloads never move. Rows that repeat the largest id are all responses; null
+    ids never are the original unless all ids of a payload are null. Null html is empty; an
+    empty table gives no row; columns beside page_id, url and html are ignored.
     """
     n_runs = n_runs or max(16, shuffle_partitions(pages.sparkSession))
     payload = F.coalesce(F.col("html"), F.lit("")).cast("binary")
-    heads = pages.select("page_id", F.octet_length(payload).cast("long").alias("payload_bytes"), F.sha1(payload).alias("payload_digest"), F.pmod(F.xxhash64("page_id"), F.lit(n_runs)).cast("int").alias("run"), "url", "html")
+    heads = pages.select("page_id", F.octet_length(payload).cast("long").alias("payload_bytes"), F.sha1(payload).alias("digest"), F.pmod(F.xxhash64("page_id"), F.lit(n_runs)).cast("int").alias("run"), "url", "html")
     large = heads.filter(F.col("payload_bytes") >= min_bytes)
-    runs = large.groupBy("payload_digest", "payload_bytes", "run").agg(F.max("page_id").alias("head"))
-    originals = runs.groupBy("payload_digest", "payload_bytes").agg(F.max("head").alias("original"), F.collect_list("run").alias("in_runs"))
-    located = originals.select("payload_digest", F.explode("in_runs").alias("run"), "original", F.col("payload_bytes").alias("size"))
-    keyed = heads.withColumn("join_digest", F.when(F.col("payload_bytes") >= min_bytes, F.col("payload_digest")).otherwise(F.concat(F.lit("small:"), F.col("page_id").cast("string"))))
-    joined = keyed.join(located.withColumnRenamed("payload_digest", "join_digest"), ["run", "join_digest"], "left")
+    runs = large.groupBy("digest", "payload_bytes", "run").agg(F.max("page_id").alias("head"), F.count(F.lit(1)).alias("n"))
+    originals = runs.groupBy("digest", "payload_bytes").agg(F.max("head").alias("original"), F.sum("n").alias("n"), F.collect_list("run").alias("in_runs")).filter("n > 1")
+    located = stage(originals.select("digest", F.col("payload_bytes").alias("size"), F.explode("in_runs").alias("run"), "original"), "originals")
+    asked = probed(heads, stage(run_filters(located, n_runs), "filters"), n_runs)
+    several = asked.filter("maybe").join(located, ["run", "digest"], "left").withColumn("original", F.when(F.col("size") == F.col("payload_bytes"), F.col("original")))
     revisit = F.col("original").isNotNull() & ~F.col("page_id").eqNullSafe(F.col("original"))
-    return joined.select("page_id", "payload_bytes", "payload_digest", F.when(revisit, "revisit").otherwise("response").alias("record_type"), F.when(revisit, F.col("original")).alias("refers_to"), "url", "html")
+    out = ("page_id", "payload_bytes", F.col("digest").alias("payload_digest"))
+    again = several.select(*out, F.when(revisit, "revisit").otherwise("response").alias("record_type"), F.when(revisit, F.col("original")).alias("refers_to"), "url", "html")
+    once = asked.filter("not maybe").select(*out, F.lit("response").alias("record_type"), F.lit(None).cast(pages.schema["page_id"].dataType).alias("refers_to"), "url", "html")
+    return once.union(again)
 
 
 def record_text(date: str = "2024-01-01T00:00:00Z"):
@@ -54,12 +61,71 @@ def record_text(date: str = "2024-01-01T00:00:00Z"):
     return F.concat(head, block)
 
 
+def _archived(gzip: bool):
+    """Records as whole archive files: a gzip member a record, and what follows the last record
+    of a file left out, as the writer puts it there."""
+
+    def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[bytes] = []
+        size = 0
+
+        def closed() -> pa.RecordBatch:
+            raw = b"".join(held)
+            if gzip and raw[-1]:  # a last record of 16 MB and more: an empty member ends in 0
+                raw += _member(b"")
+            return pa.RecordBatch.from_arrays([pa.array([raw[: -len(_end(gzip))]], pa.binary())], ["value"])
+
+        for batch in batches:
+            for cell in batch.column("value"):
+                record = cell.as_py().encode("utf-8", "surrogatepass") + b"\r\n\r\n"
+                held.append(_member(record) if gzip else record)
+                size += len(held[-1])
+                if size >= ARCHIVE_BYTES:
+                    yield closed()
+                    held, size = [], 0
+        if held:
+            yield closed()
+
+    return pack
+
+
+def _member(raw: bytes) -> bytes:
+    packer = zlib.compressobj(6, wbits=31)
+    return packer.compress(raw) + packer.flush()
+
+
+def _end(gzip: bool) -> str:
+    """The writer's line separator: the last byte of a gzip member (the highest of its size), or
+    the last blank line."""
+    return "\0" if gzip else CRLF
+
+
 def write_archives(pages: DataFrame, path: str, compression: str = "gzip", **options) -> None:
-    """Writes archives through Spark's own writer, so to any store it knows. A record a row;
-    the line separator is the blank lines that end a record. The records come out of the
-    header join in many even partitions, and no file holds more than max records."""
-    resolved = resolve_revisits(pages, **options)
-    resolved.select(record_text().alias("value")).write.option("lineSep", CRLF + CRLF).option("compression", compression).option("maxRecordsPerFile", 5000).text(path)
+    """Writes archives through Spark's own writer, so to any store it knows. A row is a whole
+    archive of ARCHIVE_BYTES or one record more, and a file; with gzip each record is a member
+    of its own, so that a reader can begin at any of them. An empty table gives no archive."""
+    gzip = compression == "gzip"
+    packed = resolve_revisits(pages, **options).select(record_text().alias("value")).mapInArrow(_archived(gzip), "value binary")
+    packed.select(F.col("value").cast("string").alias("value")).write.option("lineSep", _end(gzip)).option("maxRecordsPerFile", 1).text(path)
+
+
+def members(raw: bytes) -> Iterator[bytes]:
+    """The gzip members of an archive one after the other, or all of a plain one."""
+    if raw[:2] != b"\x1f\x8b":
+        yield raw
+        return
+    left = memoryview(raw)
+    while len(left):
+        unpacker = zlib.decompressobj(wbits=31)
+        out = [unpacker.decompress(left[: 1 << 16])]
+        at = 1 << 16
+        while not unpacker.eof and at < len(left):
+            out.append(unpacker.decompress(left[at : at + (1 << 16)]))
+            at += 1 << 16
+        if not unpacker.eof:
+            raise ValueError("an archive is cut off")
+        yield b"".join(out)
+        left = left[min(at, len(left)) - len(unpacker.unused_data) :]
 
 
 def records(raw: bytes) -> Iterator[tuple[dict[str, str], memoryview]]:
@@ -88,12 +154,9 @@ def _parsed(with_payload: bool):
 
         for batch in batches:
             for cell in batch.column("content"):
-                raw = cell.as_py()
-                if raw[:2] == b"\x1f\x8b":
-                    raw = zlib.decompress(raw, wbits=31)
                 out: list[tuple] = []
                 held = 0
-                for head, block in records(raw):
+                for head, block in (x for raw in members(cell.as_py()) for x in records(raw)):
                     split = bytes(block[:4096]).find(b"\r\n\r\n") + 4
                     kind, payload = head["warc-type"], block[split:]
                     stated = head["warc-payload-digest"].removeprefix("sha1:")
