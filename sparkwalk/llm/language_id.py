@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from sparkwalk.llm.common import columns_of, id_remainder, table
-from sparkwalk.llm.textkernel import text_chunks
+from sparkwalk.llm.textkernel import CHUNK_BYTES, text_chunks
 
 BUCKETS = 1 << 16
 SAMPLE_PER_LANGUAGE = 3000
@@ -26,11 +26,17 @@ _FOLD = np.array([c + 32 if 65 <= c <= 90 else c if c >= 128 or 97 <= c <= 122 e
 def ngram_features(column: pa.Array) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
     """(row, bucket ids, counts) of hashed byte trigrams whose middle byte is of a letter."""
     for at, end, data, offsets in text_chunks(column):
-        padded = np.zeros(len(data) + 2, dtype=np.uint32)
-        padded[1:-1] = _FOLD[data]
-        code = (padded[:-2] << np.uint32(16)) | (padded[1:-1] << np.uint32(8)) | padded[2:]
-        code = ((code * np.uint32(2654435761)) >> np.uint32(16)).astype(np.int64)
-        inside = padded[1:-1] > 0
+        if end == at + 1 and len(data) > 2 * CHUNK_BYTES:  # a long text: in stretches, each with its neighbours
+            total = np.zeros(BUCKETS, dtype=np.int64)
+            for a in range(0, len(data), CHUNK_BYTES):
+                code, inside = _trigrams(data[max(0, a - 1) : a + CHUNK_BYTES + 1])
+                own = slice(min(a, 1), min(a, 1) + min(CHUNK_BYTES, len(data) - a))
+                total += np.bincount(code[own][inside[own]], minlength=BUCKETS)
+            ids = np.flatnonzero(total)
+            if len(ids):
+                yield at, ids, total[ids]
+            continue
+        code, inside = _trigrams(data)
         for i in range(end - at):
             a, b = offsets[i], offsets[i + 1]
             own = code[a:b][inside[a:b]]
@@ -43,6 +49,14 @@ def ngram_features(column: pa.Array) -> Iterator[tuple[int, np.ndarray, np.ndarr
                 yield at + i, ids, counts
 
 
+def _trigrams(data: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The bucket of the trigram about each byte, and whether that byte is of a letter."""
+    padded = np.zeros(len(data) + 2, dtype=np.uint32)
+    padded[1:-1] = _FOLD[data]
+    code = (padded[:-2] << np.uint32(16)) | (padded[1:-1] << np.uint32(8)) | padded[2:]
+    return ((code * np.uint32(2654435761)) >> np.uint32(16)).astype(np.int32), padded[1:-1] > 0
+
+
 def profile_counts(docs: DataFrame) -> DataFrame:
     """(lang, bucket, n) over all rows of `docs`."""
 
@@ -168,8 +182,9 @@ def identify(docs: DataFrame, langs: list[str], probs: np.ndarray, keep: tuple[s
 
     A text that is null or has no letter is `und` with score 0, as is every text when no
     language was learned. Ties go to the first language in code point order. Repeated rows
-    are judged one by one; other columns are ignored unless kept. No shuffle: the profiles,
-    bounded by languages x 65,536, go with the task.
+    are judged one by one, texts of any length whole; an empty table gives no row; other
+    columns are ignored unless kept, and none that is kept may be called like a result. No
+    shuffle: the profiles, bounded by languages x 65,536, go with the task.
     """
     fields = ", ".join(f"`{k}` {docs.schema[k].dataType.simpleString()}" for k in keep)
 
@@ -186,7 +201,9 @@ def identify(docs: DataFrame, langs: list[str], probs: np.ndarray, keep: tuple[s
 
 
 def keep_identified(docs: DataFrame, langs: list[str], probs: np.ndarray) -> DataFrame:
-    """The rows of `docs`, with all their columns, whose language can be told."""
+    """The rows of `docs`, with all their columns, whose language can be told: not those whose
+    text is null, empty or without a letter. Repeated rows are judged one by one; where no
+    language was learned, and from an empty table, nothing is left."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:

@@ -567,8 +567,9 @@ def score_lm(docs: DataFrame, model: NgramModel) -> DataFrame:
 
     Null text is empty: it has one token, its end. A word never seen in training counts as the
     one unknown word; a model of no texts scores every token as that. Rows that repeat are
-    scored one by one, null ids come back null; other columns are ignored. A context of many
-    pairs is spread by the next word, so no shard takes more than its share.
+    scored one by one, texts of any length whole, null ids come back null; an empty table gives
+    no row; other columns are ignored. A context of many pairs is spread by the next word, so
+    no shard takes more than its share.
     """
     vocab = model.vocab
     asked = requests(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "held_out", F.col("text").cast("string").alias("text")), vocab)

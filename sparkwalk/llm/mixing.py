@@ -48,7 +48,8 @@ def mix_sources(docs: DataFrame, weights: tuple[float, ...] = (5, 2, 1), share:
     is cut in two steps, bucket sums and then the rows of a bucket, so a source of any size
     is spread over 4096 keys. Null text has size 0, null source is a source of its own, an
     empty source takes nothing; rows of one id follow each other in the order of their size,
-    and repeated rows count one by one. An empty table gives an empty result.
+    and repeated rows count one by one; a text of any length is taken whole. An empty table
+    gives an empty result; other columns are ignored, whatever their names.
     """
     key = F.md5(F.concat(F.lit(f"{seed}:"), F.coalesce(F.col("doc_id").cast("string"), F.lit(""))).cast("binary"))
     rows = docs.select("doc_id", "source", word_count(F.col("text")).alias("size"), key.alias("draw"), *carry).withColumn("bucket", F.substring("draw", 1, BUCKET_HEX))
@@ -67,7 +68,8 @@ def mix_sources(docs: DataFrame, weights: tuple[float, ...] = (5, 2, 1), share:
 
 
 def mixed_documents(docs: DataFrame, **options) -> DataFrame:
-    """The mix itself: each document as often as it is taken, with its own columns."""
+    """The mix itself: each document as often as it is taken, with its own columns, nulls and
+    repeated rows as `mix_sources` has them. An empty table gives an empty one."""
     held = F.struct(*docs.columns).alias("held")
     mixed = mix_sources(docs.withColumn("held", held), carry=("held",), **options)
     return mixed.withColumn("copy", F.explode(F.sequence(F.lit(1), F.greatest("times", F.lit(1))))).filter("times > 0").select("held.*")

@@ -132,3 +132,78 @@ def test_warc_edges(spark, tmp_path):
     assert resolve_revisits(pages.limit(0)).collect() == []
     write_archives(pages.limit(0), f"file://{tmp_path}/none-at-all")
     assert read_archives(spark, f"file://{tmp_path}/none-at-all").collect() == []
+
+
+def test_parts_of_a_benchmark_add_up(spark, edge_docs):
+    """However small the parts, the same spans, counts and digests."""
+    rows = [(i, f"quick brown fox jumps over the lazy dog and runs away at once w{i}") for i in range(9)] + [(20, "one"), (21, "jumps over"), (22, "dog and runs"), (23, None), (24, "")]
+    items = spark.createDataFrame(rows, "item_id long, text string")
+    whole = decontaminate(edge_docs, items, spans=True)
+    for options in ({"max_items": 2}, {"max_bytes": 100}):
+        parts = decontaminate(edge_docs, items, spans=True, **options)
+        assert sorted(map(repr, parts.select(*whole.columns).collect())) == sorted(map(repr, whole.collect()))
+        kept = clean_documents(edge_docs, items, **options).collect()
+        assert sorted(map(repr, kept)) == sorted(map(repr, clean_documents(edge_docs, items).collect()))
+        assert decontaminate(edge_docs.limit(0), items, **options).collect() == []
+
+
+def test_archives_are_bounded_and_have_a_member_a_record(spark, tmp_path, monkeypatch):
+    import zlib
+
+    from sparkwalk.llm import warc
+
+    monkeypatch.setattr(warc, "ARCHIVE_BYTES", 5000)
+    rows = [(i, f"http://a/{i}", ("same " if i % 3 else f"own{i} ") * 400) for i in range(60)] + [(100, "http://big/", "é" * 9_000_000)]
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string")
+    write_archives(pages, f"file://{tmp_path}/w")
+    files = [f for f in (tmp_path / "w").glob("part-*") if f.stat().st_size]
+    assert len(files) > 3
+    n = 0
+    for f in files:
+        raw = f.read_bytes()
+        while raw:
+            one = zlib.decompressobj(wbits=31)
+            text = one.decompress(raw)
+            raw = one.unused_data
+            assert text.count(b"WARC/1.1") == 1 and text.endswith(b"\r\n\r\n") if text else len(raw) == 0
+            n += bool(text)
+    assert n == 61
+    out = {r["page_id"]: r for r in read_archives(spark, f"file://{tmp_path}/w").collect()}
+    assert len(out) == 61 and out[100]["payload_bytes"] == 18_000_000
+    assert all((out[i]["record_type"], out[i]["refers_to"]) == (("revisit", 59) if i % 3 and i < 59 else ("response", None)) for i in range(60))
+
+
+def test_only_possible_copies_move(spark):
+    """Filters of the runs keep the text of other rows out of the exchange."""
+    from sparkwalk.llm.common import probed, run_filters
+
+    rows = spark.range(2000).select((F.col("id") % 4).cast("int").alias("run"), F.sha2(F.col("id").cast("string"), 256).alias("digest"), "id")
+    held = rows.filter("id < 50").select("run", "digest")
+    out = probed(rows, run_filters(held, 4), 4)
+    assert out.filter("id < 50 and not maybe").isEmpty() and out.filter("maybe").count() < 60 and out.count() == 2000
+
+
+def test_rewriting_keeps_columns_that_clash(spark, tmp_path):
+    docs = spark.range(500).select(F.col("id").alias("doc_id"), F.expr("repeat('x', cast(id as int))").alias("text"), F.lit(5).alias("shard"), F.lit("a").alias("slot"))
+    placed = rewrite_affected(docs, f"file://{tmp_path}/s", n_old=2, n_new=5, n_blocks=8)
+    files = spark.read.parquet(f"file://{tmp_path}/s")
+    assert {"doc_id", "text", "shard", "slot", "new_shard", "new_slot"} == set(files.columns)
+    want = {r["doc_id"]: (r["shard"], r["slot"]) for r in placed.collect()}
+    got = files.collect()
+    assert got and all((r["new_shard"], r["new_slot"]) == want[r["doc_id"]] and len(r["text"]) == r["doc_id"] for r in got)
+    assert {r["doc_id"] for r in got} >= {r["doc_id"] for r in placed.filter("moved").collect()}
+
+
+def test_long_texts_count_whole(spark):
+    """Trigrams, words and shingles of a text of several chunks are those of its parts."""
+    import numpy as np
+    import pyarrow as pa
+
+    from sparkwalk.llm import language_id
+    from sparkwalk.llm.textkernel import CHUNK_BYTES
+
+    text = "Älpha bêta gamma " * (CHUNK_BYTES // 4)
+    ((_, ids, counts),) = list(language_id.ngram_features(pa.array([text])))
+    code, inside = language_id._trigrams(np.frombuffer(text.encode(), dtype=np.uint8))
+    want = np.bincount(code[inside], minlength=language_id.BUCKETS)
+    assert (want[ids] == counts).all() and counts.sum() == want.sum()
