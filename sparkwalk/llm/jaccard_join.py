@@ -24,8 +24,8 @@ from sparkwalk.llm.components import connected_components
 from sparkwalk.llm.textkernel import mix64, text_shingle_sets
 
 LARGEST_LIGHT = 24
-FREQUENT_SHARE = 2048  # a shingle in 1 / 2048 of the sets of a block (4 at least) is frequent
-FREQUENT_BLOCK = 1 << 21  # shingles counted together
+FREQUENT_SHARE = 4096  # a shingle in 1 / 4096 of the sets of a block (3 at least) is frequent
+FREQUENT_BLOCK = 1 << 22  # shingles counted together
 MOST_SEEN = 1 << 18  # sets that a task remembers, so as not to send them again
 FLUSH_KEYS = 1 << 18
 MOST_FREQUENT = 1 << 17  # frequent shingles that are put last in the order
@@ -116,7 +116,7 @@ def _named_sets(docs: DataFrame, k: int) -> DataFrame:
             own.sort()
             at = np.flatnonzero(np.concatenate([[True], own[1:] != own[:-1]]))
             n = np.diff(np.append(at, held))
-            often = n >= max(4, sets // FREQUENT_SHARE)
+            often = n >= max(3, sets // FREQUENT_SHARE)
             return row(int(often.sum()), shingle=pa.array(own[at[often]].view(np.int64)), df=pa.array(n[often].astype(np.int64)))
 
         for batch in batches:
