@@ -28,7 +28,7 @@ WIDTH = 1 << 16  # names below are codes, all others hashes
 DISCOUNT = 0.75
 TOKENS_PER_SHARD = 32_000_000
 BLOCK_TOKENS = 2_000_000
-SWEEP = 4_000_000
+SWEEP = 2_000_000
 END_WORD = 0  # stands for the end among word hashes
 
 
@@ -149,6 +149,15 @@ def _pairs(names: np.ndarray, word_at: np.ndarray) -> tuple[np.ndarray, np.ndarr
     return before, tokens, text
 
 
+def _alike(shard: np.ndarray, first: np.ndarray, second: np.ndarray) -> np.ndarray:
+    """An order by shard in which equal contexts, and of a context equal words, lie together, so
+    that what is sent packs well."""
+    high, low = (mix64(x) >> np.uint64(40) for x in (first, second))
+    if int(shard.max(initial=0)) >= 1 << 16:
+        return np.lexsort((low, high, shard))
+    return np.argsort((shard.astype(np.uint64) << np.uint64(48)) | (high << np.uint64(24)) | low, kind="stable")
+
+
 def _numbered(names: np.ndarray, rare: np.ndarray) -> np.ndarray:
     """Codes as they are, hashes by their place in `rare`; those it lacks by the number after all."""
     out, big = names.astype(np.int64), names >= WIDTH
@@ -330,7 +339,7 @@ def requests(docs: DataFrame, vocab: Vocabulary) -> DataFrame:
             name = (task << 32) | block
             first, second, text, local = (np.concatenate([h[i] for h in held]) for i in range(4))
             shard = vocab.shards(first, second)
-            order = np.argsort(shard, kind="stable")
+            order = _alike(shard, first, second)
             cuts = np.searchsorted(shard[order], np.arange(vocab.n_shards + 1))
             text = text[order].astype(np.uint16 if texts <= 1 << 16 else np.uint32)
             rows = [(s, ASKED, name, codes, text[own].tobytes(), hashes, b"") for s, own, codes, hashes in _cells(first[order], second[order], cuts)]
@@ -383,7 +392,8 @@ def _shares(trie: NgramTrie | None, first: np.ndarray, second: np.ndarray, width
 
 def _answered(vocab: Vocabulary):
     """Answers the requests of a shard, which follow its trie. Tokens that are frequent words
-    are scored; those that are not go on, with both shares, to the shard of the word."""
+    are scored; those that are not go on, with both shares as the trie has them, to the shard of
+    the word."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         uni = vocab.unigram(vocab.code_counts())
@@ -412,7 +422,8 @@ def _answered(vocab: Vocabulary):
                 sums = np.rec.fromarrays([np.arange(len(sums)), sums], dtype=SCORE_TYPE)[np.bincount(texts) > 0]
                 rows.append((int(name % vocab.n_shards), SCORED, name, sums.tobytes(), b"", b"", b""))
             words, block, text = second[far], block[far], text[far].astype(np.uint32)
-            own, spare = own[which[far]].astype(np.float32), spare[which[far]].astype(np.float32)
+            own = np.where(own > 0, quantise(np.log10(np.maximum(own, 1e-9))), -1).astype(np.int16)[which[far]]
+            spare = quantise(np.log10(spare))[which[far]]
             to = vocab.word_shards(words)
             order = np.argsort(to, kind="stable")
             cuts = np.searchsorted(to[order], np.arange(vocab.n_shards + 1))
@@ -490,8 +501,10 @@ def _weighed(vocab: Vocabulary):
                     words.append(np.frombuffer(a, dtype=np.uint64))
                     counts.append(np.frombuffer(b, dtype=np.int64))
                 elif kind == ASKED:
-                    shares = np.frombuffer(d, dtype=np.float32).astype(np.float64)
-                    waiting.append((np.frombuffer(a, dtype=np.uint64), np.frombuffer(b, dtype=np.int64), np.frombuffer(c, dtype=np.uint32), shares[: len(shares) // 2], shares[len(shares) // 2 :]))
+                    n = len(a) // 8
+                    own, spare = np.frombuffer(d, dtype=np.int16, count=n), np.frombuffer(d, dtype=np.uint8, offset=2 * n)
+                    shares = np.where(own < 0, 0.0, 10.0 ** restore(own)), 10.0 ** restore(spare)
+                    waiting.append((np.frombuffer(a, dtype=np.uint64), np.frombuffer(b, dtype=np.int64), np.frombuffer(c, dtype=np.uint32), *shares))
                     held += len(waiting[-1][0])
                     if held > SWEEP:
                         yield from replies()
