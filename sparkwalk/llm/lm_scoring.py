@@ -29,6 +29,7 @@ DISCOUNT = 0.75
 TOKENS_PER_SHARD = 32_000_000
 BLOCK_TOKENS = 2_000_000
 SWEEP = 2_000_000
+MOST_TEXTS = 1 << 16  # of a block, so that a text goes by two bytes
 END_WORD = 0  # stands for the end among word hashes
 
 
@@ -341,7 +342,7 @@ def requests(docs: DataFrame, vocab: Vocabulary) -> DataFrame:
             shard = vocab.shards(first, second)
             order = _alike(shard, first, second)
             cuts = np.searchsorted(shard[order], np.arange(vocab.n_shards + 1))
-            text = text[order].astype(np.uint16 if texts <= 1 << 16 else np.uint32)
+            text = text[order].astype(np.uint16)
             rows = [(s, ASKED, name, codes, text[own].tobytes(), hashes, b"") for s, own, codes, hashes in _cells(first[order], second[order], cuts)]
             rows.append((int(name % vocab.n_shards), LOCAL, name, local.tobytes(), b"", b"", b""))
             yield _rows(rows)
@@ -352,6 +353,9 @@ def requests(docs: DataFrame, vocab: Vocabulary) -> DataFrame:
             doc = ids.fill_null(0).to_numpy(zero_copy_only=False)
             out = batch.column("held_out").to_numpy(zero_copy_only=False)
             for at, end, data, offsets in text_chunks(batch.column("text")):
+                if texts + end - at > MOST_TEXTS:
+                    yield from sent()
+                    block, held, texts, tokens = block + 1, [], 0, 0
                 words, word_at = word_hashes(data, offsets)
                 n = np.diff(word_at)
                 names = vocab.names(words)
@@ -378,8 +382,8 @@ def requests(docs: DataFrame, vocab: Vocabulary) -> DataFrame:
 
 
 LOCAL_TYPE = np.dtype([("doc", "<i8"), ("null", "?"), ("out", "?"), ("tokens", "<i8"), ("known", "<i8"), ("base", "<f8")])
-SCORE_TYPE = np.dtype([("text", "<u4"), ("score", "<f4")])
-REPLY_TYPE = np.dtype([("text", "<u4"), ("known", "<u4"), ("base", "<f8"), ("score", "<f4")])
+SCORE_TYPE = np.dtype([("text", "<u2"), ("score", "<f4")])
+REPLY_TYPE = np.dtype([("text", "<u2"), ("known", "<u4"), ("base", "<f8"), ("score", "<f4")])
 
 
 def _shares(trie: NgramTrie | None, first: np.ndarray, second: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
@@ -421,7 +425,7 @@ def _answered(vocab: Vocabulary):
                 sums = np.bincount(texts, weights=scores[part][near])
                 sums = np.rec.fromarrays([np.arange(len(sums)), sums], dtype=SCORE_TYPE)[np.bincount(texts) > 0]
                 rows.append((int(name % vocab.n_shards), SCORED, name, sums.tobytes(), b"", b"", b""))
-            words, block, text = second[far], block[far], text[far].astype(np.uint32)
+            words, block, text = second[far], block[far], text[far]
             own = np.where(own > 0, quantise(np.log10(np.maximum(own, 1e-9))), -1).astype(np.int16)[which[far]]
             spare = quantise(np.log10(spare))[which[far]]
             to = vocab.word_shards(words)
@@ -447,7 +451,7 @@ def _answered(vocab: Vocabulary):
                     passed.append((s, LOCAL, name, a, b"", b"", b""))
                 else:
                     first, second = _pairs_of(a, c)
-                    waiting.append((name, first, second, np.frombuffer(b, dtype=np.uint32 if len(b) == 4 * len(first) else np.uint16)))
+                    waiting.append((name, first, second, np.frombuffer(b, dtype=np.uint16)))
                     held += len(first)
                     if held > SWEEP:
                         yield from replies()
@@ -480,7 +484,7 @@ def _weighed(vocab: Vocabulary):
                 at = np.minimum(np.searchsorted(table_[0], asked), len(table_[0]) - 1)
                 n = np.where(table_[0][at] == asked, table_[1][at], 0)
             names, which = np.unique(block, return_inverse=True)
-            keys, of = np.unique((which.astype(np.int64) << 32) | text, return_inverse=True)
+            keys, of = np.unique((which.astype(np.int64) << 32) | text.astype(np.int64), return_inverse=True)
             sums = np.zeros(len(keys), dtype=REPLY_TYPE)
             sums["text"] = keys & 0xFFFFFFFF
             sums["known"] = np.bincount(of, weights=n > 0)
@@ -504,7 +508,7 @@ def _weighed(vocab: Vocabulary):
                     n = len(a) // 8
                     own, spare = np.frombuffer(d, dtype=np.int16, count=n), np.frombuffer(d, dtype=np.uint8, offset=2 * n)
                     shares = np.where(own < 0, 0.0, 10.0 ** restore(own)), 10.0 ** restore(spare)
-                    waiting.append((np.frombuffer(a, dtype=np.uint64), np.frombuffer(b, dtype=np.int64), np.frombuffer(c, dtype=np.uint32), *shares))
+                    waiting.append((np.frombuffer(a, dtype=np.uint64), np.frombuffer(b, dtype=np.int64), np.frombuffer(c, dtype=np.uint16), *shares))
                     held += len(waiting[-1][0])
                     if held > SWEEP:
                         yield from replies()
