@@ -13,6 +13,7 @@ import numpy as np
 import pyarrow as pa
 
 from sparkwalk.functions.counter_rng import APPENDIX, COIN, HEIGHT, MODULUS, SCAN, SLOT, STOP, draw_np
+from sparkwalk.plans.spec import scan_scale
 
 M = np.int64(MODULUS)
 
@@ -31,7 +32,7 @@ class PackedGraph:
     cut: np.ndarray | None = None
     alt: np.ndarray | None = None
     hi: np.ndarray | None = None
-    typed: tuple[np.ndarray, np.ndarray] | None = None
+    typed: tuple[np.ndarray, np.ndarray, np.ndarray] | None = None
     shipped: dict = field(default_factory=dict)
 
     def broadcast(self, context, sampler: str, typed: bool = False):
@@ -54,7 +55,7 @@ class PackedGraph:
         off = np.searchsorted(s, np.arange(len(ids) + 1))
         wsum = np.concatenate([[0], np.cumsum(w)])
         small = w.astype(np.int32) if w.max(initial=0) < 1 << 31 else w
-        return cls(ids, off, d.astype(np.int32), small, etype.astype(np.int16), wsum[off[1:]] - wsum[off[:-1]], s * np.int64(len(ids)) + d)
+        return cls(ids, off, d.astype(np.int32), small, etype.astype(np.int32), wsum[off[1:]] - wsum[off[:-1]], s * np.int64(len(ids)) + d)
 
     def with_sampler(self, sampler: str) -> PackedGraph:
         if sampler == "alias" and self.cut is None:
@@ -66,11 +67,19 @@ class PackedGraph:
     def by_type(self) -> tuple[np.ndarray, np.ndarray]:
         """Edge positions in (source, type, destination) order, and their (source, type) keys."""
         if self.typed is None:
-            key = np.repeat(np.arange(len(self.ids)), np.diff(self.off)) * np.int64(64) + self.etype
+            kinds = np.unique(self.etype)
+            key = np.repeat(np.arange(len(self.ids)), np.diff(self.off)) * np.int64(len(kinds)) + np.searchsorted(kinds, self.etype)
             order = np.lexsort((self.dst, key))
-            self.typed = order, key[order]
+            self.typed = order, key[order], kinds
         return self.typed
 
+    def of_type(self, v: np.ndarray, want: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Where the edges of v of the wanted type begin and end in the order of `by_type`."""
+        _, keys, kinds = self.by_type()
+        at = np.minimum(np.searchsorted(kinds, want), max(0, len(kinds) - 1))
+        own = np.where(kinds[at] == want, v * np.int64(len(kinds)) + at, -1) if len(kinds) else np.full(len(v), -1)
+        return np.searchsorted(keys, own), np.searchsorted(keys, own, "right")
+
     def adjacent(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
         key = a * np.int64(len(self.ids)) + b
         at = np.minimum(np.searchsorted(self.pair, key), max(0, len(self.pair) - 1))
@@ -130,10 +139,8 @@ class Plan:
 def _candidates(g: PackedGraph, plan: Plan, cur: np.ndarray, h0: np.ndarray, walker: np.ndarray, step: np.ndarray, trial: np.ndarray, want: np.ndarray | None = None) -> np.ndarray:
     """Edge positions drawn by the static factor."""
     if plan.stratified:
-        order, keys = g.by_type()
-        own = cur * np.int64(64) + want
-        lo, hi = np.searchsorted(keys, own), np.searchsorted(keys, own, "right")
-        return order[lo + (h0 * (hi - lo)) // M]
+        lo, hi = g.of_type(cur, want)
+        return g.by_type()[0][lo + (h0 * (hi - lo)) // M]
     base, deg = g.off[cur], g.off[cur + 1] - g.off[cur]
     if plan.sampler == "uniform" or plan.folded:
         return base + (h0 * deg) // M
@@ -264,14 +271,13 @@ def _wanted(plan: Plan, scheme: np.ndarray, step: np.ndarray) -> np.ndarray:
 
 
 def _has_type(g: PackedGraph, v: np.ndarray, want: np.ndarray) -> np.ndarray:
-    _, keys = g.by_type()
-    own = v * np.int64(64) + want
-    return np.searchsorted(keys, own) < np.searchsorted(keys, own, "right")
+    lo, hi = g.of_type(v, want)
+    return lo < hi
 
 
 def _scan(g: PackedGraph, plan: Plan, who: np.ndarray, cur, prev, a, s, scheme, step) -> tuple[np.ndarray, np.ndarray]:
     """One exact step by evaluating all out-edges: edge position (-1: none) and evaluations.
-    Masses are in integers (dynamic factors doubled), so every engine draws the same edge."""
+    Masses are in integers where a small factor makes them so, and every engine draws the same edge."""
     deg = g.off[cur[who] + 1] - g.off[cur[who]]
     owner = np.repeat(np.arange(len(who)), deg)
     first = np.concatenate([[0], np.cumsum(deg)])
@@ -280,22 +286,20 @@ def _scan(g: PackedGraph, plan: Plan, who: np.ndarray, cur, prev, a, s, scheme,
     if plan.kind == "typed":
         mass = mass * (g.etype[edge] == _wanted(plan, scheme[who], step[who])[owner])
     elif plan.kind == "second":
-        scale = scan_scale(plan.p, plan.q)
+        scale = scan_scale(plan.p, plan.q) or 1
+        exact = scale * (1 / plan.p), scale * (1 / plan.q)
+        back, out = (round(x) if abs(x - round(x)) < 1e-9 else x for x in exact)
         before = prev[who][owner]
-        pd = np.where(before < 0, scale, np.where(g.dst[edge] == before, round(scale / plan.p), np.where(g.adjacent(np.maximum(before, 0), g.dst[edge]), scale, round(scale / plan.q))))
+        pd = np.where(before < 0, scale, np.where(g.dst[edge] == before, back, np.where(g.adjacent(np.maximum(before, 0), g.dst[edge]), scale, out)))
         mass = mass * pd
     total = np.concatenate([[0], np.cumsum(mass)])
     own = total[first[1:]] - total[first[:-1]]
-    t = (draw_np(plan.seed, a, s, 0, SCAN) * own) // M + total[first[:-1]]
+    h = draw_np(plan.seed, a, s, 0, SCAN)
+    t = ((h * own) // M if own.dtype.kind == "i" else h * own / float(MODULUS)) + total[first[:-1]]
     at = np.searchsorted(total[1:], t, "right")
     return np.where(own > 0, edge[np.minimum(at, max(0, len(edge) - 1))], -1) if len(edge) else np.full(len(who), -1), deg
 
 
-def scan_scale(p: float, q: float) -> int:
-    """The least factor that makes 1/p, 1 and 1/q integers."""
-    return next(k for k in range(1, 1001) if abs(k / p - round(k / p)) < 1e-9 and abs(k / q - round(k / q)) < 1e-9)
-
-
 LOG_SCHEMA = "what string, walker long, step int, v long, etype int, reason string, trials int, evals int, preaccepts int, appendix int, queries int"
 _KINDS = [pa.string(), pa.int64(), pa.int32(), pa.int64(), pa.int32(), pa.string(), *[pa.int32()] * 5]
 _NAMES = [x.split()[0] for x in LOG_SCHEMA.split(", ")]
@@ -311,9 +315,16 @@ def walk_batches(packed, plan: Plan, keep: tuple[str, ...]):
             for at in range(0, batch.num_rows, 4096):
                 part = batch.slice(at, 4096)
                 walker = part.column("walker").to_numpy(zero_copy_only=False)
-                start = np.searchsorted(g.ids, part.column("start").to_numpy(zero_copy_only=False))
+                asked = part.column("start").to_numpy(zero_copy_only=False)
+                start = np.searchsorted(g.ids, asked)
+                known = g.ids[np.minimum(start, len(g.ids) - 1)] == asked if len(g.ids) else np.zeros(len(asked), dtype=bool)
                 scheme = part.column("scheme").to_numpy(zero_copy_only=False) if "scheme" in part.schema.names else None
-                moves, stops, ledger = run_walk(g, plan, walker, start, scheme)
+                moves, stops, ledger = run_walk(g, plan, walker[known], start[known], scheme[known] if scheme is not None else None)
+                if not known.all():  # a start that is no vertex: a walk that ends where it begins
+                    n, lost = int((~known).sum()), walker[~known]
+                    none = np.zeros(n, dtype=np.int64)
+                    moves.append((lost, none, asked[~known], np.full(n, -1, dtype=np.int32)))
+                    stops.append((lost, none, np.full(n, "dead_end" if plan.length else "length", dtype=object)))
                 for what, rows, names in (("move", moves, ("walker", "step", "v", "etype")), ("stop", stops, ("walker", "step", "reason")), ("cost", ledger, ("walker", "step", "trials", "evals", "preaccepts", "appendix", "queries"))):
                     if what in keep and rows:
                         cols = {n: np.concatenate([r[i] for r in rows]) for i, n in enumerate(names)}

@@ -4,14 +4,14 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from sparkwalk.functions.counter_rng import MODULUS, SCHEME, START, draw_expr
 from sparkwalk.operators import supersteps
 from sparkwalk.operators.kernel import LOG_SCHEMA, PackedGraph, Plan, walk_batches
 from sparkwalk.plans import spec as specs
-from sparkwalk.plans.graph import WalkGraph, ranked_vertices
+from sparkwalk.plans.graph import WalkGraph, _two_level_rank, ranked_vertices
 from sparkwalk.plans.spec import WalkSpec
 
 BROADCAST_EDGES = 8_000_000  # stored edges up to which a graph is packed and broadcast
@@ -21,6 +21,18 @@ ROUND_SALT = 1_000_003
 @dataclass
 class WalkResult:
     log: DataFrame
+    collect: str = "paths"
+
+    @property
+    def statistic(self) -> DataFrame | None:
+        """What `collect` asked for: visits (v, visits), edges (src, dst, n), endpoints (v, n), the
+        moves for 'paths', None for 'none'. Sums are made where the moves are, before any shuffle."""
+        from sparkwalk.operators import uses
+
+        if self.collect == "endpoints":
+            last = self.moves.groupBy("walker").agg(F.max_by("v", "step").alias("v"))
+            return last.groupBy("v").agg(F.count(F.lit(1)).alias("n"))
+        return {"paths": lambda: self.moves, "visits": lambda: uses.visit_counts(self.moves), "edges": lambda: uses.edge_traffic(self.moves), "none": lambda: None}[self.collect]()
 
     @property
     def moves(self) -> DataFrame:
@@ -46,14 +58,20 @@ def place(g: WalkGraph, walkers: int | None = None) -> DataFrame:
 
 
 def starts_by_distribution(g: WalkGraph, weights: DataFrame, walkers: int, seed: int = 42) -> DataFrame:
-    """Walkers placed in proportion to weights (v, weight: long) by inverse transform. The
-    running sums are one window over the weighted vertices; drawn places meet them in a range join."""
-    by_id = Window.orderBy("v")
-    laid = weights.filter("weight > 0").withColumn("hi", F.sum("weight").over(by_id)).withColumn("lo", F.col("hi") - F.col("weight"))
-    total = weights.filter("weight > 0").agg(F.sum("weight")).first()[0]
+    """Walkers placed in proportion to weights (v, weight: long) by inverse transform. Running
+    sums come from two levels; drawn places meet them by equal stretches, of which each holds
+    about as many vertices."""
+    own = weights.filter("weight > 0")
+    total, n = own.agg(F.sum("weight"), F.count(F.lit(1))).first()
+    if not total:
+        return weights.sparkSession.createDataFrame([], "walker long, start long")
+    width = max(1, total * 64 // n)
+    laid = _two_level_rank(own, "v", F.col("weight")).withColumn("lo", F.col("before").cast("long")).withColumn("hi", F.col("lo") + F.col("weight"))
+    laid = laid.select("v", "lo", "hi", F.explode(F.sequence(F.expr(f"lo div {width}"), F.expr(f"(hi - 1) div {width}"))).alias("stretch"))
     ids = weights.sparkSession.range(walkers).select(F.col("id").alias("walker"))
     drawn = ids.withColumn("h", draw_expr(seed, F.col("walker"), F.lit(0), F.lit(0), F.lit(START))).withColumn("t", F.expr(f"(h * {total}) div {MODULUS}"))
-    return drawn.join(laid, (F.col("t") >= F.col("lo")) & (F.col("t") < F.col("hi"))).select("walker", F.col("v").alias("start"))
+    drawn = drawn.withColumn("stretch", F.expr(f"t div {width}"))
+    return drawn.join(laid, "stretch").filter("t >= lo and t < hi").select("walker", F.col("v").alias("start"))
 
 
 def assign_schemes(walkers: DataFrame, n_schemes: int, seed: int = 42, among: list[int] | None = None) -> DataFrame:
@@ -80,6 +98,8 @@ def kernel_plan(spec: WalkSpec, seed: int, **more) -> Plan | None:
     if not plain or spec.name not in ("static", "fixed_length", "geometric", "typed", "return_inout"):
         return None
     kind = {"typed": "typed", "return_inout": "second"}.get(spec.name, "static")
+    if spec.by_vertex() or (kind == "second" and spec.order != 2) or any(c.locate != "state" for c in spec.outliers):
+        return None
     return Plan(kind, "uniform" if spec.folded else spec.sampler, spec.length, seed, spec.stop, spec.coin, spec.params.get("schemes"), spec.params.get("p", 1.0), spec.params.get("q", 1.0), spec.upper, spec.lower, spec.use_floor, spec.fold_outliers, spec.params.get("weighted", False), spec.folded, **more)
 
 
@@ -87,24 +107,37 @@ def choose_mode(g: WalkGraph, plan: Plan | None) -> str:
     return "broadcast" if plan is not None and g.edges.count() <= BROADCAST_EDGES else "shuffle"
 
 
-def walk(g: WalkGraph, spec: WalkSpec, starts: DataFrame | None = None, seed: int = 42, mode: str = "auto", keep: tuple[str, ...] = ("move", "stop", "cost"), packed: PackedGraph | None = None, tail_threshold: int = 0, trials_per_round: int = 1, **kernel_options) -> WalkResult:
+SHUFFLE_OPTIONS = {"full_scan", "max_trials", "stratified"}
+
+
+def walk(g: WalkGraph, spec: WalkSpec, starts: DataFrame | None = None, seed: int = 42, mode: str = "auto", keep: tuple[str, ...] = ("move", "stop", "cost"), packed: PackedGraph | None = None, tail_threshold: int = 0, trials_per_round: int = 1, dedup_queries: bool = False, prepared: supersteps.Prepared | None = None, collect: str = "paths", **options) -> WalkResult:
     """Runs a walk. `starts`: (walker, start[, scheme]). `mode`: 'shuffle' for any size,
-    'broadcast' for graphs under BROADCAST_EDGES, 'auto' by the check of that size."""
+    'broadcast' for graphs under BROADCAST_EDGES, 'auto' by the check of that size. Options are
+    full_scan, max_trials and stratified; every mode honours them, and others are refused.
+    With `collect` 'visits', 'edges', 'endpoints' or 'none' the walk keeps that statistic alone."""
+    if wrong := set(options) - SHUFFLE_OPTIONS:
+        raise TypeError(f"unknown options of a walk: {sorted(wrong)}")
+    if mode not in ("auto", "shuffle", "broadcast"):
+        raise ValueError(f"unknown mode: {mode}")
     spark = g.edges.sparkSession
     starts = place(g) if starts is None else starts
     if spec.name == "typed" and "scheme" not in starts.columns:
         starts = assign_schemes(starts, len(spec.params["schemes"]), seed)
-    plan = kernel_plan(spec, seed, **kernel_options)
+    if options.get("stratified") and spec.params.get("weighted"):
+        raise ValueError("stratified draws are even within a type; use strategy='reject' on weighted graphs")
+    plan = kernel_plan(spec, seed, **options)
+    if mode == "broadcast" and plan is None:
+        raise ValueError(f"a walk of law {spec.name!r} with its own factors needs mode='shuffle'")
     mode = choose_mode(g, plan) if mode == "auto" and packed is None else "broadcast" if mode == "auto" else mode
     if mode == "shuffle":
-        return WalkResult(supersteps.run(g, spec, starts, seed, tail_threshold=tail_threshold, trials_per_round=trials_per_round))
+        return WalkResult(supersteps.run(g, spec, starts, seed, tail_threshold=tail_threshold, trials_per_round=trials_per_round, dedup_queries=dedup_queries, prepared=prepared, **options), collect)
     packed = packed or pack(g)
     if spec.folded:
         plan.wmax = int(packed.w.max(initial=1))
     shipped = packed.broadcast(spark.sparkContext, plan.sampler, plan.kind == "typed")
     cols = ["walker", "start", *(["scheme"] if "scheme" in starts.columns else [])]
     dealt = starts.select(*cols).repartition(spark.sparkContext.defaultParallelism)
-    return WalkResult(dealt.mapInArrow(walk_batches(shipped, plan, keep), LOG_SCHEMA))
+    return WalkResult(dealt.mapInArrow(walk_batches(shipped, plan, keep), LOG_SCHEMA), collect)
 
 
 def fixed_length_walk(g: WalkGraph, length: int = 80, weighted: bool = False, sampler: str = "auto", **options) -> WalkResult:
@@ -118,6 +151,8 @@ def geometric_walk(g: WalkGraph, stop: tuple[int, int] = (1, 80), weighted: bool
 def typed_walk(g: WalkGraph, schemes: list[list[int]], length: int = 80, strategy: str = "reject", weighted: bool = False, **options) -> WalkResult:
     """`strategy`: 'reject', 'stratified' (draw among the edges of the wanted type: one trial),
     'scan' (all out-edges), or 'reject_then_scan' after 64 trials."""
+    if strategy not in ("reject", "stratified", "scan", "reject_then_scan"):
+        raise ValueError(f"unknown strategy: {strategy}")
     more = {"stratified": {"stratified": True}, "scan": {"full_scan": True}, "reject_then_scan": {"max_trials": 64}}.get(strategy, {})
     return walk(g, specs.typed(schemes, length, weighted), **more, **options)
 

@@ -8,8 +8,63 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 
-def _slot_of():
-    return F.row_number().over(Window.partitionBy("v").orderBy("dst", "etype")) - 1
+HUB_EDGES = 1 << 20  # out-edges from which on a vertex's windows are cut in blocks
+BUCKET_SLOTS = 64  # about so many slots share a stretch of a prefix table
+_BEFORE = (Window.unboundedPreceding, -1)
+
+
+def hub_blocks(g: WalkGraph, share: int | None = None) -> DataFrame | None:
+    """(v, lo, width, n_blocks) of the vertices with over HUB_EDGES out-edges, None without one: their
+    destinations from lo on are cut in ranges of `width` ids. There are at most edges / HUB_EDGES."""
+    share = share or HUB_EDGES
+    big = g.vertices.filter(F.col("deg") > share).select("v", "deg")
+    if big.isEmpty():
+        return None
+    span = g.edges.join(F.broadcast(big), g.edges["src"] == big["v"]).groupBy("v").agg(F.first("deg").alias("deg"), F.min("dst").alias("lo"), F.max("dst").alias("hi"))
+    n = F.expr(f"deg div {share} + 1")
+    return span.select("v", "lo", F.expr(f"(hi - lo) div ({f'deg div {share} + 1'}) + 1").alias("width"), n.alias("n_blocks"))
+
+
+def running(rows: DataFrame, sums: dict[str, Column], order: list[Column], hubs: bool, inclusive: bool = True) -> DataFrame:
+    """Adds running sums within v in `order`. Rows have a `block` that rises with the order: a
+    hub's blocks are summed by tasks of their own, and their totals are put before."""
+    inside = Window.partitionBy("v", "block").orderBy(*order).rowsBetween(Window.unboundedPreceding, Window.currentRow if inclusive else -1)
+    own = rows.withColumns({k: F.coalesce(F.sum(x).over(inside), F.lit(0).cast("long")) for k, x in sums.items()})
+    if not hubs:
+        return own
+    totals = rows.groupBy("v", "block").agg(*(F.sum(x).alias(f"_{k}") for k, x in sums.items()))
+    earlier = Window.partitionBy("v").orderBy("block").rowsBetween(*_BEFORE)
+    offsets = totals.select("v", "block", *(F.coalesce(F.sum(f"_{k}").over(earlier), F.lit(0)).alias(f"_{k}") for k in sums))
+    return own.join(offsets, ["v", "block"]).withColumns({k: F.col(k) + F.col(f"_{k}") for k in sums}).drop(*(f"_{k}" for k in sums))
+
+
+def first_ahead(rows: DataFrame, name: str, value: Column, lead: str, top: str, rest: list[Column], blocks: Column | None) -> DataFrame:
+    """Adds `name`: the first non-null `value` after a row in the order of (lead, *rest) within v.
+    `lead` lies in 0 .. top; `blocks` ranges of it are gone through apart, nearer ones first."""
+    place = F.lit(0).cast("long") if blocks is None else F.expr(f"{lead} div ({top} div _blocks + 1)")
+    cut = rows.withColumn("_blocks", blocks if blocks is not None else F.lit(1).cast("long")).withColumn("_place", place)
+    back = Window.partitionBy("v", "_place").orderBy(F.col(lead).desc(), *(c.desc() for c in rest)).rowsBetween(*_BEFORE)
+    own = cut.withColumn(name, F.last(value, ignorenulls=True).over(back))
+    if blocks is not None:
+        heads = cut.filter(value.isNotNull()).groupBy("v", "_place").agg(F.min_by(value, F.struct(F.col(lead), *rest)).alias("_head"))
+        places = cut.select("v", "_place").distinct().join(heads, ["v", "_place"], "left")
+        later = places.select("v", "_place", F.last("_head", ignorenulls=True).over(Window.partitionBy("v").orderBy(F.desc("_place")).rowsBetween(*_BEFORE)).alias("_later"))
+        own = own.join(later, ["v", "_place"]).withColumn(name, F.coalesce(name, "_later")).drop("_later")
+    return own.drop("_blocks", "_place")
+
+
+def numbered_slots(g: WalkGraph, positive: bool = False) -> tuple[DataFrame, DataFrame | None]:
+    """(v, slot, dst, w, etype, block): positions 0.. of a vertex's edges by (dst, etype), those
+    without weight left out if `positive`; and the blocks of hubs."""
+    e = g.edges.select(F.col("src").alias("v"), "dst", "w", "etype")
+    e = e.filter("w > 0") if positive else e
+    hubs = hub_blocks(g)
+    if hubs is None:
+        e = e.withColumn("block", F.lit(0).cast("long"))
+    else:
+        e = e.join(F.broadcast(hubs), "v", "left").withColumn("block", F.coalesce(F.expr("(dst - lo) div width"), F.lit(0).cast("long"))).drop("lo", "width", "n_blocks")
+    e = running(e.withColumn("_one", F.lit(1).cast("long")), {"slot": F.col("_one")}, [F.col("dst"), F.col("etype")], hubs is not None)
+    return e.select("v", (F.col("slot") - 1).cast("int").alias("slot"), "dst", "w", "etype", "block"), hubs
 
 
 @dataclass
@@ -59,51 +114,68 @@ class WalkGraph:
         return cls(spark.table(f"{name}_vertices"), slots.select(F.col("v").alias("src"), "dst", "w", "etype"), directed)
 
 
+def _with_totals(slots: DataFrame, g: WalkGraph, positive: bool = False) -> DataFrame:
+    """Adds deg and wsum of the source (of its edges with weight, if `positive`)."""
+    if positive:
+        own = g.edges.filter("w > 0").groupBy(F.col("src").alias("v")).agg(F.count(F.lit(1)).cast("int").alias("deg"), F.sum("w").alias("wsum"))
+    else:
+        own = g.vertices.select("v", "deg", "wsum")
+    return slots.join(own, "v")
+
+
 def uniform_slots(g: WalkGraph) -> DataFrame:
     """(v, slot, dst, w, etype, deg, wsum): positions 0.. of a vertex's edges by (dst, etype)."""
-    e = g.edges.select(F.col("src").alias("v"), "dst", "w", "etype")
-    every = Window.partitionBy("v")
-    return e.select("v", _slot_of().alias("slot"), "dst", "w", "etype", F.count(F.lit(1)).over(every).cast("int").alias("deg"), F.sum("w").over(every).alias("wsum"))
+    return _with_totals(numbered_slots(g)[0].drop("block"), g)
 
 
 def prefix_slots(g: WalkGraph) -> DataFrame:
     """Adds [lo, hi): a slot's stretch of the vertex's weights laid in a row."""
-    s = uniform_slots(g)
-    hi = F.sum("w").over(Window.partitionBy("v").orderBy("slot"))
-    return s.withColumn("hi", hi).withColumn("lo", F.col("hi") - F.col("w"))
+    slots, hubs = numbered_slots(g)
+    laid = running(slots, {"hi": F.col("w")}, [F.col("slot")], hubs is not None).drop("block")
+    return _with_totals(laid.withColumn("lo", F.col("hi") - F.col("w")), g)
+
+
+def bucket_width(deg: str = "deg", wsum: str = "wsum") -> Column:
+    """Length of the stretches that a vertex's weights are cut in, for about BUCKET_SLOTS slots each."""
+    return F.expr(f"greatest(1L, ({wsum} * {BUCKET_SLOTS}L) div greatest(1, {deg}))")
+
+
+def prefix_buckets(g: WalkGraph) -> DataFrame:
+    """The prefix table with a row for every stretch that a slot lies in: a draw meets the slots
+    of one stretch, however many the vertex has. At most one row more for each stretch."""
+    slots = prefix_slots(g).filter("w > 0").withColumn("_width", bucket_width())
+    return slots.withColumn("stretch", F.explode(F.sequence(F.expr("lo div _width"), F.expr("(hi - 1) div _width")))).drop("_width")
 
 
-def alias_slots(g: WalkGraph) -> DataFrame:
-    """Adds cut and the partner (alt_*) that takes the rest of a slot's share of wsum.
+def alias_slots(g: WalkGraph, positive: bool = True) -> DataFrame:
+    """Adds cut and the partner (alt_*) that takes the rest of a slot's share of wsum. Edges without
+    weight have no slot, or, if not `positive`, one that is never taken.
 
     Scaled weights deg * w are light (at most wsum) or heavy. Light deficits and heavy
     excesses each have a running sum; a light slot's partner is the first heavy slot whose
     sum exceeds the deficits before it, and a heavy slot passes what is left of it to the
-    next heavy one. So the table comes from prefix sums and one as-of match over a sorted
-    window, with no sequential pass over a vertex.
+    next heavy one. So the table comes from prefix sums and as-of matches over sorted
+    windows, with no sequential pass over a vertex; a hub's windows are cut in blocks.
     """
-    s = uniform_slots(g).filter("w > 0").drop("slot", "deg", "wsum")
-    every, by_slot = Window.partitionBy("v"), Window.partitionBy("v").orderBy("slot")
-    s = s.withColumn("slot", _slot_of()).withColumn("deg", F.count(F.lit(1)).over(every).cast("int")).withColumn("wsum", F.sum("w").over(every))
+    slots, hubs = numbered_slots(g, positive)
+    s = _with_totals(slots, g, positive)
     scaled = s.withColumn("scaled", F.col("w") * F.col("deg")).withColumn("heavy", F.col("scaled") > F.col("wsum"))
-    sums = scaled.withColumn("deficit", F.sum(F.when(~F.col("heavy"), F.col("wsum") - F.col("scaled")).otherwise(0)).over(by_slot)).withColumn("excess", F.sum(F.when(F.col("heavy"), F.col("scaled") - F.col("wsum")).otherwise(0)).over(by_slot))
-    edge = F.struct("slot", "dst", "w", "etype")
     light = ~F.col("heavy")
-    # One line of events by position: heavy slots at their running excess, light ones where their deficits begin.
-    before = F.col("deficit") - (F.col("wsum") - F.col("scaled"))
-    line = sums.withColumn("at", F.when(light, before).otherwise(F.col("excess")))
-    # Looking ahead is looking back in the reverse order, where frames grow row by row. Of
-    # equal places heavy rows come first, so a heavy slot that just fits is not ahead.
-    heavy_first = F.when(F.col("heavy"), 0).otherwise(1)
-
-    def ahead(*order: Column):
-        return Window.partitionBy("v").orderBy(*(c.desc() for c in order)).rowsBetween(Window.unboundedPreceding, -1)
-
-    heavy_edge = F.when(F.col("heavy"), edge)
-    ended = line.withColumn("to_heavy", F.last(heavy_edge, ignorenulls=True).over(ahead(F.col("at"), heavy_first, F.col("slot"))))
-    ended = ended.withColumn("next_heavy", F.last(heavy_edge, ignorenulls=True).over(ahead(F.col("slot"))))
-    ended = ended.withColumn("at2", F.when(light, F.col("deficit")).otherwise(F.col("excess")))
-    ended = ended.withColumn("reached", F.last(F.when(light, F.col("deficit")), ignorenulls=True).over(ahead(F.col("at2"), heavy_first, F.col("slot"))))
+    owed = F.when(light, F.col("wsum") - F.col("scaled")).otherwise(F.lit(0).cast("long"))
+    spare = F.when(light, F.lit(0).cast("long")).otherwise(F.col("scaled") - F.col("wsum"))
+    sums = running(scaled, {"deficit": owed, "excess": spare}, [F.col("slot")], hubs is not None)
+    total = sums.groupBy("v").agg(F.max("deficit").alias("top")) if hubs is not None else None
+    sums = sums.join(total, "v") if total is not None else sums.withColumn("top", F.lit(0).cast("long"))
+    blocks = F.expr(f"deg div {HUB_EDGES} + 1").cast("long") if hubs is not None else None
+    edge = F.struct("slot", "dst", "w", "etype")
+    # One line of events by position: heavy slots at their running excess, light ones where their
+    # deficits begin. Of equal places heavy rows come first, so one that just fits is not ahead.
+    line = sums.withColumns({"at": F.when(light, F.col("deficit") - owed).otherwise(F.col("excess")), "at2": F.when(light, F.col("deficit")).otherwise(F.col("excess"))})
+    line = line.withColumns({"_kind": F.when(F.col("heavy"), 0).otherwise(1), "_heavy": F.when(F.col("heavy"), edge), "_owed": F.when(light, F.col("deficit"))})
+    later = [F.col("_kind"), F.col("slot")]
+    ended = first_ahead(line, "to_heavy", F.col("_heavy"), "at", "top", later, blocks)
+    ended = first_ahead(ended, "next_heavy", F.col("_heavy"), "slot", "deg", [F.col("_kind")], blocks)
+    ended = first_ahead(ended, "reached", F.col("_owed"), "at2", "top", later, blocks)
     heavy_cut = F.when(F.col("next_heavy").isNull(), F.col("wsum")).otherwise(F.col("wsum") + F.col("excess") - F.col("reached"))
     cut = F.when(light, F.col("scaled")).otherwise(heavy_cut)
     alt = F.when(cut == F.col("wsum"), edge).when(light, F.col("to_heavy")).otherwise(F.col("next_heavy"))
@@ -111,6 +183,19 @@ def alias_slots(g: WalkGraph) -> DataFrame:
     return out.select("v", "slot", "dst", "w", "etype", "deg", "wsum", "cut", F.col("alt.slot").alias("alt_slot"), F.col("alt.dst").alias("alt_dst"), F.col("alt.w").alias("alt_w"), F.col("alt.etype").alias("alt_etype"))
 
 
+def alias_of_rows(g: WalkGraph) -> DataFrame:
+    """The same cuts and partners (v, slot, cut, alt_slot) by the sequential builder over a vertex's
+    weights in one row: fewer exchanges, for graphs whose vertices all have fewer than HUB_EDGES edges."""
+    from sparkwalk.functions.sql_surface import packed_alias
+
+    if not g.vertices.filter(F.col("deg") > HUB_EDGES).isEmpty():
+        raise ValueError(f"a vertex has over {HUB_EDGES} out-edges; use alias_slots")
+    slots, _ = numbered_slots(g, positive=True)
+    rows = slots.groupBy("v").agg(F.transform(F.array_sort(F.collect_list(F.struct("slot", "w"))), lambda x: x["w"]).alias("ws"))
+    built = rows.mapInArrow(packed_alias, "v long, cuts array<long>, alts array<long>")
+    return built.select("v", F.posexplode(F.arrays_zip("cuts", "alts")).alias("slot", "x")).select("v", "slot", F.col("x.cuts").alias("cut"), F.col("x.alts").cast("int").alias("alt_slot"))
+
+
 def typed_slots(g: WalkGraph) -> DataFrame:
     """Slots within (v, etype): drawing among the edges of a wanted type needs no rejection."""
     e = g.edges.select(F.col("src").alias("v"), "dst", "w", "etype")
@@ -131,15 +216,29 @@ def degree_stats(g: WalkGraph) -> DataFrame:
     return g.vertices.agg(F.count(F.lit(1)).alias("vertices"), F.sum("deg").cast("long").alias("edges"), r(F.avg(d)).alias("deg_mean"), r(F.var_pop(d)).alias("deg_var"), F.max("deg").cast("long").alias("deg_max"), r(F.sum(d * d) / F.sum(d)).alias("deg_size_biased"))
 
 
-def _two_level_rank(df: DataFrame, order: str, weight: Column, n_blocks: int = 256) -> DataFrame:
+def _two_level_rank(df: DataFrame, order: str, weight: Column, n_blocks: int = 64) -> DataFrame:
     """Adds `before`: the sum of `weight` over rows with smaller `order`, from block sums and
-    windows within blocks, so no window spans the table. Blocks are equal ranges of ids."""
-    lo, hi = df.agg(F.min(order), F.max(order)).first() or (0, 0)
-    width = max(1, ((hi or 0) - (lo or 0)) // n_blocks + 1)
-    rows = df.withColumn("_w", weight).withColumn("_b", ((F.col(order) - F.lit(lo or 0)) / F.lit(width)).cast("long"))
+    windows within blocks, so no window spans the table. Blocks are ranges of ids that hold
+    about equally many rows (by approximate quantiles), however the ids lie."""
+    cuts = df.approxQuantile(order, [i / n_blocks for i in range(1, n_blocks)], 1 / (4 * n_blocks))
+    cuts = F.array(*[F.lit(int(c)).cast("long") for c in sorted({int(c) for c in cuts})]) if cuts else F.array().cast("array<long>")
+    rows = df.withColumn("_w", weight).withColumn("_b", F.size(F.filter(cuts, lambda c: c < F.col(order))))
     blocks = rows.groupBy("_b").agg(F.sum("_w").alias("_s")).withColumn("_o", F.coalesce(F.sum("_s").over(Window.orderBy("_b").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
     inside = F.coalesce(F.sum("_w").over(Window.partitionBy("_b").orderBy(order).rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    return rows.withColumn("_i", inside).join(blocks.select("_b", "_o"), "_b").withColumn("before", F.col("_i") + F.col("_o")).drop("_w", "_b", "_i", "_o")
+    return rows.withColumn("_i", inside).join(F.broadcast(blocks.select("_b", "_o")), "_b").withColumn("before", F.col("_i") + F.col("_o")).drop("_w", "_b", "_i", "_o")
+
+
+def dense_ids(words: DataFrame, column: str, name: str = "id", n_parts: int = 64) -> DataFrame:
+    """(column, name): distinct values with their rank from 0 in sorted order. Ranges of values are
+    ranked apart, and the counts of the ranges before are added, so no window spans them all."""
+    from sparkwalk.plans.lineage import written
+
+    dealt = words.select(column).distinct().repartitionByRange(n_parts, column)
+    held, _ = written(dealt.withColumn("_p", F.spark_partition_id()), "ranges")
+    sizes = held.groupBy("_p").agg(F.count(F.lit(1)).alias("_n"))
+    offsets = sizes.select("_p", F.coalesce(F.sum("_n").over(Window.orderBy("_p").rowsBetween(*_BEFORE)), F.lit(0)).alias("_o"))
+    rank = F.row_number().over(Window.partitionBy("_p").orderBy(column)) - 1
+    return held.withColumn("_r", rank).join(F.broadcast(offsets), "_p").select(column, (F.col("_r") + F.col("_o")).cast("long").alias(name))
 
 
 def ranked_vertices(g: WalkGraph) -> DataFrame:

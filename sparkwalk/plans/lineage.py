@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 _own: dict[str, str] = {}
 _made: list[tuple[SparkSession, str]] = []
+_tables: dict[int, tuple[DataFrame, str, str]] = {}
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -44,7 +45,20 @@ def bucketed(df: DataFrame, name: str, *keys: str) -> DataFrame:
     _made.append((spark, path))
     n = int(spark.conf.get("spark.sql.shuffle.partitions"))
     df.repartition(n, *keys).write.bucketBy(n, *keys).sortBy(*keys).option("path", path).saveAsTable(table)
-    return spark.table(table)
+    made = spark.table(table)
+    _tables[id(made)] = made, table, path
+    return made
+
+
+def dropped(made: DataFrame) -> None:
+    """Drops a table of `bucketed` with its files."""
+    held = _tables.pop(id(made), None)
+    if held:
+        _, table, path = held
+        spark = made.sparkSession
+        spark.sql(f"DROP TABLE IF EXISTS {table}")
+        where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+        where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
 
 
 @atexit.register

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from sparkwalk.functions.counter_rng import MODULUS, draw_expr
-from sparkwalk.plans.graph import WalkGraph
+from sparkwalk.plans.graph import WalkGraph, dense_ids
 from sparkwalk.sources.tables import load_table
 
 COMMERCE_TYPES = {"placed_by": 0, "contains": 1, "supplied_by": 2, "located_in": 3, "home_of": 4}
@@ -72,7 +72,7 @@ def wordnet(spark: SparkSession, sf: str, bound: int | None = None, below: int |
     """Neighbouring words of documents (runs of a-z), numbered by alphabetical rank; w: how
     often. `bound` keeps at most so many neighbours of a vertex, by a draw on the pair."""
     words = words_of_documents(spark, sf, below)
-    ranks = words.select("word").distinct().withColumn("id", F.row_number().over(Window.orderBy("word")) - 1)
+    ranks = dense_ids(words, "word")
     after = words.withColumn("next", F.lead("word").over(Window.partitionBy("doc_id").orderBy("pos"))).filter("next is not null and next <> word")
     pairs = after.groupBy("word", "next").agg(F.count(F.lit(1)).alias("n"))
     e = pairs.join(ranks, "word").withColumnRenamed("id", "x").join(ranks.select(F.col("word").alias("next"), F.col("id").alias("y")), "next")
@@ -123,7 +123,7 @@ def hyperlinks(spark: SparkSession, sf: str) -> WalkGraph:
     pages = load_table(spark, sf, "pages")
     links = pages.select("page_id", F.explode(F.expr("""regexp_extract_all(html, 'href="([^"]*)"', 1)""")).alias("href"))
     base = (pages.agg(F.max("page_id")).first()[0] or 0) + 1
-    ranks = links.select("href").distinct().withColumn("t", F.row_number().over(Window.orderBy("href")) - 1 + base)
+    ranks = dense_ids(links, "href", "t").withColumn("t", F.col("t") + base)
     e = links.join(ranks, "href").groupBy("page_id", "t").agg(F.count(F.lit(1)).alias("w"))
     return WalkGraph.from_edges(_edges(e, "page_id", "t", "w"), directed=True, vertices=pages.select(F.col("page_id").alias("v")))
 
