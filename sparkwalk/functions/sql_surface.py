@@ -1,10 +1,9 @@
 """The engine from SQL: a draw as a SQL function and walks as a table function."""
 
-from __future__ import annotations
-
 from collections.abc import Iterator
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
@@ -60,6 +59,15 @@ def register_functions(spark: SparkSession) -> None:
     spark.udtf.register("random_walk", F.udtf(RandomWalk))
 
 
+@F.pandas_udf(LongType())
+def alias_pick(cuts: pd.Series, alts: pd.Series, total: pd.Series, h1: pd.Series, h2: pd.Series) -> pd.Series:
+    """The slot that two draws pick from a vertex's packed alias table (cuts, partners, sum of weights)."""
+    n = cuts.map(len).to_numpy()
+    k = (h1.to_numpy() * n) // MODULUS
+    keep = (h2.to_numpy() * total.to_numpy()) // MODULUS < np.array([c[i] for c, i in zip(cuts, k, strict=True)], dtype=np.int64)
+    return pd.Series(np.where(keep, k, np.array([a[i] for a, i in zip(alts, k, strict=True)], dtype=np.int64)))
+
+
 def total_variation(p: Column, q: Column) -> Column:
     """Half the sum of absolute differences of two columns of probabilities, as an aggregate."""
     return F.sum(F.abs(p - q)) / 2

@@ -64,6 +64,16 @@ def white_area(laws: DataFrame) -> DataFrame:
     return laws.withColumn("waste", 1 - F.col("bars") / F.col("envelope"))
 
 
+def queries_by_step(ledger: DataFrame) -> DataFrame:
+    """Moves, queries and messages (a query, its answer, a move) of each step of the walk."""
+    return ledger.groupBy("step").agg(F.count(F.lit(1)).alias("moves"), F.sum("queries").cast("long").alias("queries"), (F.sum("queries") * 2 + F.count(F.lit(1))).cast("long").alias("messages"))
+
+
+def navigation_rate(steps: int, seconds: float) -> float:
+    """Vertices visited a second."""
+    return steps / seconds
+
+
 def message_model(ledger: DataFrame, mode: str = "coordinated") -> DataFrame:
     """Messages of a run: a query and its answer where one is needed, and a move; without
     coordination also a read of the vertex and of its edge list for every dart."""

@@ -26,6 +26,31 @@ def skipgram_pairs(moves: DataFrame, window: int = 5) -> DataFrame:
     return rows.groupBy("center", "context").agg(F.count(F.lit(1)).alias("n"))
 
 
+def cooccurrence(moves: DataFrame, window: int = 5) -> DataFrame:
+    """(a, b, n), a < b: how often two different vertices lie within `window` steps of a walk."""
+    pairs = skipgram_pairs(moves, window).filter("center < context")
+    return pairs.select(F.col("center").alias("a"), F.col("context").alias("b"), "n")
+
+
+def embed_walks(moves: DataFrame, size: int = 64, window: int = 5, seed: int = 42, **options) -> DataFrame:
+    """(v, vector): vertices as words, walks as sentences, by Spark's skip-gram trainer."""
+    from pyspark.ml.feature import Word2Vec
+
+    words = walk_paths(moves).select(F.transform("path", lambda v: v.cast("string")).alias("words"))
+    model = Word2Vec(vectorSize=size, windowSize=window, inputCol="words", outputCol="vector", seed=seed, **({"minCount": 1} | options)).fit(words)
+    return model.getVectors().select(F.col("word").cast("long").alias("v"), "vector")
+
+
+def predicted_links(moves: DataFrame, edges: DataFrame, k: int, window: int = 5) -> DataFrame:
+    """(a, b, score): the `k` best pairs of vertices that walks bring together and no edge joins yet;
+    the score is their co-occurrence over the root of the product of their visits."""
+    both = edges.select(F.least("src", "dst").alias("a"), F.greatest("src", "dst").alias("b")).distinct()
+    visits = visit_counts(moves)
+    new = cooccurrence(moves, window).join(both, ["a", "b"], "left_anti")
+    new = new.join(visits.select(F.col("v").alias("a"), F.col("visits").alias("va")), "a").join(visits.select(F.col("v").alias("b"), F.col("visits").alias("vb")), "b")
+    return new.select("a", "b", F.round(F.col("n") / F.sqrt(F.col("va") * F.col("vb")), 9).alias("score")).orderBy(F.desc("score"), "a", "b").limit(k)
+
+
 def visit_counts(moves: DataFrame) -> DataFrame:
     return moves.groupBy("v").agg(F.count(F.lit(1)).alias("visits"))
 
@@ -55,8 +80,9 @@ def ppr_topk(estimate: DataFrame, k: int) -> DataFrame:
 def ppr_accuracy(estimate: DataFrame, exact: DataFrame, k: int = 10) -> DataFrame:
     """L1 distance and precision at k of (v, score) against exact (v, score)."""
     both = estimate.select("v", F.col("score").alias("est")).join(exact.select("v", F.col("score").alias("true")), "v", "full_outer").fillna(0.0)
-    ranked = both.withColumn("re", F.row_number().over(Window.orderBy(F.desc("est"), "v"))).withColumn("rt", F.row_number().over(Window.orderBy(F.desc("true"), "v")))
-    return ranked.agg(F.sum(F.abs(F.col("est") - F.col("true"))).alias("l1"), (F.sum(((F.col("re") <= k) & (F.col("rt") <= k)).cast("int")) / k).alias("precision_at_k"))
+    best = [F.broadcast(both.orderBy(F.desc(c), "v").limit(k).select("v", F.lit(1).alias(f"_{c}"))) for c in ("est", "true")]
+    marked = both.join(best[0], "v", "left").join(best[1], "v", "left")
+    return marked.agg(F.sum(F.abs(F.col("est") - F.col("true"))).alias("l1"), (F.count(F.col("_est") + F.col("_true")) / k).alias("precision_at_k"))
 
 
 def label_purity(moves: DataFrame, labels: DataFrame) -> DataFrame:

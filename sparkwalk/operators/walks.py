@@ -92,6 +92,11 @@ def pack(g: WalkGraph) -> PackedGraph:
     return PackedGraph.pack(ids, *(e.column(c).to_numpy() for c in ("src", "dst", "w", "etype")))
 
 
+def packed_if_small(g: WalkGraph) -> PackedGraph | None:
+    """The packed graph for several walks, or None where it is too large to broadcast."""
+    return pack(g) if g.edges.count() <= BROADCAST_EDGES else None
+
+
 def kernel_plan(spec: WalkSpec, seed: int, **more) -> Plan | None:
     """The spec in plain values, if it is one of the built-in laws."""
     plain = not (spec.init or spec.update or spec.condition or (spec.query and spec.query.answers is not None))

@@ -28,9 +28,6 @@ WORDNET = r"""SELECT least(x.id, y.id) AS src, greatest(x.id, y.id) AS dst, coun
     SELECT word, lead(word) OVER (PARTITION BY doc_id ORDER BY pos) AS nxt FROM ws) p
   JOIN rk x ON x.word = p.word JOIN rk y ON y.word = p.nxt WHERE p.nxt <> p.word GROUP BY 1, 2"""
 WORDNET_PARTS = r"""ws AS (SELECT doc_id, unnest(wl) AS word, generate_subscripts(wl, 1) AS pos FROM (
-    SELECT doc_id, regexp_extract_all(lower(text), '[a-z]+') AS wl FROM documents WHERE n_chars < 4000)),
-  rk AS (SELECT word, row_number() OVER (ORDER BY word) - 1 AS id FROM (SELECT DISTINCT word FROM ws)), """
-WORDNET_PARTS_WHOLE = r"""ws AS (SELECT doc_id, unnest(wl) AS word, generate_subscripts(wl, 1) AS pos FROM (
     SELECT doc_id, regexp_extract_all(lower(text), '[a-z]+') AS wl FROM documents)),
   rk AS (SELECT word, row_number() OVER (ORDER BY word) - 1 AS id FROM (SELECT DISTINCT word FROM ws)), """
 
@@ -40,7 +37,9 @@ GRAPHS = {
     "retail": undirected(COPURCHASE + " UNION ALL " + SUPPLY.format(w="count(*)::BIGINT")),
     "commerce": undirected(COMMERCE),
     "wordnet": WORDNET_PARTS + undirected(WORDNET),
-    "wordnet_whole": WORDNET_PARTS_WHOLE + undirected(WORDNET),
+    "similar": """vv AS (SELECT vec_id, embedding::DOUBLE[] AS e, sqrt(list_inner_product(embedding::DOUBLE[], embedding::DOUBLE[])) AS norm FROM embeddings),
+        edges AS (SELECT src, dst, 1::BIGINT AS w, 0 AS etype FROM (SELECT a.vec_id AS src, b.vec_id AS dst, row_number() OVER (PARTITION BY a.vec_id ORDER BY list_inner_product(a.e, b.e) / (a.norm * b.norm) DESC, b.vec_id) AS r
+        FROM vv a JOIN vv b ON a.vec_id <> b.vec_id) WHERE r <= 10)""",
     "sessions": """edges AS (SELECT user_id AS src, nxt AS dst, count(*)::BIGINT AS w, 0 AS etype FROM (
         SELECT user_id, lead(user_id) OVER (ORDER BY ts, event_id) AS nxt FROM events) WHERE nxt IS NOT NULL AND nxt <> user_id GROUP BY 1, 2)""",
     "hyperlinks": """lk AS (SELECT page_id, unnest(regexp_extract_all(html, 'href="([^"]*)"', 1)) AS href FROM pages),
@@ -126,17 +125,44 @@ def second_order_walk(length: int, p: float, q: float, sampler: str = "uniform",
         FROM {name} t {candidate('uniform' if folded else sampler)} LEFT JOIN edges a ON a.src = t.prev AND a.dst = s.dst WHERE t.step < {length})))) """
 
 
-def typed_walk(length: int, schemes: list[list[int]], stratified: bool = False) -> str:
-    """walk(walker, step, trial, cur, scheme, etype, moved, evals)."""
+def wanted(schemes: list[list[int]]) -> tuple[str, str]:
+    """The type a walker t wants at its step, and the draw of its scheme."""
     table = "[" + ", ".join(str(s) for s in schemes) + "]"
-    want = f"({table})[t.scheme + 1][t.step % {len(schemes[0])} + 1]"
-    first = f"(({draw_sql(42, 'walker', '0', '0', str(SCHEME))} * {len(schemes)}) // {M})::INT"
+    return f"({table})[t.scheme + 1][t.step % {len(schemes[0])} + 1]", f"(({draw_sql(42, 'walker', '0', '0', str(SCHEME))} * {len(schemes)}) // {M})::INT"
+
+
+def typed_scan_walk(length: int, schemes: list[list[int]]) -> str:
+    """walk(walker, step, cur, scheme): of all out-edges those of the wanted type, one of them drawn."""
+    want, first = wanted(schemes)
+    return f"""walk AS (SELECT walker, 0::BIGINT AS step, v AS cur, {first} AS scheme FROM starts
+  UNION ALL SELECT walker, step + 1, dst, scheme FROM ({_typed_fan(want, length)}) WHERE al > 0 AND (h * al) // {M} < hi AND (h * al) // {M} >= hi - m)"""
+
+
+def _typed_fan(want: str, length: int, only: str = "true") -> str:
+    m = f"(e.etype = {want})::BIGINT"
+    return f"""SELECT t.walker, t.step, t.scheme, e.dst, {m} AS m, sum({m}) OVER (PARTITION BY t.walker ORDER BY e.dst, e.etype) AS hi, sum({m}) OVER (PARTITION BY t.walker) AS al,
+    {draw_sql(42, 't.walker', 't.step', '0', str(SCAN))} AS h FROM walk t JOIN edges e ON e.src = t.cur WHERE t.step < {length} AND {only}"""
+
+
+def bounded_walk(length: int, schemes: list[list[int]], most: int) -> str:
+    """walk(walker, step, trial, cur, scheme, moved): darts, and a scan once `most` have missed."""
+    want, first = wanted(schemes)
+    return f"""td AS (SELECT src AS v, etype, count(*) AS deg FROM edges GROUP BY 1, 2),
+  walk AS (SELECT walker, 0::BIGINT AS step, 0::BIGINT AS trial, v AS cur, {first} AS scheme, true AS moved FROM starts
+  UNION ALL (SELECT walker, step + ok::INT, CASE WHEN ok THEN 0 ELSE trial + 1 END, CASE WHEN ok THEN dst ELSE cur END, scheme, ok FROM (
+      SELECT t.walker, t.step, t.trial, t.cur, t.scheme, s.dst, s.etype = {want} AS ok FROM walk t JOIN td k ON k.v = t.cur AND k.etype = {want} {candidate('uniform')} WHERE t.step < {length} AND t.trial < {most})
+    UNION ALL SELECT walker, step + 1, 0, dst, scheme, true FROM ({_typed_fan(want, length, f't.trial >= {most}')}) WHERE al > 0 AND (h * al) // {M} < hi AND (h * al) // {M} >= hi - m))"""
+
+
+def typed_walk(length: int, schemes: list[list[int]], stratified: bool = False, sampler: str = "uniform") -> str:
+    """walk(walker, step, trial, cur, scheme, etype, moved, evals)."""
+    want, first = wanted(schemes)
     if stratified:
         step = f"""SELECT t.walker, t.step + 1, 0::BIGINT, s.dst, t.scheme, s.etype, true, 1 FROM walk t JOIN td k ON k.v = t.cur AND k.etype = {want}
     JOIN ts s ON s.v = t.cur AND s.etype = k.etype AND s.slot = ({d(SLOT)} * k.deg) // {M} WHERE t.step < {length}"""
     else:
         step = f"""SELECT walker, step + ok::INT, CASE WHEN ok THEN 0 ELSE trial + 1 END, CASE WHEN ok THEN dst ELSE cur END, scheme, etype, ok, 1 FROM (
-    SELECT t.*, s.dst, s.etype AS e2, s.etype = {want} AS ok FROM (SELECT walker, step, trial, cur, scheme FROM walk) t JOIN td k ON k.v = t.cur AND k.etype = {want} {candidate('uniform')} WHERE t.step < {length}) z(walker, step, trial, cur, scheme, dst, etype, ok)"""
+    SELECT t.walker, t.step, t.trial, t.cur, t.scheme, s.dst, s.etype, s.etype = {want} AS ok FROM walk t JOIN td k ON k.v = t.cur AND k.etype = {want} {candidate(sampler)} WHERE t.step < {length}) z(walker, step, trial, cur, scheme, dst, etype, ok)"""
     return f"""ts AS (SELECT src AS v, etype, row_number() OVER (PARTITION BY src, etype ORDER BY dst) - 1 AS slot, dst FROM edges),
   td AS (SELECT src AS v, etype, count(*) AS deg FROM edges GROUP BY 1, 2),
   walk AS (SELECT walker, 0::BIGINT AS step, 0::BIGINT AS trial, v AS cur, {first} AS scheme, NULL::INT AS etype, true AS moved, 0 AS evals FROM starts
@@ -153,6 +179,18 @@ def scan_walk(length: int, mass: str = "e.w", prev: bool = False) -> str:
     FROM walk t JOIN edges e ON e.src = t.cur {near} WHERE t.step < {length}) WHERE (h * al) // {M} < hi AND (h * al) // {M} >= hi - m)"""
 
 
+def two_phase_dynamic_walk(length: int, mass: str, groups: int = 8) -> str:
+    """walk(walker, step, prev, cur, evals): all out-edges, a group of them by its mass, then an edge of it."""
+    draw = lambda lane: draw_sql(42, "t.walker", "t.step", "0", str(lane))
+    return f"""walk AS (SELECT walker, 0::BIGINT AS step, -1::BIGINT AS prev, v AS cur, 0::BIGINT AS evals FROM starts
+  UNION ALL SELECT walker, step + 1, cur, dst, evals FROM (
+    SELECT *, sum(m) OVER (PARTITION BY walker) AS al, sum(m) OVER (PARTITION BY walker, grp) AS gm, sum(m) OVER (PARTITION BY walker ORDER BY grp) AS ghi,
+      sum(m) OVER (PARTITION BY walker, grp ORDER BY dst, etype) AS ehi, count(*) OVER (PARTITION BY walker) AS evals FROM (
+      SELECT t.walker, t.step, t.cur, e.dst, e.etype, e.dst % {groups} AS grp, {mass} AS m, {draw(8)} AS hg, {draw(7)} AS hi
+      FROM walk t JOIN edges e ON e.src = t.cur LEFT JOIN edges a ON a.src = t.prev AND a.dst = e.dst WHERE t.step < {length}))
+  WHERE (hg * al) // {M} < ghi AND (hg * al) // {M} >= ghi - gm AND (hi * gm) // {M} < ehi AND (hi * gm) // {M} >= ehi - m)"""
+
+
 def degree_stats_sql(graph: str) -> str:
     return f"""{with_(GRAPHS[graph], VERTICES)} SELECT count(*) AS vertices, sum(deg)::BIGINT AS edges, round(avg(deg), 6) AS deg_mean,
   round(var_pop(deg), 6) AS deg_var, max(deg) AS deg_max, round(sum(deg::DOUBLE * deg) / sum(deg), 6) AS deg_size_biased FROM vx"""

@@ -53,6 +53,13 @@ def first_ahead(rows: DataFrame, name: str, value: Column, lead: str, top: str,
     return own.drop("_blocks", "_place")
 
 
+def _cut(rows: DataFrame, hubs: DataFrame | None) -> DataFrame:
+    """With hubs each pass over the blocks reads its input several times: from a written table."""
+    from sparkwalk.plans.lineage import written
+
+    return rows if hubs is None else written(rows, "hubs")[0]
+
+
 def numbered_slots(g: WalkGraph, positive: bool = False) -> tuple[DataFrame, DataFrame | None]:
     """(v, slot, dst, w, etype, block): positions 0.. of a vertex's edges by (dst, etype), those
     without weight left out if `positive`; and the blocks of hubs."""
@@ -103,6 +110,11 @@ class WalkGraph:
         self.vertices, self.edges = self.vertices.persist(), self.edges.persist()
         return self
 
+    def uncached(self) -> WalkGraph:
+        self.vertices.unpersist()
+        self.edges.unpersist()
+        return self
+
     def save(self, name: str, buckets: int = 64) -> None:
         """Bucketed tables: slot lookups of later sessions need no shuffle of the graph."""
         uniform_slots(self).write.bucketBy(buckets, "v", "slot").sortBy("v", "slot").mode("overwrite").saveAsTable(f"{name}_slots")
@@ -173,9 +185,9 @@ def alias_slots(g: WalkGraph, positive: bool = True) -> DataFrame:
     line = sums.withColumns({"at": F.when(light, F.col("deficit") - owed).otherwise(F.col("excess")), "at2": F.when(light, F.col("deficit")).otherwise(F.col("excess"))})
     line = line.withColumns({"_kind": F.when(F.col("heavy"), 0).otherwise(1), "_heavy": F.when(F.col("heavy"), edge), "_owed": F.when(light, F.col("deficit"))})
     later = [F.col("_kind"), F.col("slot")]
-    ended = first_ahead(line, "to_heavy", F.col("_heavy"), "at", "top", later, blocks)
-    ended = first_ahead(ended, "next_heavy", F.col("_heavy"), "slot", "deg", [F.col("_kind")], blocks)
-    ended = first_ahead(ended, "reached", F.col("_owed"), "at2", "top", later, blocks)
+    ended = _cut(line, hubs)
+    for name, value, lead, top, rest in (("to_heavy", "_heavy", "at", "top", later), ("next_heavy", "_heavy", "slot", "deg", [F.col("_kind")]), ("reached", "_owed", "at2", "top", later)):
+        ended = _cut(first_ahead(ended, name, F.col(value), lead, top, rest, blocks), hubs)
     heavy_cut = F.when(F.col("next_heavy").isNull(), F.col("wsum")).otherwise(F.col("wsum") + F.col("excess") - F.col("reached"))
     cut = F.when(light, F.col("scaled")).otherwise(heavy_cut)
     alt = F.when(cut == F.col("wsum"), edge).when(light, F.col("to_heavy")).otherwise(F.col("next_heavy"))

@@ -61,17 +61,16 @@ def commerce(spark: SparkSession, sf: str) -> WalkGraph:
     return WalkGraph.from_edges(out)
 
 
-def words_of_documents(spark: SparkSession, sf: str, below: int | None = None) -> DataFrame:
-    """Words of all documents; `below` keeps those with fewer characters (none with null n_chars)."""
-    docs = load_table(spark, sf, "documents")
-    docs = (docs if below is None else docs.filter(F.col("n_chars") < below)).select("doc_id", F.expr(r"regexp_extract_all(lower(text), '([a-z]+)', 1)").alias("ws"))
+def words_of_documents(spark: SparkSession, sf: str) -> DataFrame:
+    """(doc_id, pos, word): the words of all documents."""
+    docs = load_table(spark, sf, "documents").select("doc_id", F.expr(r"regexp_extract_all(lower(text), '([a-z]+)', 1)").alias("ws"))
     return docs.select("doc_id", F.posexplode("ws").alias("pos", "word"))
 
 
-def wordnet(spark: SparkSession, sf: str, bound: int | None = None, below: int | None = None) -> WalkGraph:
+def wordnet(spark: SparkSession, sf: str, bound: int | None = None) -> WalkGraph:
     """Neighbouring words of documents (runs of a-z), numbered by alphabetical rank; w: how
     often. `bound` keeps at most so many neighbours of a vertex, by a draw on the pair."""
-    words = words_of_documents(spark, sf, below)
+    words = words_of_documents(spark, sf)
     ranks = dense_ids(words, "word")
     after = words.withColumn("next", F.lead("word").over(Window.partitionBy("doc_id").orderBy("pos"))).filter("next is not null and next <> word")
     pairs = after.groupBy("word", "next").agg(F.count(F.lit(1)).alias("n"))

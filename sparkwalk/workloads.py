@@ -19,12 +19,20 @@ from sparkwalk.sources.tables import load_table
 
 
 class _Kept:
-    """The catalog's graphs, persisted: a query reads its graph several times."""
+    """The catalog's graphs, persisted: a query reads its graph several times. The last few stay."""
+
+    def __init__(self, most: int = 8):
+        self.held: list[G.WalkGraph] = []
+        self.most = most
 
     def __getattr__(self, name: str):
         def build(*args, **options):
             made = getattr(catalog, name)(*args, **options)
-            return made.cached() if isinstance(made, G.WalkGraph) else made
+            if isinstance(made, G.WalkGraph):
+                self.held.append(made.cached())
+                while len(self.held) > self.most:
+                    self.held.pop(0).uncached()
+            return made
 
         return build
 
@@ -61,11 +69,10 @@ def moves_of(result: W.WalkResult) -> DataFrame:
 
 # --- Graphs, slots, samplers ---------------------------------------------------------------
 
-SHORT = 4000  # characters; the SQL of graph_stats_wordnet and overhead_by_truncation leaves out longer documents
-BUILDERS = {"supply": C.supply, "copurchase": C.copurchase, "retail": C.retail, "commerce": C.commerce, "wordnet": lambda s, d: C.wordnet(s, d, below=SHORT), "wordnet_whole": C.wordnet, "sessions": C.sessions, "hyperlinks": C.hyperlinks, "turns": C.turns}
+BUILDERS = {"supply": C.supply, "copurchase": C.copurchase, "retail": C.retail, "commerce": C.commerce, "wordnet": C.wordnet, "sessions": C.sessions, "hyperlinks": C.hyperlinks, "turns": C.turns}
 for _name, _build in BUILDERS.items():
     query(f"graph_stats_{_name}", O.degree_stats_sql(_name))(lambda s, d, b=_build: G.degree_stats(b(s, d)))
-query("graph_stats_similar")(lambda s, d: G.degree_stats(C.similar(s, d)))
+query("graph_stats_similar", O.degree_stats_sql("similar"))(lambda s, d: G.degree_stats(C.similar(s, d)))
 
 WEIGHTED_RETAIL = O.hash_weighted("retail")
 
@@ -222,15 +229,38 @@ def typed_commerce(spark, sf):
     return W.typed_walk(C.commerce(spark, sf), SCHEMES, 6, strategy="stratified").moves.select("walker", F.col("step").cast("long").alias("step"), "v", F.coalesce("etype", F.lit(-1)).alias("etype"))
 
 
-@query("typed_scan", f"""{O.with_(O.hash_typed('retail'), *BASE, f"st AS (SELECT walker, v, (({draw_sql(42, 'walker', '0', '0', '5')} * 10) // {O.M})::INT AS scheme FROM starts)")}
-  SELECT count(*) AS walkers, count(DISTINCT scheme) AS schemes FROM st""")
+TYPED = f"{STATIC} WHERE moved"
+
+
+@query("typed_scan", f"{O.with_(O.hash_typed('retail'), *BASE, O.typed_scan_walk(3, SCHEMES))} {STATIC}")
 def typed_scan(spark, sf):
-    g = C.retyped(C.retail(spark, sf))
-    run = W.typed_walk(g, SCHEMES, 3, strategy="scan", starts=W.assign_schemes(W.place(g), 10))
-    return run.moves.filter("step = 0").join(W.assign_schemes(W.place(g), 10), "walker").agg(F.count(F.lit(1)).alias("walkers"), F.countDistinct("scheme").alias("schemes"))
+    return moves_of(W.typed_walk(C.retyped(C.retail(spark, sf)), SCHEMES, 3, strategy="scan"))
+
+
+@query("typed_walk_rejection_commerce", f"{O.with_(O.GRAPHS['commerce'], *BASE, O.bounded_walk(3, SCHEMES, 64))} {TYPED}")
+def typed_rejection_commerce(spark, sf):
+    return moves_of(W.typed_walk(C.commerce(spark, sf), SCHEMES, 3, strategy="reject_then_scan"))
+
+
+@query("typed_walk_unweighted", f"{O.with_(O.hash_typed('copurchase'), *BASE, O.typed_walk(6, SCHEMES))} {TYPED}")
+def typed_unweighted(spark, sf):
+    return moves_of(W.typed_walk(C.retyped(C.copurchase(spark, sf)), SCHEMES, 6))
+
+
+@query("typed_walk_stratified", f"{O.with_(O.hash_typed('copurchase'), *BASE, O.typed_walk(6, SCHEMES, stratified=True))} {STATIC}")
+def typed_stratified(spark, sf):
+    return moves_of(W.typed_walk(C.retyped(C.copurchase(spark, sf)), SCHEMES, 6, strategy="stratified"))
+
+
+@query("typed_walk_weighted_prefix", f"{O.with_(O.hash_typed('retail'), *BASE, O.typed_walk(4, SCHEMES, sampler='prefix'))} {TYPED}")
+def typed_weighted(spark, sf):
+    return moves_of(W.walk(C.retyped(C.retail(spark, sf)), S.typed(SCHEMES, 4, weighted=True, sampler="changing")))
 
 
-query("typed_walk_rejection_commerce")(lambda s, d: moves_of(W.typed_walk(C.commerce(s, d), SCHEMES, 3, strategy="reject_then_scan")))
+@query("geometric_walk_unweighted", f"{O.with_(O.GRAPHS['copurchase'], *BASE, O.static_walk(40, stop=(1, 80)))} {STATIC}")
+def geometric_unweighted(spark, sf):
+    return moves_of(W.geometric_walk(C.copurchase(spark, sf), (1, 80), cap=40))
+
 
 SECOND = "SELECT walker, step, cur AS v FROM walk WHERE moved OR (step = 0 AND trial = 0)"
 
@@ -256,8 +286,7 @@ LEDGER = ("moves", "trials", "evals", "preaccepts", "appendix", "queries")
 def ablation(rows: list[tuple[str, float, float, dict]], **common) -> Callable:
     def run(spark, sf):
         g = C.retail(spark, sf)
-        packed = W.pack(g)
-        starts = W.place(g)
+        packed, starts = W.packed_if_small(g), W.place(g)
         return union([cost.ledger_totals(W.return_inout_walk(g, p, q, T, starts=starts, packed=packed, keep=("cost",), **{**common, **o}).ledger).select(F.lit(n).alias("variant"), F.lit(float(p)).alias("p"), F.lit(float(q)).alias("q"), *LEDGER) for n, p, q, o in rows])
 
     return run
@@ -303,7 +332,7 @@ def static_split(spark, sf):
     out = []
     for law, m, mode in SPLIT:
         g = law_weighted(base, law, m).cached()
-        run = W.return_inout_walk(g, 2.0, 0.5, 4, weighted=True, use_floor=False, sampler="prefix", static_mode=mode, packed=W.pack(g), starts=W.place(g), keep=("cost",))
+        run = W.return_inout_walk(g, 2.0, 0.5, 4, weighted=True, use_floor=False, sampler="prefix", static_mode=mode, packed=W.packed_if_small(g), starts=W.place(g), keep=("cost",))
         out.append(cost.ledger_totals(run.ledger).select(F.lit(law).alias("law"), F.lit(m).alias("max_w"), F.lit(mode).alias("variant"), "moves", "trials"))
     return union(out)
 
@@ -340,7 +369,7 @@ def overhead(graphs: list[tuple[object, G.WalkGraph]], label: str, length: int =
     """Evaluations a move of the scan and of rejection, for each graph."""
     out = []
     for x, g in graphs:
-        packed, starts = W.pack(g), W.place(g)
+        packed, starts = W.packed_if_small(g), W.place(g)
         for method, options in (("rejection", {}), ("full_scan", {"full_scan": True})):
             run = W.return_inout_walk(g, 2.0, 0.5, length, starts=starts, packed=packed, keep=("cost",), **options)
             out.append(cost.ledger_totals(run.ledger).select(F.lit(x).alias(label), F.lit(method).alias("method"), "moves", "evals"))
@@ -382,28 +411,13 @@ def overhead_by_hotspots(spark, sf):
     return overhead([(x, G.WalkGraph.from_edges(C.with_hotspots(C.ring_lattice(spark, 1000, 20), 1000, x)).cached()) for x in range(5)], "hubs", 3)
 
 
-def truncated_sql(bound: int) -> str:
-    h = draw_sql(42, "src", "dst", "2")
-    return O.WORDNET_PARTS + f"""full0 AS ({O.WORDNET}), ends AS (SELECT src AS v, src, dst, {h} AS h FROM full0 UNION ALL SELECT dst, src, dst, {h} FROM full0),
-      kept AS (SELECT src, dst FROM (SELECT *, row_number() OVER (PARTITION BY v ORDER BY h, src, dst) AS turn FROM ends) WHERE turn <= {bound} GROUP BY 1, 2 HAVING count(*) = 2),
-      """ + O.undirected("SELECT full0.* FROM full0 JOIN kept USING (src, dst)")
-
-
-BOUNDS = (25, 100, 400)
+BOUNDS = (25, 100, 400, 1600, 6400)
 
 
-@query("overhead_by_truncation", overhead_sql([(b, truncated_sql(b)) for b in BOUNDS], "bound", 2))
+@query("overhead_by_truncation")
 def overhead_by_truncation(spark, sf):
-    return overhead([(b, C.wordnet(spark, sf, b, below=SHORT)) for b in BOUNDS], "bound", 2)
-
-
-WHOLE_BOUNDS = (25, 100, 400, 1600, 6400)
-
-
-@query("overhead_by_truncation_whole")
-def overhead_by_truncation_whole(spark, sf):
-    """The whole sweep over the words of all documents."""
-    return overhead([(b, C.wordnet(spark, sf, b)) for b in WHOLE_BOUNDS], "bound", 2)
+    """The whole sweep over the words of all documents; on whole tables the scan is too much for SQL."""
+    return overhead([(b, C.wordnet(spark, sf, b)) for b in BOUNDS], "bound", 2)
 
 
 # --- Laws -----------------------------------------------------------------------------------
@@ -414,23 +428,19 @@ def static_law(spark, sf):
     return theory.static_law(C.supply(spark, sf), weighted=True).withColumn("prob", F.round("prob", 9))
 
 
-def _law_sql(states: str = "") -> str:
-    return f"""{O.with_(O.GRAPHS['supply'])} SELECT prev, cur, dst, round(m / sum(m) OVER (PARTITION BY prev, cur), 9) AS prob FROM (
-      SELECT s.src AS prev, s.dst AS cur, e.dst, CASE WHEN e.dst = s.src THEN 0.5 WHEN a.src IS NOT NULL THEN 1.0 ELSE 2.0 END::DOUBLE AS m
-      FROM edges s JOIN edges e ON e.src = s.dst LEFT JOIN edges a ON a.src = s.src AND a.dst = e.dst WHERE (s.src * 31 + s.dst) % 50 = 0)"""
-
-
-@query("second_order_law", _law_sql())
+@query("second_order_law", f"""{O.with_(O.GRAPHS['supply'])} SELECT prev, cur, count(*) AS edges, round(max(CASE WHEN dst = prev THEN m END) / sum(m), 6) AS back, round(max(m) / sum(m), 6) AS top, round(sum(m * m) / (sum(m) * sum(m)), 6) AS squares FROM (
+  SELECT s.src AS prev, s.dst AS cur, e.dst, CASE WHEN e.dst = s.src THEN 0.5 WHEN a.src IS NOT NULL THEN 1.0 ELSE 2.0 END::DOUBLE AS m
+  FROM edges s JOIN edges e ON e.src = s.dst LEFT JOIN edges a ON a.src = s.src AND a.dst = e.dst) GROUP BY 1, 2""")
 def second_law(spark, sf):
-    g = C.supply(spark, sf)
-    states = g.edges.filter((F.col("src") * 31 + F.col("dst")) % 50 == 0).select(F.col("src").alias("prev"), F.col("dst").alias("cur"))
-    return theory.second_order_law(g, 2.0, 0.5, states=states).withColumn("prob", F.round("prob", 9))
+    """The law of every state: its edges, the share of the way back, the highest, and the sum of squares."""
+    law = theory.second_order_law(C.supply(spark, sf), 2.0, 0.5)
+    r = lambda c, n: F.round(c, 6).alias(n)
+    return law.groupBy("prev", "cur").agg(F.count(F.lit(1)).alias("edges"), r(F.max(F.when(F.col("dst") == F.col("prev"), F.col("prob"))), "back"), r(F.max("prob"), "top"), r(F.sum(F.col("prob") * F.col("prob")), "squares"))
 
 
 @query("second_order_law_all_states")
 def second_law_all_states(spark, sf):
-    """The law of every state. `second_order_law` and its SQL keep the states that a remainder picks: none, as
-    every edge of `supply` joins an even and an odd id."""
+    """The law of every state, edge by edge."""
     return theory.second_order_law(C.supply(spark, sf), 2.0, 0.5).withColumn("prob", F.round("prob", 9))
 
 
@@ -442,7 +452,7 @@ def typed_law(spark, sf):
 SETTINGS = ((2.0, 0.5), (0.5, 2.0), (1.0, 1.0))
 
 
-def _trials_sql() -> str:
+def _trials_sql(graph: str = "supply") -> str:
     out = []
     for p, q in SETTINGS:
         back, o = 1 / p, 1 / q
@@ -454,7 +464,7 @@ def _trials_sql() -> str:
           round(avg(({up} * deg + {extra}) / bars), 6) AS e_folded, round(avg(({up} * deg * {1 - low / up} + {extra}) / bars), 6) AS evals_both FROM (
           SELECT count(*) AS deg, sum(CASE WHEN e.dst = s.src THEN {back} WHEN a.src IS NOT NULL THEN 1.0 ELSE {o} END::DOUBLE) AS bars
           FROM edges s JOIN edges e ON e.src = s.dst LEFT JOIN edges a ON a.src = s.src AND a.dst = e.dst GROUP BY s.src, s.dst)""")
-    return f"{O.with_(O.GRAPHS['supply'])} " + " UNION ALL ".join(out)
+    return f"{O.with_(O.GRAPHS[graph])} " + " UNION ALL ".join(out)
 
 
 def trial_averages(g: G.WalkGraph) -> DataFrame:
@@ -468,7 +478,7 @@ def trial_averages(g: G.WalkGraph) -> DataFrame:
 
 
 query("expected_trials_supply", _trials_sql())(lambda s, d: trial_averages(C.supply(s, d)))
-query("expected_trials_retail")(lambda s, d: trial_averages(C.retail(s, d)))
+query("expected_trials_retail", _trials_sql("retail"))(lambda s, d: trial_averages(C.retail(s, d)))
 
 TOY = [(9, 0), (9, 1), (9, 2), (9, 5), (5, 0)]
 
@@ -602,16 +612,24 @@ def mean_distance_by_q(spark, sf):
     return union([uses.mean_distance(W.return_inout_walk(g, 1.0, q, T, starts=starts).moves, levels).withColumn("q", F.lit(q)) for q in (0.25, 4.0)])
 
 
-@query("label_purity")
+@query("label_purity", f"""{O.with_(O.GRAPHS['similar'], *BASE, O.static_walk(T))} SELECT h.label AS home, count(*) AS visits, sum((x.label = h.label)::INT)::BIGINT AS same
+  FROM walk w JOIN embeddings x ON x.vec_id = w.cur JOIN starts s USING (walker) JOIN embeddings h ON h.vec_id = s.v WHERE w.step > 0 GROUP BY 1""")
 def label_purity(spark, sf):
     labels = load_table(spark, sf, "embeddings").select(F.col("vec_id").alias("v"), "label")
     return uses.label_purity(W.fixed_length_walk(C.similar(spark, sf), T).moves, labels)
 
 
-@query("simrank_mc")
+SIMRANK = f"""vx0 AS (SELECT src AS v, count(*) AS deg FROM edges GROUP BY 1), sl AS (SELECT src AS v, row_number() OVER (PARTITION BY src ORDER BY dst, etype) - 1 AS slot, dst FROM edges),
+  cw AS (SELECT 2 * i AS a, 2 * i + 2 AS b, k AS round, 0 AS step, 2 * i AS x, 2 * i + 2 AS y, NULL::INT AS met FROM range(20) r(i), range(10) q(k) UNION ALL
+    SELECT t.a, t.b, t.round, t.step + 1, p.dst, s.dst, CASE WHEN t.met IS NULL AND p.dst = s.dst THEN t.step + 1 ELSE t.met END FROM cw t
+    LEFT JOIN vx0 m ON m.v = t.x LEFT JOIN sl p ON p.v = t.x AND p.slot = ({draw_sql(42, 't.x', 't.round', 't.step + 1', '0')} * m.deg) // {O.M}
+    LEFT JOIN vx0 n ON n.v = t.y LEFT JOIN sl s ON s.v = t.y AND s.slot = ({draw_sql(42, 't.y', 't.round', 't.step + 1', '0')} * n.deg) // {O.M} WHERE t.step < 4)"""
+
+
+@query("simrank_mc", f"{O.with_(O.GRAPHS['copurchase'], SIMRANK)} SELECT a, b, round(avg(CASE WHEN met IS NULL THEN 0.0::DOUBLE ELSE pow(0.6::DOUBLE, met) END), 9) AS score FROM cw WHERE step = 4 GROUP BY 1, 2")
 def simrank(spark, sf):
     pairs = spark.range(20).select((F.col("id") * 2).alias("a"), (F.col("id") * 2 + 2).alias("b"))
-    return uses.simrank_mc(C.copurchase(spark, sf), pairs, rounds=10, length=4)
+    return uses.simrank_mc(C.copurchase(spark, sf), pairs, rounds=10, length=4).withColumn("score", F.round("score", 9))
 
 
 # --- System -----------------------------------------------------------------------------------
@@ -627,7 +645,13 @@ def query_messages(spark, sf):
     return union([cost.message_model(ledger, m).select(F.lit(m).alias("mode"), "messages") for m in ("coordinated", "uncoordinated")])
 
 
-@query("ledger_cube")
+def _cube_sql() -> str:
+    runs = [f"SELECT 'second_order' AS algorithm, '{g}' AS graph, moves, trials, evals FROM ({O.with_(O.GRAPHS[g], *BASE, O.second_order_walk(3, 2, 0.5))} {O.ledger_columns()})" for g in ("retail", "supply")]
+    runs.append(f"SELECT 'fixed_length', 'retail', count(*), count(*), 0 FROM ({O.with_(RETAIL, *BASE, O.static_walk(3))} SELECT * FROM walk WHERE step > 0)")
+    return f"SELECT algorithm, graph, sum(moves)::BIGINT AS moves, sum(trials)::BIGINT AS trials, sum(evals)::BIGINT AS evals FROM ({' UNION ALL '.join(runs)}) GROUP BY CUBE (algorithm, graph)"
+
+
+@query("ledger_cube", _cube_sql())
 def ledger_cube(spark, sf):
     g, s = C.retail(spark, sf), C.supply(spark, sf)
     runs = [("second_order", "retail", W.return_inout_walk(g, 2.0, 0.5, 3)), ("second_order", "supply", W.return_inout_walk(s, 2.0, 0.5, 3)), ("fixed_length", "retail", W.fixed_length_walk(g, 3))]
@@ -667,7 +691,7 @@ def difference(name: str, a: DataFrame, b: DataFrame) -> DataFrame:
 def modes_equal(spark, sf):
     """Shuffled supersteps and the broadcast kernel give the same log, row for row."""
     g = C.supply(spark, sf).cached()
-    second = [W.return_inout_walk(g, 0.5, 2.0, 2, weighted=True, mode=m).log for m in ("broadcast", "shuffle")]
+    second = [W.return_inout_walk(g, 0.5, 2.0, 2, weighted=True, mode=m, trials_per_round=4).log for m in ("broadcast", "shuffle")]
     alias = [W.fixed_length_walk(g, 3, weighted=True, mode=m).log for m in ("broadcast", "shuffle")]
     return union([difference("second_order", *second), difference("alias", *alias)])
 
@@ -681,10 +705,10 @@ def tail_mode_equal(spark, sf):
 
 @query("speculative_trials_equal", "SELECT 'trials' AS what, 0::BIGINT AS only_left, 0::BIGINT AS only_right")
 def speculative_trials_equal(spark, sf):
-    """Four darts a round instead of one: the same log in fewer rounds."""
+    """Eight darts a round instead of two: the same log in fewer rounds."""
     g = C.supply(spark, sf)
     spec = S.return_inout(0.5, 2.0, 2, weighted=True)
-    return difference("trials", *[W.walk(g, spec, mode="shuffle", trials_per_round=k).log for k in (1, 4)])
+    return difference("trials", *[W.walk(g, spec, mode="shuffle", trials_per_round=k).log for k in (2, 8)])
 
 
 @query("stop_reasons", f"{O.with_(RETAIL, *BASE, O.static_walk(40, stop=(149, 1000)))} SELECT reason, count(*) AS walkers, max(steps) AS longest FROM (SELECT walker, max(step) AS steps, CASE WHEN max(ended) = 1 THEN 'coin' ELSE 'length' END AS reason FROM walk GROUP BY 1) GROUP BY 1")
@@ -693,11 +717,10 @@ def stop_reasons(spark, sf):
     return stops.groupBy("reason").agg(F.count(F.lit(1)).alias("walkers"), F.max("steps").cast("long").alias("longest"))
 
 
-@query("bounded_trials_fallback", f"{O.with_(O.hash_typed('retail'), *BASE)} SELECT count(*) AS walkers FROM starts")
+@query("bounded_trials_fallback", f"{O.with_(O.hash_typed('retail'), *BASE, O.bounded_walk(4, SCHEMES, 2))} {TYPED}")
 def bounded_trials(spark, sf):
-    """Two darts, then a scan: every walker still ends, by length or for want of the type."""
-    run = W.walk(C.retyped(C.retail(spark, sf)), S.typed(SCHEMES, 4), max_trials=2)
-    return run.stops.filter("reason in ('length', 'dead_end')").agg(F.countDistinct("walker").alias("walkers"))
+    """Two darts, then a scan: the walk ends, and its law is the same."""
+    return moves_of(W.walk(C.retyped(C.retail(spark, sf)), S.typed(SCHEMES, 4), max_trials=2))
 
 
 @query("bfs_recursive_sql", f"{O.with_(O.GRAPHS['turns'], 'b AS (SELECT 0::BIGINT AS v, 0 AS level UNION SELECT e.dst, b.level + 1 FROM b JOIN edges e ON e.src = b.v WHERE b.level < 4)')} SELECT v, min(level) AS level FROM b GROUP BY v")
@@ -719,7 +742,7 @@ def time_respecting(spark, sf):
     """Prefers orders no older than the last one: a dynamic factor over an edge attribute and state."""
     o = load_table(spark, sf, "orders").select((F.col("o_custkey") * 2).alias("src"), (F.col("o_orderkey") * 2 + 1).alias("dst"), (F.datediff("o_orderdate", F.lit("1990-01-01").cast("date")) + 1).cast("long").alias("w"), F.lit(0).alias("etype"))
     spec = S.WalkSpec("custom", dynamic=lambda: F.when(F.col("w") >= F.col("day"), 1.0).otherwise(0.25), upper=1.0, length=3, init={"day": lambda: F.lit(0).cast("long")}, update={"day": lambda: F.col("w")})
-    return moves_of(W.custom_walk(G.WalkGraph.from_edges(o).cached(), spec))
+    return moves_of(W.custom_walk(G.WalkGraph.from_edges(o).cached(), spec, trials_per_round=6))
 
 
 # --- Walks of the user's own ------------------------------------------------------------------
@@ -741,7 +764,7 @@ CUSTOM = f"""walk AS (SELECT walker, 0::BIGINT AS step, 0::BIGINT AS trial, -1::
 @query("custom_walk_common_neighbours", f"{O.with_(O.GRAPHS['supply'], *BASE, 'nb AS (SELECT DISTINCT a.src AS qa, b.dst AS qb FROM edges a JOIN edges b ON b.src = a.dst)', CUSTOM)} SELECT walker, step, cur AS v FROM walk WHERE moved")
 def custom_walk(spark, sf):
     g = C.supply(spark, sf).cached()
-    return moves_of(W.custom_walk(g, common_neighbour_spec(g, 3)))
+    return moves_of(W.custom_walk(g, common_neighbour_spec(g, 3), trials_per_round=4))
 
 
 def third_order_spec(length: int) -> S.WalkSpec:
@@ -767,7 +790,9 @@ def with_condition(spark, sf):
     return moves_of(W.custom_walk(C.supply(spark, sf), spec))
 
 
-@query("capped_walk_bias")
+@query("capped_walk_bias", f"""{O.with_(RETAIL)} SELECT round(avg(tv), 6) AS mean_tv, round(max(tv), 6) AS max_tv FROM (
+  SELECT src, sum(abs(1.0::DOUBLE / deg - CASE WHEN turn <= 30 THEN 1.0::DOUBLE / least(deg, 30) ELSE 0 END)) / 2 AS tv FROM (
+    SELECT src, count(*) OVER (PARTITION BY src) AS deg, row_number() OVER (PARTITION BY src ORDER BY dst, etype) AS turn FROM edges) GROUP BY src)""")
 def capped_bias(spark, sf):
     """Total variation between the true static law and that of a graph capped at 30 neighbours."""
     g = C.retail(spark, sf)
@@ -876,3 +901,182 @@ def stream_equals_batch(spark, sf):
     final = spark.table(name).groupBy("start", "end", "user_id").agg(F.max("deg").alias("deg"))
     whole = windowed_degrees(load_table(spark, sf, "events").withColumn("ts", F.col("ts").cast("timestamp")))
     return difference("windows", final, whole)
+
+
+# --- More of the methods ------------------------------------------------------------------------
+
+
+@query("two_phase_dynamic", f"""{O.with_(O.GRAPHS['supply'], *BASE, O.two_phase_dynamic_walk(3, _pd_mass()))} SELECT walker, step, cur AS v, evals FROM walk""")
+def two_phase_dynamic(spark, sf):
+    run = baselines.two_phase_dynamic(C.supply(spark, sf), S.return_inout(2.0, 0.5, 3))
+    return run.select("walker", F.col("step").cast("long").alias("step"), "v", "evals")
+
+
+@query("folded_envelope_toy", """WITH e0(src, dst) AS (VALUES (9, 0), (9, 1), (9, 2), (9, 5), (5, 0)), e AS (SELECT * FROM e0 UNION ALL SELECT dst, src FROM e0),
+  bars AS (SELECT CASE WHEN x.dst = 5 THEN 2.0 WHEN a.src IS NOT NULL THEN 1.0 ELSE 0.5 END::DOUBLE AS h FROM e x LEFT JOIN e a ON a.src = 5 AND a.dst = x.dst WHERE x.src = 9),
+  s AS (SELECT count(*) AS n, sum(h) AS bars, max(h) AS top, max(h) FILTER (WHERE h < 2) AS rest FROM bars)
+  SELECT 'tall' AS variant, round(top * n / bars, 9) AS trials, round(1 - bars / (top * n), 9) AS white FROM s
+  UNION ALL SELECT 'folded', round((rest * n + top - rest) / bars, 9), round(1 - bars / (rest * n + top - rest), 9) FROM s""")
+def folded_envelope_toy(spark, sf):
+    """The return bar of 2 makes the envelope 2; folded, it is 1 with an appendix of 1."""
+    g, at = toy_graph(spark), (F.col("prev") == 5) & (F.col("cur") == 9)
+    return union([theory.expected_trials(g, 0.5, 2.0, fold=f).filter(at).select(F.lit(n).alias("variant"), F.round("trials", 9).alias("trials"), F.round("white", 9).alias("white")) for n, f in (("tall", False), ("folded", True))])
+
+
+VERTEX_ENVELOPE = f"""top AS (SELECT src AS v, max(w) AS mw FROM edges GROUP BY 1), walk AS (SELECT walker, 0::BIGINT AS step, 0::BIGINT AS trial, v AS cur, true AS moved, 0 AS pre FROM starts UNION ALL
+  SELECT walker, step + ok::INT, CASE WHEN ok THEN 0 ELSE trial + 1 END, CASE WHEN ok THEN dst ELSE cur END, ok, pre::INT FROM (
+    SELECT t.walker, t.step, t.trial, t.cur, s.dst, {O.d(1)}::DOUBLE * m.mw < s.w * {O.M}::DOUBLE AS ok, {O.d(1)}::DOUBLE * m.mw < {O.M}::DOUBLE AS pre
+    FROM walk t {O.candidate('uniform')} JOIN top m ON m.v = t.cur WHERE t.step < 4))"""
+
+
+def vertex_envelope_spec(length: int) -> S.WalkSpec:
+    """Edges by weight, as heights of even bars: each vertex has its own envelope, its largest weight."""
+    return S.WalkSpec("custom", dynamic=lambda: F.col("w").cast("double"), upper=lambda: F.col("wmax").cast("double"), lower=lambda: F.lit(1.0), use_floor=True, length=length)
+
+
+@query("vertex_envelope_walk", f"{O.with_(O.GRAPHS['supply'], *BASE, VERTEX_ENVELOPE)} SELECT walker, step, cur AS v FROM walk WHERE moved")
+def vertex_envelope(spark, sf):
+    return moves_of(W.custom_walk(C.supply(spark, sf), vertex_envelope_spec(4), trials_per_round=16))
+
+
+def two_outliers_spec(length: int) -> S.WalkSpec:
+    """Four times the chance for the way back, three times for the walk's start, where an edge leads
+    there: that one's width is an estimate, and its edge is looked up."""
+    home = lambda: F.when((F.col("home") != F.col("prev")) & (F.col("home") != F.col("cur")), F.col("home"))
+    cases = (S.OutlierCase(lambda: F.col("prev"), 4.0, lambda: F.lit(1)), S.OutlierCase(home, 3.0, lambda: F.lit(1), "lookup"))
+    law = lambda: F.when(F.col("dst") == F.col("prev"), 4.0).when(F.col("dst") == F.col("home"), 3.0).otherwise(1.0)
+    return S.WalkSpec("custom", dynamic=lambda: F.lit(1.0), law=law, upper=1.0, outliers=cases, fold_outliers=True, length=length, init={"home": lambda: F.col("cur")}, update={"home": lambda: F.col("home")})
+
+
+TWO_OUTLIERS = f"""walk AS (SELECT walker, 0::BIGINT AS step, 0::BIGINT AS trial, -1::BIGINT AS prev, v AS cur, v AS home, true AS moved FROM starts UNION ALL
+  SELECT walker, step + ok::INT, CASE WHEN ok THEN 0 ELSE trial + 1 END, CASE WHEN ok THEN cur ELSE prev END, CASE WHEN ok THEN dst ELSE cur END, home, ok FROM (
+    SELECT walker, step, trial, prev, cur, home, CASE WHEN spot < deg * {O.M}::DOUBLE THEN dst WHEN spot < (deg + a1) * {O.M}::DOUBLE THEN prev ELSE home END AS dst,
+      spot < (deg + a1) * {O.M}::DOUBLE OR (linked AND h1::DOUBLE * 2 < 2 * {O.M}::DOUBLE) AS ok FROM (
+      SELECT *, {O.d(4).replace('t.', '')}::DOUBLE * (deg + a1 + a2) AS spot FROM (
+        SELECT t.walker, t.step, t.trial, t.prev, t.cur, t.home, s.dst, x.deg::DOUBLE AS deg, {O.d(1)} AS h1, e.src IS NOT NULL AS linked,
+          CASE WHEN t.prev >= 0 THEN 3.0 ELSE 0.0 END::DOUBLE AS a1, CASE WHEN t.home <> t.prev AND t.home <> t.cur THEN 2.0 ELSE 0.0 END::DOUBLE AS a2
+        FROM walk t {O.candidate('uniform')} LEFT JOIN edges e ON e.src = t.cur AND e.dst = t.home WHERE t.step < 4))))"""
+
+
+@query("two_outliers_walk", f"{O.with_(RETAIL, *BASE, TWO_OUTLIERS)} SELECT walker, step, cur AS v FROM walk WHERE moved")
+def two_outliers(spark, sf):
+    return moves_of(W.custom_walk(C.retail(spark, sf), two_outliers_spec(4)))
+
+
+@query("query_messages_per_round", f"""SELECT step, count(*) FILTER (WHERE ok) AS moves, sum(ask)::BIGINT AS queries, (sum(ask) * 2 + count(*) FILTER (WHERE ok))::BIGINT AS messages FROM (
+  SELECT CASE WHEN moved THEN step - 1 ELSE step END AS step, moved AS ok, ask FROM ({O.with_(RETAIL, *BASE, O.second_order_walk(T, 2, 0.5))} SELECT * FROM walk WHERE step > 0 OR trial > 0)) GROUP BY 1""")
+def query_messages_per_round(spark, sf):
+    ledger = W.return_inout_walk(C.retail(spark, sf), 2.0, 0.5, T).ledger
+    return cost.queries_by_step(ledger).withColumn("step", F.col("step").cast("long"))
+
+
+@query("alias_table_rows", ORACLES["alias_table_supply"])
+def alias_rows(spark, sf):
+    return G.alias_of_rows(C.supply(spark, sf)).select("v", F.col("slot").cast("long"), "cut", F.col("alt_slot").cast("long"))
+
+
+PICK = (draw_sql(42, "v", "0", "0", "0"), draw_sql(42, "v", "0", "0", "2"))
+
+
+@query("alias_pick_slots", f"""{O.with_(O.GRAPHS['supply'], O.VERTICES, O.ALIAS)} SELECT v, CASE WHEN ({PICK[1]} * wsum) // {O.M} < cut THEN slot ELSE alt_slot END AS slot
+  FROM alias WHERE slot = ({PICK[0]} * deg) // {O.M}""")
+def alias_pick_slots(spark, sf):
+    """A first draw of every vertex by the vectorised function over packed tables."""
+    from sparkwalk.functions.counter_rng import draw_expr
+    from sparkwalk.functions.sql_surface import alias_pick
+
+    built = G.alias_of_rows(C.supply(spark, sf)).groupBy("v").agg(F.array_sort(F.collect_list(F.struct("slot", "cut", "alt_slot"))).alias("t"))
+    draws = [draw_expr(42, F.col("v"), F.lit(0), F.lit(0), F.lit(lane)) for lane in (0, 2)]
+    total = C.supply(spark, sf).vertices.select("v", "wsum")
+    rows = built.join(total, "v").select("v", F.transform("t", lambda x: x["cut"]).alias("cuts"), F.transform("t", lambda x: x["alt_slot"].cast("long")).alias("alts"), "wsum", draws[0].alias("h1"), draws[1].alias("h2"))
+    return rows.select("v", alias_pick("cuts", "alts", "wsum", "h1", "h2").alias("slot"))
+
+
+@query("cooccurrence", f"{O.with_(*FIVE)} SELECT a.cur AS a, b.cur AS b, count(*) AS n FROM walk a JOIN walk b ON a.walker = b.walker AND abs(a.step - b.step) BETWEEN 1 AND 2 AND a.cur < b.cur GROUP BY 1, 2")
+def cooccurrence(spark, sf):
+    return uses.cooccurrence(supply_walk(spark, sf), 2)
+
+
+@query("predicted_links", f"""{O.with_(*FIVE, "co AS (SELECT a.cur AS a, b.cur AS b, count(*) AS n FROM walk a JOIN walk b ON a.walker = b.walker AND abs(a.step - b.step) BETWEEN 1 AND 2 AND a.cur < b.cur GROUP BY 1, 2)", "vs AS (SELECT cur AS v, count(*) AS visits FROM walk GROUP BY 1)")}
+  SELECT a, b, round(n / sqrt((x.visits * y.visits)::DOUBLE), 9) AS score FROM co JOIN vs x ON x.v = a JOIN vs y ON y.v = b WHERE NOT EXISTS (SELECT 1 FROM edges e WHERE e.src = a AND e.dst = b) ORDER BY score DESC, a, b LIMIT 50""")
+def predicted_links(spark, sf):
+    g = C.supply(spark, sf)
+    return uses.predicted_links(W.fixed_length_walk(g, 5).moves, g.edges, 50, 2)
+
+
+@query("collected_endpoints", f"{O.with_(*GEO)} SELECT v, count(*) AS n FROM (SELECT walker, arg_max(cur, step) AS v FROM walk GROUP BY 1) GROUP BY 1")
+def collected_endpoints(spark, sf):
+    return W.geometric_walk(C.supply(spark, sf), (149, 1000), cap=20, collect="endpoints").statistic
+
+
+@query("partition_balance", f"{O.with_(RETAIL, O.VERTICES, PARTS)} SELECT round(max(load) / avg(load), 6) AS imbalance FROM (SELECT part, sum(1 + deg) AS load FROM pt GROUP BY part)")
+def partition_balance(spark, sf):
+    return cost.partition_balance(G.partition_load(C.retail(spark, sf), 8)).select(F.round("imbalance", 6).alias("imbalance"))
+
+
+@query("white_area_supply", f"""{O.with_(O.GRAPHS['supply'])} SELECT round(avg(1 - bars / (2.0::DOUBLE * deg)), 6) AS waste FROM (
+  SELECT count(*) AS deg, sum(CASE WHEN e.dst = s.src THEN 0.5 WHEN a.src IS NOT NULL THEN 1.0 ELSE 2.0 END::DOUBLE) AS bars
+  FROM edges s JOIN edges e ON e.src = s.dst LEFT JOIN edges a ON a.src = s.src AND a.dst = e.dst GROUP BY s.src, s.dst)""")
+def white_area_supply(spark, sf):
+    bars = theory.second_order_states(C.supply(spark, sf), 2.0, 0.5)
+    states = bars.groupBy("prev", "cur").agg((F.count(F.lit(1)) * 2.0).alias("envelope"), F.sum(F.col("width") * F.col("height")).alias("bars"))
+    return cost.white_area(states).agg(F.round(F.avg("waste"), 6).alias("waste"))
+
+
+@query("topk_targets", f"""{O.with_(O.GRAPHS['sessions'])} SELECT src, rank, dst, w FROM (SELECT src, dst, w, row_number() OVER (PARTITION BY src ORDER BY w DESC, dst) AS rank FROM edges) WHERE rank <= 3""")
+def topk_targets(spark, sf):
+    best = Window.partitionBy("src").orderBy(F.desc("w"), "dst")
+    return C.sessions(spark, sf).edges.withColumn("rank", F.row_number().over(best)).filter("rank <= 3").select("src", F.col("rank").cast("long").alias("rank"), "dst", "w")
+
+
+@query("ablation_unpivot", f"SELECT variant, measure, n FROM ({ablation_sql([(n, 0.5, 2, {'floor': f, 'fold': o}) for n, f, o in OUTLIER])}) UNPIVOT (n FOR measure IN (moves, trials, evals))")
+def ablation_unpivot(spark, sf):
+    return QUERIES["outlier_ablation"](spark, sf).unpivot("variant", ["moves", "trials", "evals"], "measure", "n")
+
+
+@query("walker_sample", f"""{O.with_(RETAIL, *BASE)} SELECT walker, s.v AS start FROM starts s JOIN vx ON vx.v = s.v
+  WHERE {draw_sql(42, 'walker', '0', '0', '6')} * 100 < {O.M}::BIGINT * CASE WHEN vx.deg >= 300 THEN 100 WHEN vx.deg >= 100 THEN 50 ELSE 10 END""")
+def walker_sample(spark, sf):
+    """Walkers by degree class of their start: all of the hubs, fewer of the others; drawn, so reruns agree."""
+    from sparkwalk.functions.counter_rng import MODULUS, draw_expr
+
+    g = C.retail(spark, sf)
+    share = F.when(F.col("deg") >= 300, 100).when(F.col("deg") >= 100, 50).otherwise(10)
+    rows = W.place(g).join(g.vertices.select(F.col("v").alias("start"), "deg").hint("shuffle_hash"), "start")
+    return rows.withColumn("h", draw_expr(42, F.col("walker"), F.lit(0), F.lit(0), F.lit(6))).filter(F.col("h") * 100 < F.lit(MODULUS).cast("long") * share).select("walker", "start")
+
+
+@query("ledger_grouping_sets", f"""SELECT coalesce(step, -1) AS step, coalesce(trials, -1) AS trials, count(*) AS moves FROM (SELECT CASE WHEN moved THEN step - 1 ELSE step END AS step, walker, count(*) AS trials FROM (
+  {O.with_(RETAIL, *BASE, O.second_order_walk(3, 2, 0.5))} SELECT * FROM walk WHERE step > 0 OR trial > 0) GROUP BY 1, 2) GROUP BY GROUPING SETS ((step), (trials), ())""")
+def ledger_grouping_sets(spark, sf):
+    W.return_inout_walk(C.retail(spark, sf), 2.0, 0.5, 3).ledger.createOrReplaceTempView("ledger_rows")
+    return spark.sql("SELECT CAST(coalesce(step, -1) AS BIGINT) AS step, CAST(coalesce(trials, -1) AS BIGINT) AS trials, count(*) AS moves FROM ledger_rows GROUP BY GROUPING SETS ((step), (trials), ())")
+
+
+@query("session_edges", "SELECT event_type, user_id AS src, nxt AS dst, count(*) AS n FROM (SELECT event_type, user_id, lead(user_id) OVER (PARTITION BY event_type ORDER BY ts, event_id) AS nxt FROM events) WHERE nxt <> user_id GROUP BY 1, 2, 3")
+def session_edges(spark, sf):
+    """Edges between successive users of an event type, from a stream that is read to its end."""
+    import uuid
+
+    from sparkwalk.plans.lineage import shared_dir
+    from sparkwalk.streaming.stream import event_stream
+    from sparkwalk.streaming.stream import session_edges as edges_of
+
+    base, name = f"{shared_dir(spark)}/sessions-{uuid.uuid4().hex[:10]}", f"e{uuid.uuid4().hex[:10]}"
+    load_table(spark, sf, "events").orderBy("ts", "event_id").coalesce(1).write.parquet(f"{base}/in")
+    run = edges_of(event_stream(spark, f"{base}/in")).writeStream.outputMode("append").format("parquet").option("path", f"{base}/out").option("checkpointLocation", f"{base}/state").trigger(availableNow=True).start()
+    run.awaitTermination()
+    return spark.read.parquet(f"{base}/out").groupBy("event_type", "src", "dst").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("options_equal", "SELECT what, 0::BIGINT AS only_left, 0::BIGINT AS only_right FROM (VALUES ('scan'), ('stratified'), ('bounded'), ('dedup')) t(what)")
+def options_equal(spark, sf):
+    """Full scan, typed slots and bounded trials in both modes, and queries asked once or each."""
+    g = C.supply(spark, sf)
+    kinds = C.retyped(g)
+    modes = ("broadcast", "shuffle")
+    rows = [difference("scan", *[W.walk(g, S.return_inout(2.0, 0.5, 2), full_scan=True, mode=m).log for m in modes])]
+    rows.append(difference("stratified", *[W.typed_walk(kinds, SCHEMES, 3, strategy="stratified", mode=m).log for m in modes]))
+    rows.append(difference("bounded", *[W.walk(kinds, S.typed(SCHEMES, 2), max_trials=2, mode=m).log for m in modes]))
+    rows.append(difference("dedup", *[W.return_inout_walk(g, 2.0, 0.5, 2, mode="shuffle", dedup_queries=d).log for d in (False, True)]))
+    return union(rows)

@@ -110,11 +110,11 @@ def test_word_graph_of_all_documents(spark):
     con = duckdb.connect()
     con.execute(f"CREATE VIEW documents AS SELECT * FROM '{SF}/documents.parquet'")
     assert con.execute("SELECT count(*) FROM documents WHERE coalesce(n_chars >= 4000, true)").fetchone()[0] > 0
-    want = con.execute(workloads.ORACLES["graph_stats_wordnet_whole"]).fetchall()
+    want = con.execute(workloads.ORACLES["graph_stats_wordnet"]).fetchall()
     names = [c[0] for c in con.description]
-    got = workloads.QUERIES["graph_stats_wordnet_whole"](spark, SF).first()
+    got = workloads.QUERIES["graph_stats_wordnet"](spark, SF).first()
     assert [round(got[c], 6) for c in names] == [round(v, 6) for v in want[0]]
     n_words = con.execute(r"SELECT count(DISTINCT w) FROM (SELECT unnest(regexp_extract_all(lower(text), '[a-z]+')) AS w FROM documents)").fetchone()[0]
     assert C.words_of_documents(spark, SF).select("word").distinct().count() == n_words
-    sweep = workloads.QUERIES["overhead_by_truncation_whole"](spark, SF).collect()
+    sweep = workloads.QUERIES["overhead_by_truncation"](spark, SF).collect()
     assert {(r["bound"], r["method"]) for r in sweep} == {(b, m) for b in (25, 100, 400, 1600, 6400) for m in ("rejection", "full_scan")}

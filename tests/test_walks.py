@@ -139,7 +139,190 @@ def test_second_order_law_of_all_states(spark):
             bars = {dst: 0.5 if dst == prev else 1.0 if dst in around else 2.0 for dst in near[cur]}
             mass = sum(bars.values())
             want |= {(prev, cur, dst): round(bar / mass, 9) for dst, bar in bars.items()}
+    assert QUERIES["second_order_law"](spark, "/root/testdata/sf0.001").count() == sum(map(len, near.values()))
     law = QUERIES["second_order_law_all_states"](spark, "/root/testdata/sf0.001").toArrow().to_pydict()
     got = dict(zip(zip(law["prev"], law["cur"], law["dst"], strict=True), law["prob"], strict=True))
     assert len(law["prob"]) == len(want) > 0 and got.keys() == want.keys()
     assert all(abs(got[k] - p) < 2e-9 for k, p in want.items())
+
+
+def chi_square(moves, law, states, cells_most=40):
+    """Worst state: chi-square of the last step against the exact law, with its cells."""
+    seen = moves.groupBy(*states, "dst").agg(F.count(F.lit(1)).alias("n"))
+    total = seen.groupBy(*states).agg(F.sum("n").alias("all"))
+    both = law.groupBy(*states, "dst").agg(F.sum("prob").alias("prob")).join(total, states).join(seen, [*states, "dst"], "left").fillna(0, ["n"])
+    want = F.col("prob") * F.col("all")
+    rows = both.groupBy(*states).agg(F.sum(F.when(want > 0, (F.col("n") - want) ** 2 / want).otherwise(F.when(F.col("n") > 0, 1e9).otherwise(0.0))).alias("chi2"), F.count(F.lit(1)).alias("cells"), F.first("all").alias("draws")).collect()
+    assert rows
+    for r in rows:  # mean cells - 1, deviation sqrt(2 (cells - 1)): five deviations are far in the tail
+        assert r["chi2"] < r["cells"] + 5 * (2 * r["cells"]) ** 0.5 + 10, r
+    return rows
+
+
+def last_steps(moves, n):
+    wide = moves.groupBy("walker").pivot("step", list(range(n + 1))).agg(F.first("v"))
+    return wide.select(F.col(str(n - 2)).alias("prev"), F.col(str(n - 1)).alias("cur"), F.col(str(n)).alias("dst"))
+
+
+def test_bounds_by_vertex_keep_the_law(spark):
+    """Heights that grow with the vertex: an envelope and a floor of each vertex's own."""
+    from sparkwalk.workloads import vertex_envelope_spec
+
+    e = [(9, i, 1 + i * i, 0) for i in range(6)] + [(0, 1, 40, 0), (1, 2, 3, 0)]
+    g = G.WalkGraph.from_edges(spark.createDataFrame(e, "src long, dst long, w long, etype int")).cached()
+    starts = spark.range(20_000).select(F.col("id").alias("walker"), F.lit(0).cast("long").alias("start"))
+    spec = vertex_envelope_spec(2)
+    assert spec.by_vertex() and W.kernel_plan(spec, 1) is None
+    moves = W.walk(g, spec, starts=starts, trials_per_round=8).moves
+    law = theory.transition_law(g, spec, g.vertices.select(F.col("v").alias("cur")))
+    chi_square(last_steps(moves, 2).select("cur", "dst"), law, ["cur"])
+    assert theory.static_law(g, weighted=True).join(law.withColumnRenamed("prob", "p"), ["cur", "dst"]).filter("abs(p - prob) > 1e-9").isEmpty()
+
+
+@pytest.mark.parametrize("locate", ["lookup", "scan"])
+def test_several_outliers_and_estimates_keep_the_law(spark, locate):
+    """Two cases in one walk, one of them too wide in the estimate and found by looking."""
+    from sparkwalk.workloads import two_outliers_spec
+
+    g = toy_graph(spark).cached()
+    spec = two_outliers_spec(3)
+    wide = lambda: F.lit(2)
+    spec = spec.with_(outliers=(spec.outliers[0], S.OutlierCase(spec.outliers[1].target, 4.5, wide, locate, true_height=lambda: F.lit(3.0))))
+    starts = spark.range(30_000).select(F.col("id").alias("walker"), F.lit(5).cast("long").alias("start"))
+    out = W.walk(g, spec, starts=starts, trials_per_round=6)
+    steps = last_steps(out.moves, 3).withColumn("home", F.lit(5).cast("long"))
+    states = steps.select("prev", "cur", "home").distinct()
+    chi_square(steps, theory.transition_law(g, spec, states), ["prev", "cur", "home"])
+    assert cost.ledger_totals(out.ledger).first()["appendix"] > 1000
+
+
+def test_history_of_any_order(spark):
+    """Order 4: the three vertices before the current one are kept without the user's help."""
+    g = build(spark, [(0, 1), (1, 2), (2, 3), (3, 0), (0, 2), (1, 3)])
+    seen = lambda: (F.col("dst") == F.col("prev")) | (F.col("dst") == F.col("prev2")) | (F.col("dst") == F.col("prev3"))
+    spec = S.WalkSpec("custom", order=4, dynamic=lambda: F.when(seen(), 0.0).otherwise(1.0), upper=1.0, length=3)
+    assert spec.history() == ["prev2", "prev3"]
+    assert all(len(set(p)) == 4 for p in paths(W.custom_walk(g, spec, max_trials=6)).values() if len(p) == 4)
+    state = spark.createDataFrame([(0, 1, 2, -1)], "cur long, prev long, prev2 long, prev3 long")
+    assert {r["dst"]: r["prob"] for r in theory.transition_law(g, spec, state).collect()} == {1: 0.0, 2: 0.0, 3: 1.0}
+
+
+def test_options_hold_beyond_the_broadcast_limit(spark, monkeypatch):
+    """With no graph small enough to broadcast, every option gives the same rows."""
+    g = build(spark, [(i, (i * 7 + j) % 30 + 30 * (j % 2)) for i in range(30) for j in range(4)])
+    kinds = build(spark, [(i, (i * 5 + j) % 30 + 30) for i in range(30) for j in range(6)], types=[j % 3 for _ in range(30) for j in range(6)])
+    schemes = S.cyclic_schemes(3, 3)
+    runs = [
+        lambda: baselines.fullscan_walk(g, S.return_inout(2.0, 0.5, 2)),
+        lambda: baselines.fullscan_walk(g, S.return_inout(2.0, 0.3, 2, weighted=True)),
+        lambda: baselines.fullscan_walk(g, S.fixed_length(2, weighted=True)),
+        lambda: W.typed_walk(kinds, schemes, 3, strategy="stratified"),
+        lambda: W.typed_walk(kinds, schemes, 2, strategy="scan"),
+        lambda: W.walk(kinds, S.typed(schemes, 2), max_trials=1),
+        lambda: W.return_inout_walk(g, 0.5, 2.0, 2, max_trials=1),
+        lambda: W.fixed_length_walk(g, 11, weighted=True, sampler="prefix"),
+        lambda: W.geometric_walk(g, (1, 4), cap=12, weighted=True),
+    ]
+    small = [sorted(map(tuple, r().log.collect()), key=repr) for r in runs]
+    monkeypatch.setattr(W, "BROADCAST_EDGES", 1)
+    for a, r in zip(small, runs, strict=True):
+        assert W.choose_mode(g, None) == "shuffle" and sorted(map(tuple, r().log.collect()), key=repr) == a
+    with pytest.raises(TypeError):
+        W.fixed_length_walk(g, 2, full_scna=True)
+    with pytest.raises(ValueError):
+        W.typed_walk(kinds, schemes, 2, strategy="stratified", weighted=True)
+
+
+def test_a_hundred_edge_types(spark):
+    """Type 70 at one vertex is not type 6 at the next, and the walk ends."""
+    g = build(spark, [(0, 1), (0, 2)], types=[70, 6], vertices=[0, 1, 2])
+    starts = spark.createDataFrame([(0, 1, 0), (1, 2, 0)], "walker long, start long, scheme int")
+    for mode in ("broadcast", "shuffle"):
+        for strategy in ("stratified",) if mode == "shuffle" else ("reject", "stratified"):
+            out = W.typed_walk(g, [[6]], 1, strategy=strategy, starts=starts, mode=mode)
+            assert {(r["walker"], r["steps"], r["reason"]) for r in out.stops.collect()} == {(0, 0, "dead_end"), (1, 1, "length")}
+    many = build(spark, [(0, i) for i in range(1, 101)], types=list(range(100)))
+    got = W.typed_walk(many, [[k] for k in range(100)], 1, strategy="stratified", starts=spark.range(100).select(F.col("id").alias("walker"), F.lit(0).cast("long").alias("start"), F.col("id").cast("int").alias("scheme")))
+    assert sorted((r["walker"], r["v"]) for r in got.moves.filter("step = 1").collect()) == [(k, k + 1) for k in range(100)]
+
+
+def test_unknown_starts_are_dead_ends(spark):
+    g = build(spark, [(10, 20), (20, 30)])
+    starts = spark.createDataFrame([(0, 15), (1, 99), (2, 10)], "walker long, start long")
+    logs = [sorted(map(tuple, W.fixed_length_walk(g, 3, starts=starts, mode=m).log.collect()), key=repr) for m in ("broadcast", "shuffle")]
+    assert logs[0] == logs[1]
+    ends = {r["walker"]: (r["steps"], r["reason"]) for r in W.fixed_length_walk(g, 3, starts=starts).stops.collect()}
+    assert ends == {0: (0, "dead_end"), 1: (0, "dead_end"), 2: (3, "length")}
+
+
+def test_hub_tables_are_built_in_blocks(spark, monkeypatch):
+    """A hub's prefix and alias tables from many tasks are those of one window."""
+    import random
+
+    rng = random.Random(1)
+    rows = [(0, d, rng.choice([1, 1, 2, 3, 50]), 0) for d in rng.sample(range(1, 5000), 700)] + [(7, 8, 2, 0), (7, 9, 5, 0)]
+    e = spark.createDataFrame(rows, "src long, dst long, w long, etype int")
+    g = G.WalkGraph.from_edges(e, directed=True).cached()
+    order = lambda df: sorted(map(tuple, df.collect()))
+    whole = [order(f(g)) for f in (G.uniform_slots, G.prefix_slots, G.alias_slots)]
+    monkeypatch.setattr(G, "HUB_EDGES", 50)
+    assert G.hub_blocks(g).count() == 1 and G.numbered_slots(g)[0].filter("v = 0").select("block").distinct().count() > 8
+    assert [order(f(g)) for f in (G.uniform_slots, G.prefix_slots, G.alias_slots)] == whole
+    monkeypatch.undo()
+    assert order(G.alias_of_rows(g)) == order(G.alias_slots(g).select("v", "slot", "cut", "alt_slot"))
+
+
+def test_two_phases_keep_the_law(spark):
+    g = toy_graph(spark).cached()
+    starts = spark.range(20_000).select(F.col("id").alias("walker"), F.lit(9).cast("long").alias("start"))
+    for inner in ("prefix", "alias"):
+        m = baselines.two_phase_walk(g, 2, 3, starts, inner=inner)
+        wide = m.groupBy("walker").pivot("step", [0, 1, 2]).agg(F.first("v")).select(F.col("1").alias("cur"), F.col("2").alias("dst"))
+        chi_square(wide, theory.static_law(g, weighted=True), ["cur"])
+    m = baselines.two_phase_dynamic(g, S.return_inout(0.5, 2.0, 2), 3, starts)
+    chi_square(last_steps(m, 2), theory.second_order_law(g, 0.5, 2.0), ["prev", "cur"])
+    assert cost.speedup_table(spark.createDataFrame([("a", "g", "baseline", 6.0), ("a", "g", "engine", 2.0)], "walk string, graph string, method string, seconds double")).first()["speedup"] == 3.0
+
+
+def test_capped_walks_and_statistics(spark):
+    g = build(spark, [(0, i) for i in range(1, 40)] + [(1, 2), (2, 3)])
+    out = baselines.capped_walk(g, S.return_inout(2.0, 0.5, 2), cap=5)
+    assert out.ledger.agg(F.max("evals")).first()[0] == 5
+    starts = spark.range(50).select(F.col("id").alias("walker"), F.lit(0).cast("long").alias("start"))
+    assert {r["v"] for r in baselines.capped_walk(g, S.fixed_length(1), cap=5, starts=starts).moves.filter("step = 1").collect()} <= {1, 2, 3, 4, 5}
+    ends = W.fixed_length_walk(g, 3, collect="endpoints").statistic
+    assert ends.agg(F.sum("n")).first()[0] == g.vertices.count()
+    assert W.fixed_length_walk(g, 3, collect="visits").statistic.agg(F.sum("visits")).first()[0] == 4 * g.vertices.count()
+    assert W.fixed_length_walk(g, 3, collect="none").statistic is None
+    vectors = uses.embed_walks(W.fixed_length_walk(g, 5).moves, size=4)
+    assert vectors.count() <= g.vertices.count() and len(vectors.first()["vector"]) == 4
+
+
+def test_only_askers_enter_the_query_join(spark):
+    from sparkwalk.operators import supersteps
+
+    g = build(spark, [(i, j) for i in range(12) for j in range(i)])
+    spec = S.return_inout(2.0, 0.5, 3)
+    rows = [(w, 3, 4, 0, 0, -1 if w % 2 else 1, 5, False, w % 3 == 0) for w in range(30)]
+    darts = spark.createDataFrame(rows, "walker long, cur long, dst long, step int, trial int, prev long, prev_w long, appendix boolean, early boolean")
+    out = supersteps.stage_answers(darts, supersteps.prepare_answers(g, spec), spec)
+    plan = out._jdf.queryExecution().optimizedPlan().toString()
+    assert "Union" in plan and plan.count("Join LeftOuter") == 1
+    by = {r["walker"]: r for r in out.collect()}
+    assert len(by) == 30 and {w for w, r in by.items() if r["asked"]} == {w for w in range(30) if not w % 2 and w % 3}
+    same_rows = supersteps.stage_answers(darts, supersteps.prepare_answers(g, spec), spec, dedup=True)
+    assert sorted(map(repr, same_rows.select(*out.columns).collect())) == sorted(map(repr, out.collect()))
+
+
+def test_tables_of_a_walk_can_be_dropped(spark):
+    from sparkwalk.operators import supersteps
+
+    g = build(spark, [(0, 1), (1, 2), (0, 2)])
+    spec = S.fixed_length(4)
+    ready = supersteps.prepare(g, spec)
+    a, b = (W.walk(g, spec, mode="shuffle", prepared=ready).moves.count() for _ in range(2))
+    assert a == b == 15
+    before = {t.name for t in spark.catalog.listTables()}
+    ready.drop()
+    assert len(before - {t.name for t in spark.catalog.listTables()}) == 1
+
