@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.types import IntegerType, LongType, StructField, StructType
 
 from sparkwalk.functions.counter_rng import FIRST, MODULUS, SECOND, SHIFT
-from sparkwalk.operators.kernel import PackedGraph, Plan, run_walk
+from sparkwalk.operators.kernel import PackedGraph, Plan, alias_row, run_walk
 from sparkwalk.plans.spec import return_inout
 
 WALK_ROW = StructType([StructField("walker", LongType()), StructField("step", IntegerType()), StructField("v", LongType())])
@@ -75,8 +75,6 @@ def total_variation(p: Column, q: Column) -> Column:
 
 def packed_alias(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """mapInArrow over (v, ws array<long>): one vertex a row, its cuts and partners in order."""
-    from sparkwalk.operators.kernel import alias_row
-
     for batch in batches:
         cuts, alts = zip(*(alias_row(np.array(w, dtype=np.int64)) for w in batch.column("ws").to_pylist()), strict=True) if batch.num_rows else ((), ())
         yield pa.RecordBatch.from_arrays([batch.column("v"), pa.array([c.tolist() for c in cuts], pa.list_(pa.int64())), pa.array([a.tolist() for a in alts], pa.list_(pa.int64()))], ["v", "cuts", "alts"])

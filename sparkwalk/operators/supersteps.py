@@ -23,6 +23,12 @@ COUNTS = ("darts", "evals", "preaccepts", "in_appendix", "queries")
 STATIC_STEPS = 8  # steps of a static walk in one round
 
 
+def _few(walkers: DataFrame) -> DataFrame:
+    """Walkers as the side that is hashed, partition by partition, so that the rows of the graph
+    that they meet are read through once and never sorted."""
+    return walkers.hint("shuffle_hash")
+
+
 def _folded_or(spec: WalkSpec) -> str:
     return "uniform" if spec.folded else spec.sampler
 
@@ -164,7 +170,7 @@ def stage_answers(darts: DataFrame, answers: DataFrame | None, spec: WalkSpec, d
     keyed = marked.filter("asked").withColumn("qa", spec.query.left()).withColumn("qb", spec.query.right())
     if dedup:
         answers = keyed.select("qa", "qb").distinct().join(answers, ["qa", "qb"])
-    got = keyed.join(answers, ["qa", "qb"], "left").withColumn("answer", F.coalesce(F.col("answer").cast("double"), F.lit(spec.query.default).cast("double"))).drop("qa", "qb")
+    got = _few(keyed).join(answers, ["qa", "qb"], "left").withColumn("answer", F.coalesce(F.col("answer").cast("double"), F.lit(spec.query.default).cast("double"))).drop("qa", "qb")
     return rest.unionByName(got)
 
 
@@ -292,7 +298,7 @@ def run(g: WalkGraph, spec: WalkSpec, walkers: DataFrame, seed: int = 42, max_ro
         alive = _reason(alive, spec, seed, stuck)
         ended = alive.filter(F.col("reason").isNotNull()).select(*kept, F.col("reason").alias("status"))
         going = alive.filter(F.col("reason").isNull()).drop("reason")
-        going = F.broadcast(going) if tail_threshold and going.limit(tail_threshold + 1).count() <= tail_threshold else going
+        going = F.broadcast(going) if tail_threshold and going.limit(tail_threshold + 1).count() <= tail_threshold else _few(going)
         if full_scan:
             out = stage_scan(going, ready, spec, seed).withColumns({"darts": F.lit(1), "evals": F.col("seen"), "preaccepts": F.lit(0), "in_appendix": F.lit(0), "queries": F.lit(0), "appendix": F.lit(False), "lost": ~F.col("accepted")}).drop("seen")
         else:
@@ -386,10 +392,11 @@ def _static_hop(asked: DataFrame, slots: DataFrame, spec: WalkSpec, seed: int) -
     if sampler == "prefix":
         drawn = drawn.withColumn("t", F.expr(f"(h_slot * wsum) div {MODULUS}")).withColumn("stretch", F.when(F.col("deg") < 0, -1).otherwise(F.floor(F.col("t") / bucket_width())).cast("long"))
         far = far.withColumnRenamed("cur", "f_cur").withColumnRenamed("stretch", "f_stretch").select("f_cur", "f_stretch", "lo", "hi", "dst", "etype", "dst_deg", "dst_wsum")
+        drawn = _few(drawn)
         on = (drawn["cur"] == far["f_cur"]) & (drawn["stretch"] == far["f_stretch"]) & (drawn["t"] >= far["lo"]) & (drawn["t"] < far["hi"])
         return drawn.join(far, on, "left").drop("f_cur", "f_stretch", "lo", "hi", "t", "stretch", "h_slot")
     drawn = drawn.withColumn("slot", F.when(F.col("deg") < 0, -1).otherwise(F.coalesce(F.expr(f"(h_slot * deg) div {MODULUS}").cast("int"), F.lit(-1)))).drop("h_slot")
-    out = drawn.join(far, ["cur", "slot"], "left").drop("slot", "w")
+    out = _few(drawn).join(far, ["cur", "slot"], "left").drop("slot", "w")
     if sampler == "alias":
         own = F.expr(f"(h_coin * wsum) div {MODULUS}") < F.col("cut")
         out = out.withColumn("_own", own)
