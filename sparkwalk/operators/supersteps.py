@@ -10,13 +10,14 @@ so several of their steps make one round.
 from __future__ import annotations
 
 from dataclasses import dataclass
+from functools import reduce
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from sparkwalk.functions.counter_rng import APPENDIX, COIN, HEIGHT, MODULUS, SCAN, SLOT, STOP, with_draws
 from sparkwalk.plans.graph import WalkGraph, alias_slots, bucket_width, numbered_slots, prefix_buckets, typed_slots
-from sparkwalk.plans.lineage import bucketed, dropped, written
+from sparkwalk.plans.lineage import bucketed, dropped, erased, written
 from sparkwalk.plans.spec import WalkSpec, wanted_type
 
 COUNTS = ("darts", "evals", "preaccepts", "in_appendix", "queries")
@@ -174,33 +175,46 @@ def stage_answers(darts: DataFrame, answers: DataFrame | None, spec: WalkSpec, d
     return rest.unionByName(got)
 
 
+def _unlocated(darts: DataFrame) -> DataFrame:
+    """Darts below the envelope: no outlier edge goes with them."""
+    return darts.withColumns({"to": F.lit(None).cast("long"), "to_w": F.lit(None).cast("long"), "to_etype": F.lit(None).cast("int"), "counts": F.lit(False)})
+
+
 def stage_locate(darts: DataFrame, spec: WalkSpec, ready: Prepared) -> DataFrame:
-    """Adds, for appendix darts, the outlier's edge (to, to_w, to_etype) and whether the dart counts:
-    always, where the case is known from the walker's state, else with the part of the
-    estimated area that the true one takes."""
-    out = darts.withColumns({"to": F.lit(None).cast("long"), "to_w": F.lit(None).cast("long"), "to_etype": F.lit(None).cast("int"), "counts": F.lit(False)})
-    for i, case in enumerate(spec.outliers if spec.fold_outliers else ()):
-        own = out.filter(F.col("case") == i).withColumn("to", case.target().cast("long"))
-        others = out.filter(F.col("case") != i)
+    """Of appendix darts, which ask nothing: the outlier's edge (to, to_w, to_etype) and whether the
+    dart counts: always, where the case is known from the walker's state, else with the part of the
+    estimated area that the true one takes. Each case is one branch over the given darts."""
+    asks_nothing = {"answer": F.lit(spec.query.default if spec.query else 0.0).cast("double"), "asked": F.lit(False)}
+    base = _unlocated(darts.withColumns(asks_nothing))
+    located = []
+    for i, case in enumerate(spec.outliers):
+        own = base.filter(F.col("case") == i).withColumn("to", case.target().cast("long"))
         if case.locate == "state":
-            own = own.withColumn("to_w", F.col("prev_w")).withColumn("counts", F.lit(True))
+            located.append(own.withColumn("to_w", F.col("prev_w")).withColumn("counts", F.lit(True)))
+            continue
+        if case.locate == "lookup":
+            found = own.join(ready.pairs, ["cur", "to"], "left")
         else:
-            if case.locate == "lookup":
-                found = own.join(ready.pairs, ["cur", "to"], "left")
-            else:
-                ends = ready.edges.select(F.col("v").alias("cur"), F.col("dst").alias("e_dst"), F.col("w").alias("found_w"), F.col("etype").alias("found_etype"), F.col("slot").alias("e_slot"))
-                which = (case.where or (lambda: F.col("e_dst") == F.col("to")))()
-                near = own.select("walker", "trial", "cur", "to", "prev", "step").join(ends, "cur").filter(which)
-                first = near.groupBy("walker", "trial").agg(F.min_by(F.struct("e_dst", "found_w", "found_etype"), "e_slot").alias("hit"))
-                found = own.join(first, ["walker", "trial"], "left").withColumns({"to": F.col("hit.e_dst"), "found_w": F.col("hit.found_w"), "found_etype": F.col("hit.found_etype")}).drop("hit")
-            found = found.withColumn("to_w", F.coalesce("found_w", F.lit(0).cast("long"))).withColumn("to_etype", F.col("found_etype")).drop("found_w", "found_etype")
-            width = F.col("to_w") if spec.params.get("weighted", False) else (F.col("to_w") > 0).cast("long")
-            kept = found.withColumns({"_dst": F.col("dst"), "_w": F.col("w"), "dst": F.coalesce("to", F.lit(-1).cast("long")), "w": F.col("to_w")})
-            height = (case.true_height or (lambda c=case: F.lit(float(c.height))))()
-            true = F.when(F.col("to").isNotNull(), width * F.greatest(height - spec.top(), F.lit(0.0))).otherwise(F.lit(0.0))
-            own = kept.withColumn("counts", F.col("h_high").cast("double") * _appendix_area(spec, i) < true * float(MODULUS)).withColumns({"dst": F.col("_dst"), "w": F.col("_w")}).drop("_dst", "_w")
-        out = others.unionByName(own)
-    return out
+            ends = ready.edges.select(F.col("v").alias("cur"), F.col("dst").alias("e_dst"), F.col("w").alias("found_w"), F.col("etype").alias("found_etype"), F.col("slot").alias("e_slot"))
+            which = (case.where or (lambda: F.col("e_dst") == F.col("to")))()
+            near = own.select("walker", "trial", "cur", "to", "prev", "step").join(ends, "cur").filter(which)
+            first = near.groupBy("walker", "trial").agg(F.min_by(F.struct("e_dst", "found_w", "found_etype"), "e_slot").alias("hit"))
+            found = own.join(first, ["walker", "trial"], "left").withColumns({"to": F.col("hit.e_dst"), "found_w": F.col("hit.found_w"), "found_etype": F.col("hit.found_etype")}).drop("hit")
+        found = found.withColumn("to_w", F.coalesce("found_w", F.lit(0).cast("long"))).withColumn("to_etype", F.col("found_etype")).drop("found_w", "found_etype")
+        width = F.col("to_w") if spec.params.get("weighted", False) else (F.col("to_w") > 0).cast("long")
+        kept = found.withColumns({"_dst": F.col("dst"), "_w": F.col("w"), "dst": F.coalesce("to", F.lit(-1).cast("long")), "w": F.col("to_w")})
+        height = (case.true_height or (lambda c=case: F.lit(float(c.height))))()
+        true = F.when(F.col("to").isNotNull(), width * F.greatest(height - spec.top(), F.lit(0.0))).otherwise(F.lit(0.0))
+        located.append(kept.withColumn("counts", F.col("h_high").cast("double") * _appendix_area(spec, i) < true * float(MODULUS)).withColumns({"dst": F.col("_dst"), "w": F.col("_w")}).drop("_dst", "_w"))
+    return reduce(DataFrame.unionByName, located)
+
+
+def _with_far_facts(decided: DataFrame, info: DataFrame, facts: list[str]) -> DataFrame:
+    """An appendix dart took no slot row along: its vertex is looked up. Darts that found no edge
+    look for vertices that no graph has, spread over the partitions."""
+    there = info.withColumnRenamed("dst", "_there")
+    asked = decided.drop(*(f"dst_{c}" for c in facts)).withColumn("_there", F.coalesce("dst", F.lit(-1).cast("long") - F.abs("walker")))
+    return asked.join(there, "_there", "left").drop("_there")
 
 
 def stage_decide(darts: DataFrame, spec: WalkSpec, wmax: int) -> DataFrame:
@@ -288,6 +302,7 @@ def run(g: WalkGraph, spec: WalkSpec, walkers: DataFrame, seed: int = 42, max_ro
     starts = state.select("walker", F.lit(0).alias("step"), F.col("cur").alias("v"))
     info = g.vertices.select(F.col("v").alias("dst"), *(F.col(c).alias(f"dst_{c}") for c in facts))
     paths: list[str] = []
+    passing: list[str] = []  # tables that only their own round reads
     dynamic = spec.dynamic is not None
     for _ in range(max_rounds):
         alive = state.filter(F.col("status").isNull()).select(*kept)
@@ -308,20 +323,25 @@ def run(g: WalkGraph, spec: WalkSpec, walkers: DataFrame, seed: int = 42, max_ro
                 going = going.withColumn("trial", F.explode(F.sequence(F.col("trial"), F.greatest(last, F.col("trial")))))
             darts = stage_candidates(going, ready.slots, spec, seed, stratified)
             darts = stage_screen(darts, g, spec, ready.wmax) if dynamic else darts.withColumns({"appendix": F.lit(False), "early": F.lit(False)})
-            darts = stage_answers(darts, ready.answers, spec, dedup_queries)
-            darts = stage_locate(darts, spec, ready) if dynamic else darts
-            out = stage_decide(darts, spec, ready.wmax)
+            folds = dynamic and spec.fold_outliers and bool(spec.outliers)
+            if folds or spec.query is not None:  # the branches below read the darts, not the slot table again
+                darts, at = written(darts, "darts")
+                passing.append(at)
+            below = stage_answers(darts.filter(~F.col("appendix")) if folds else darts, ready.answers, spec, dedup_queries)
+            out = stage_decide(_unlocated(below) if dynamic else below, spec, ready.wmax)
+            if folds:
+                above = stage_decide(stage_locate(darts.filter("appendix"), spec, ready), spec, ready.wmax)
+                out = out.unionByName(_with_far_facts(above, info, facts))
             out = out.withColumns({"darts": F.lit(1), "preaccepts": F.col("early").cast("int"), "in_appendix": F.col("appendix").cast("int"), "queries": F.col("asked").cast("int"), "lost": F.lit(False)})
             out = first_accepted(out) if trials_per_round > 1 and dynamic else out
             out = out.select(*kept, "dst", "w", "etype", *(f"dst_{c}" for c in facts), "accepted", "appendix", "lost", *COUNTS)
             if max_trials and dynamic:
+                out, at = written(out, "thrown")
+                passing.append(at)
                 worn = ~F.col("accepted") & (F.col("trial") + 1 >= max_trials)
                 again = out.filter(worn).drop("dst", "w", "etype", *(f"dst_{c}" for c in facts), "accepted", "appendix", "lost")
                 again = stage_scan(again, ready, spec, seed).withColumns({"evals": F.col("evals") + F.col("seen"), "appendix": F.lit(False), "lost": ~F.col("accepted")})
                 out = out.filter(~worn).unionByName(again.select(*out.columns))
-        if spec.fold_outliers:  # an appendix move took no slot row along: look its vertex up
-            there = out.filter(F.col("appendix") & F.col("accepted")).drop(*(f"dst_{c}" for c in facts)).join(info, "dst", "left")
-            out = out.filter(~(F.col("appendix") & F.col("accepted"))).unionByName(there.select(*out.columns))
         ok = F.col("accepted")
         after = {f"next_{c}": F.when(ok, F.coalesce(f"dst_{c}", F.lit(0).cast("int" if c == "deg" else "long"))).otherwise(F.col(c)) for c in facts}
         after |= {"next_step": F.col("step") + ok.cast("int"), "next_trial": F.when(ok, 0).otherwise(F.col("trial") + F.lit(1)), "next_cur": F.when(ok, F.col("dst")).otherwise(F.col("cur"))}
@@ -338,6 +358,8 @@ def run(g: WalkGraph, spec: WalkSpec, walkers: DataFrame, seed: int = 42, max_ro
         none = {"moved": F.lit(False), "etype": F.lit(None).cast("int"), **{c: F.lit(0) for c in COUNTS}}
         state, path = written(new.unionByName(ended.withColumns(none)), "round")
         paths.append(path)
+        while passing:
+            erased(state.sparkSession, passing.pop())
         if state.filter(F.col("status").isNull()).isEmpty():
             break
     else:

@@ -50,6 +50,12 @@ def bucketed(df: DataFrame, name: str, *keys: str) -> DataFrame:
     return made
 
 
+def erased(spark: SparkSession, path: str) -> None:
+    """Deletes what `written` wrote; frames over it cannot be read again."""
+    where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
+
+
 def dropped(made: DataFrame) -> None:
     """Drops a table of `bucketed` with its files."""
     held = _tables.pop(id(made), None)
@@ -57,8 +63,7 @@ def dropped(made: DataFrame) -> None:
         _, table, path = held
         spark = made.sparkSession
         spark.sql(f"DROP TABLE IF EXISTS {table}")
-        where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
-        where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
+        erased(spark, path)
 
 
 @atexit.register
