@@ -84,6 +84,13 @@ def test_session_edges_of_a_stream(spark):
     assert sorted(map(tuple, spark.table(name).collect())) == sorted(want)
 
 
+def test_streamed_windows_stay_off_the_driver(spark):
+    """A memory sink keeps its rows on the driver and leaves a view of them; files leave none."""
+    before = {t.name for t in spark.catalog.listTables() if t.isTemporary}
+    assert workloads.QUERIES["stream_equals_batch"](spark, SF).collect() == [("windows", 0, 0)]
+    assert {t.name for t in spark.catalog.listTables() if t.isTemporary} == before
+
+
 def test_stream_operators_in_batch(spark):
     events = load_table(spark, SF, "events").withColumn("ts", F.col("ts").cast("timestamp"))
     assert stream.windowed_degrees(events, "sliding").count() >= stream.windowed_degrees(events).count()
