@@ -84,6 +84,11 @@ def test_session_edges_of_a_stream(spark):
     assert sorted(map(tuple, spark.table(name).collect())) == sorted(want)
 
 
+@pytest.mark.parametrize("name", ["expected_trials_toy"])
+def test_queries_read_a_given_table(spark, name):
+    assert "parquet" in workloads.QUERIES[name](spark, SF)._jdf.queryExecution().analyzed().toString()
+
+
 def test_streamed_windows_stay_off_the_driver(spark):
     """A memory sink keeps its rows on the driver and leaves a view of them; files leave none."""
     before = {t.name for t in spark.catalog.listTables() if t.isTemporary}
