@@ -84,7 +84,7 @@ def test_session_edges_of_a_stream(spark):
     assert sorted(map(tuple, spark.table(name).collect())) == sorted(want)
 
 
-@pytest.mark.parametrize("name", ["expected_trials_toy", "folded_envelope_toy", "scheme_assignment", "sql_draw"])
+@pytest.mark.parametrize("name", ["expected_trials_toy", "folded_envelope_toy", "scheme_assignment", "sql_draw", "walk_starts_source"])
 def test_queries_read_a_given_table(spark, name):
     assert "parquet" in workloads.QUERIES[name](spark, SF)._jdf.queryExecution().analyzed().toString()
 
