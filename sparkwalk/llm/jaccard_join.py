@@ -22,6 +22,7 @@ from pyspark.sql import functions as F
 from sparkwalk.llm.common import columns_of, release, shuffle_partitions, stage, table
 from sparkwalk.llm.components import connected_components
 from sparkwalk.llm.textkernel import mix64, text_shingle_sets
+from sparkwalk.plans.lineage import cleaned
 
 LARGEST_LIGHT = 24
 FREQUENT_SHARE = 4096  # a shingle in 1 / 4096 of the sets of a block (3 at least) is frequent
@@ -259,7 +260,9 @@ def listed_edges(pieces: Iterator[list[np.ndarray]], num: int, den: int) -> Iter
 
     for cols in pieces:
         cols = [np.concatenate(x) for x in zip(held, cols, strict=True)] if held else cols
-        if len(cols[0]):
+        if len(cols[0]):  # several tasks may have sent a set
+            new = np.concatenate([[True], np.logical_or.reduce([c[1:] != c[:-1] for c in cols[:3]])])
+            cols = [c[new] for c in cols]
             found, held = edges(cols, False)
             yield found
     if held and len(held[0]):
@@ -488,6 +491,7 @@ def _group_links(sets: DataFrame, members: DataFrame, num: int, den: int) -> Dat
     links = stage(_tasks(sets, cut, single, num, den), "links")
     large = widest.filter("widest > 0").select("blob")
     if large.isEmpty():
+        release(cut)
         return links
     own = stage(cut.join(large, "blob", "left_semi"), "large")
     turn = F.xxhash64(F.lit(11), "sig")
@@ -507,6 +511,8 @@ def _group_links(sets: DataFrame, members: DataFrame, num: int, den: int) -> Dat
     apart = classes.select("blob", F.col("label").alias("la")).join(classes.select("blob", F.col("label").alias("lb")), "blob").filter("la < lb")
     across = _meeting(i.filter("not alone").join(apart, ["blob", "la"]), j.filter("not alone_j"), num, den, ["blob", "lb"]).select("blob", "i", "j")
     second = stage(_tasks(sets, again.select("sig", "blob", part), with_alone.union(across), num, den), "links")
+    for used in (cut, own, label, again):
+        release(used)
     return links.union(first).union(second)
 
 
@@ -519,6 +525,11 @@ def _text_hash():
 
 
 def _classes(docs: DataFrame, k: int, num: int, den: int) -> DataFrame:
+    with cleaned(docs.sparkSession):  # each step reads what the one before wrote, never its shuffle
+        return _found_classes(docs, k, num, den)
+
+
+def _found_classes(docs: DataFrame, k: int, num: int, den: int) -> DataFrame:
     spark = docs.sparkSession
     n_runs = max(16, shuffle_partitions(spark))
     keyed = docs.select(_row_key().alias("row_key"), F.col("doc_id").cast("long").alias("doc_id"), _text_hash().alias("text_hash"), F.col("text").cast("string").alias("text"))
@@ -544,8 +555,9 @@ def _classes(docs: DataFrame, k: int, num: int, den: int) -> DataFrame:
         members = stage(blobs.select(F.col("node").alias("sig"), F.col("component").alias("blob")).join(profiles.select("sig", "size"), "sig"), "members")
         sets = stage(_full_sets(keyed, k, _filter_of(blobs.select("node")), shared), "full")
         links = links.union(_group_links(sets, members, num, den))
-        release(sets)
-        release(members)
+        for used in (sets, members, blobs):
+            release(used)
+    release(near)
 
     # Back to documents: a set's rows are spread over runs, so that no class is one key.
     run = F.pmod(F.xxhash64("row_key"), F.lit(n_runs)).cast("int").alias("run")
@@ -556,6 +568,7 @@ def _classes(docs: DataFrame, k: int, num: int, den: int) -> DataFrame:
         classed = per_set.withColumn("keeper", F.col("least"))
     else:
         comps = connected_components(links)
+        release(links)
         grouped = per_set.join(comps.withColumnRenamed("node", "sig"), "sig", "left").withColumn("component", F.coalesce("component", "sig"))
         keepers = grouped.groupBy("component").agg(F.min("least").alias("keeper"))
         classed = grouped.join(keepers, "component")

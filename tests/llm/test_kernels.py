@@ -219,3 +219,14 @@ def test_long_texts_in_stretches():
     assert cuts[0][0] == 0 and cuts[-1][1] == len(data) and all(a[1] == b[0] for a, b in zip(cuts, cuts[1:], strict=False))
     hashes, word_at = word_hashes(data, offsets)
     assert len(hashes) == 200_002 and len(set(hashes.tolist())) == 3 and word_at.tolist() == [0, 200_002]
+
+
+def test_lists_count_a_set_once():
+    """A set that many tasks send does not make a short list a long one, whose pairs go unfiltered."""
+    from sparkwalk.llm.jaccard_join import GROUPED, PAIR_LIST, PAIRED, listed_edges
+
+    n = PAIR_LIST
+    cols = [np.repeat(np.array(c, dtype=np.int64), n) for c in ([5, 5], [0, 0], [21, 22], [30, 30], [0, 0])]
+    for rows in (7, 2 * n):
+        found = [np.concatenate(x) for x in zip(*listed_edges(([c[at : at + rows] for c in cols] for at in range(0, 2 * n, rows)), 85, 100), strict=True)]
+        assert PAIRED != GROUPED and [x.tolist() for x in found] == [[PAIRED], [21], [22]]

@@ -351,3 +351,18 @@ def test_op2_scores_by_hand(spark):
         words_ = [w for w, _ in spelled_out([asked[r["doc_id"]] or ""])]
         want = sum(math.log1p(0.02 * math.expm1(ratio[w])) for w in words_) / len(words_) if words_ else 0.0
         assert abs(r["ratio"] - want) < 1e-4 and abs(r["score"] - 1 / (1 + math.exp(1 - 3 * want))) < 1e-4
+
+
+def test_jaccard_leaves_no_shuffle_files(spark):
+    """A step's shuffle files go when it has been written, so that the steps do not add up on disk."""
+    from sparkwalk.llm.jaccard_join import jaccard_classes
+
+    def held():
+        manager = spark._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager()
+        return {f for f in manager.getAllFiles().mkString("\n").split("\n") if "/shuffle_" in f}
+
+    docs = spark.createDataFrame([(i, " ".join(f"w{(i // 3) * 40 + j}" for j in range(30)) + f" x{i % 3}") for i in range(60)], "doc_id long, text string")
+    before = held()
+    found = jaccard_classes(docs, 4, 85, 100)
+    assert not held() - before
+    assert {(r["doc_id"], r["component_id"]) for r in found.collect()} == {(i, i // 3 * 3) for i in range(60)}
